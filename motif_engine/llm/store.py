@@ -13,6 +13,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_FREE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _WRITTEN: list[tuple[SparkSession, str]] = []
 
 
@@ -32,7 +33,12 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(_FREE, "false")
+    spark.conf.set(_FREE, "true")  # the written table replaces this job's shuffle files
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_FREE, before)
     _WRITTEN.append((spark, path))
     return spark.read.schema(df.schema).parquet(path)
 
@@ -60,6 +66,26 @@ def _cleanup() -> None:
             return
 
 
+def forest(n: int, a, b):
+    """Smallest member of the component of each of ``n`` local nodes, given links ``a[i] - b[i]``."""
+    import numpy as np
+
+    root = np.arange(n)
+    while len(a):
+        x, y = root[a], root[b]
+        low = np.minimum(x, y)
+        np.minimum.at(root, x, low)
+        np.minimum.at(root, y, low)
+        while True:
+            up = root[root]
+            if (up == root).all():
+                break
+            root = up
+        open_ = root[a] != root[b]
+        a, b = a[open_], b[open_]
+    return root
+
+
 def components(edges: DataFrame, tag: str, rounds: int = 40) -> DataFrame:
     """Connected components of ``edges(src, dst)`` as ``(node, component)``, component = smallest id.
 
