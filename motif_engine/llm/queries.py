@@ -5,7 +5,7 @@ from __future__ import annotations
 from motif_engine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from motif_engine.llm import bpe, html_text, minhash, packing
+from motif_engine.llm import bpe, html_text, minhash, packing, substring
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,6 +22,11 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of every document that repeat a window of a smaller one."""
+    return substring.remove_repeats(_table(spark, sf_dir, "documents"))
+
+
 def op8_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Groups of near-duplicate documents."""
     return minhash.near_duplicates(_table(spark, sf_dir, "documents"))
@@ -33,5 +38,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
                           _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
+QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
 ORACLE_SQL: dict[str, str] = {}
