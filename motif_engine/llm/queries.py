@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from motif_engine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from motif_engine.llm import bpe, html_text, minhash, packing, substring
+from motif_engine.llm import bpe, cross_polytope, html_text, minhash, packing, sorted_projection, substring
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,6 +23,16 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Groups of near-duplicate vectors and their numbers of links."""
+    return sorted_projection.near_duplicates(_table(spark, sf_dir, "embeddings"))
+
+
+def op7_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 20 nearest vectors of every twentieth one."""
+    return cross_polytope.neighbours(_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+
+
 def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of every document that repeat a window of a smaller one."""
     return substring.remove_repeats(_table(spark, sf_dir, "documents"))
@@ -38,5 +49,6 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
                           _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
+QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op4_embedding_dedup": op4_embedding_dedup,
+           "op7_ann": op7_ann, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
 ORACLE_SQL: dict[str, str] = {}
