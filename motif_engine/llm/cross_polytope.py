@@ -28,7 +28,7 @@ from motif_engine.llm.store import materialise
 from motif_engine.llm.vectors import matrix, packed
 
 #: Tables, the part of all axes that a query probes in each (a sixth), vectors of a block.
-TABLES, SHARE, BLOCK = 10, 6, 8192
+TABLES, SHARE, BLOCK = 14, 6, 8192
 
 
 def rotate(x: np.ndarray, table: int, seed: int) -> np.ndarray:
