@@ -6,7 +6,7 @@ from motif_engine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from motif_engine.llm import bpe, cross_polytope, html_text, minhash, packing, sorted_projection, substring
+from motif_engine.llm import bpe, cross_polytope, html_text, license_scan, minhash, packing, sorted_projection, substring
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,6 +28,11 @@ def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sorted_projection.near_duplicates(_table(spark, sf_dir, "embeddings"))
 
 
+def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """License phrases and templates in every document."""
+    return license_scan.scan(_table(spark, sf_dir, "documents"))
+
+
 def op7_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 20 nearest vectors of every twentieth one."""
     return cross_polytope.neighbours(_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
@@ -50,5 +55,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op4_embedding_dedup": op4_embedding_dedup,
-           "op7_ann": op7_ann, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
+           "op5_license_scan": op5_license_scan, "op7_ann": op7_ann, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
 ORACLE_SQL: dict[str, str] = {}
