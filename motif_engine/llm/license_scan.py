@@ -39,7 +39,7 @@ TEMPLATES = [
     ("unlicense", "this is free and unencumbered software released into the public domain"),
 ]
 #: Share of a template's pairs that a merged span must hold; diagonals at most this far apart merge.
-COVER, GAP = 0.6, 3
+COVER, GAP = 0.8, 3
 _BREAK = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
