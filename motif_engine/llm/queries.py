@@ -6,7 +6,7 @@ from motif_engine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from motif_engine.llm import bpe, cross_polytope, html_text, license_scan, minhash, packing, sorted_projection, substring
+from motif_engine.llm import bpe, cross_polytope, html_text, license_scan, minhash, packing, quality, sorted_projection, substring, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,6 +23,12 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality scores of all documents by co-trained views."""
+    docs = _table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs, _table(spark, sf_dir, "labels")))
+
+
 def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Groups of near-duplicate vectors and their numbers of links."""
     return sorted_projection.near_duplicates(_table(spark, sf_dir, "embeddings"))
@@ -48,12 +54,18 @@ def op8_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Expected severity of all documents."""
+    docs = _table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.fit(docs, _table(spark, sf_dir, "labels")))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ids of every document and back."""
     return bpe.round_trip(_table(spark, sf_dir, "documents"),
                           _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op4_embedding_dedup": op4_embedding_dedup,
-           "op5_license_scan": op5_license_scan, "op7_ann": op7_ann, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op10_bpe": op10_bpe}
+QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op3_quality": op3_quality, "op4_embedding_dedup": op4_embedding_dedup,
+           "op5_license_scan": op5_license_scan, "op7_ann": op7_ann, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op9_toxicity": op9_toxicity, "op10_bpe": op10_bpe}
 ORACLE_SQL: dict[str, str] = {}
