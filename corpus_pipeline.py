@@ -10,10 +10,10 @@ from motif_engine.llm.store import materialise
 #: (name, function of (spark, docs, sf_dir)); all but the last return the columns of documents.
 STAGES = [
     ("quality classifier", stages.quality),
-    ("toxicity", stages.toxicity),
+    ("toxicity", stages.toxic),
     ("minhash near-dedup", stages.near_duplicates),
     ("substring dedup", stages.substrings),
-    ("packing", stages.packing),
+    ("packing", stages.packed),
 ]
 
 #: Two trained classifiers and a tokenizer have no SQL; tests hold the stages against brute force.
