@@ -24,6 +24,14 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float, steps: int = 150) -> np
 
 
 def chosen(ids: DataFrame, bound: int) -> DataFrame:
-    """At most ``bound`` distinct ids, those of smallest hash: the same ones in every run."""
-    return ids.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id")).distinct().orderBy(
-        F.xxhash64("doc_id"), "doc_id").limit(bound)
+    """At most ``bound`` distinct ids, those of smallest hash: the same ones in every run.
+
+    A cut on the hash leaves about twice the bound before the sort, so the last task of
+    the sort reads that many rows however large the table or the number of partitions.
+    """
+    span = 1 << 30
+    ids = ids.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
+    n, key = ids.count(), F.pmod(F.xxhash64("doc_id"), F.lit(span))
+    if n > 2 * bound:
+        ids = ids.where(key < int(span * 2 * bound / n))
+    return ids.orderBy(key, "doc_id").limit(bound)
