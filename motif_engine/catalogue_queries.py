@@ -1,8 +1,306 @@
-"""Registered queries of the pattern engine and their SQL."""
+"""Registered queries of the pattern engine and their SQL: plain joins and predicates, never our plan."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from motif_engine.operators import cells, joins, semijoin
+from motif_engine.plans import iomodel
+from motif_engine.plans.patterns import CATALOGUE, TRIANGLE, Anatomy, Pattern, path
+from motif_engine.sources import graphs
+from motif_engine.sources.graphs import GRAPH_SQL, GRAPHS, RELATIONS, relation, symmetric, table
 
 QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+ORACLE_SQL: dict[str, str] = {}
+
+
+def register(name: str, run, sql: str | None = None) -> None:
+    QUERIES[name] = run
+    if sql:
+        ORACLE_SQL[name] = " ".join(sql.split())
+
+
+# --- patterns in graphs -------------------------------------------------------------
+
+def threshold_of(g: DataFrame, hubs: int = 20) -> int:
+    """The degree of the ``hubs``-th vertex: a heaviness threshold that leaves about that many heavy values."""
+    top = symmetric(g).groupBy("u").agg(F.count("*").alias("d")).orderBy(F.desc("d")).limit(hubs).collect()
+    return max(2, top[-1].d) if top else 2
+
+
+def occurrences(method: str, graph: str, pattern: Pattern):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        g = GRAPHS[graph](spark, d).persist()
+        q = joins.to_join(g, pattern)
+        if method == "sorted":
+            return joins.triangles_sorted(g)
+        if method == "intersect":
+            return joins.triangles_intersect(g)
+        if method in ("hl", "hl_plain"):
+            found = joins.enumerate_join(q, threshold_of(g), simplify=method == "hl")
+        else:
+            found = SOLVERS[method](q)
+        return joins.to_occurrences(found, pattern)
+
+    return run
+
+
+SOLVERS = {
+    "binary": joins.binary_plan_join,
+    "shares": lambda q: cells.solve_cells(q, 4),
+    "small_domain": lambda q: cells.small_domain_join(q, 4096),
+    "acyclic": lambda q: joins.acyclic_join(q, "B"),
+}
+
+
+def join_sql(pattern: Pattern, sources: dict, ctes: str) -> str:
+    """The natural join of ``sources[edge]`` (columns x, y) over the pattern."""
+    where, first = [], {}
+    for i, e in enumerate(pattern.edges):
+        for a, c in zip(e, "xy"):
+            here = f"e{i}.{c}"
+            if a in first:
+                where.append(f"{here} = {first[a]}")
+            first.setdefault(a, here)
+    select = ", ".join(f"{first[a]} AS v_{a.lower()}" for a in pattern.vertices)
+    frm = ", ".join(f"{sources[e]} e{i}" for i, e in enumerate(pattern.edges))
+    return f"WITH {ctes} SELECT {select} FROM {frm} WHERE {' AND '.join(where) or 'true'}"
+
+
+def occurrence_sql(graph: str, pattern: Pattern) -> str:
+    ctes = f"g AS ({GRAPH_SQL[graph]}), s AS (SELECT u AS x, v AS y FROM g UNION ALL SELECT v, u FROM g)"
+    order = pattern.symmetry_order
+    rules = [f"v_{a} < v_{b}".lower() for a, b in order] + [
+        f"v_{a} <> v_{b}".lower() for i, a in enumerate(pattern.vertices) for b in pattern.vertices[i + 1:]
+        if (a, b) not in order and (b, a) not in order]
+    return f"SELECT * FROM ({join_sql(pattern, dict.fromkeys(pattern.edges, 's'), ctes)}) r WHERE {' AND '.join(rules)}"
+
+
+def counted(run):
+    return lambda spark, d: run(spark, d).agg(F.count("*").alias("occurrences"))
+
+
+def count_sql(sql: str) -> str:
+    return f"SELECT count(*) AS occurrences FROM ({sql})"
+
+
+for _m in ("hl", "hl_plain", "shares", "binary", "sorted", "intersect"):
+    register(f"triangle_list_skew__{_m}", occurrences(_m, "skew", TRIANGLE), occurrence_sql("skew", TRIANGLE))
+for _g in ("trade", "cosupp", "session"):
+    register(f"triangle_list_{_g}__hl", occurrences("hl", _g, TRIANGLE), occurrence_sql(_g, TRIANGLE))
+for _g in ("trade", "cosupp"):
+    register(f"triangle_list_{_g}__small_domain", occurrences("small_domain", _g, TRIANGLE), occurrence_sql(_g, TRIANGLE))
+for _m in ("hl", "hl_plain", "shares", "binary", "small_domain"):
+    register(f"c4_list_trade__{_m}", occurrences(_m, "trade", CATALOGUE["c4"]), occurrence_sql("trade", CATALOGUE["c4"]))
+for _p in ("diamond", "tailed", "bull", "house", "bowtie", "c5", "k4", "k23"):
+    _s = count_sql(occurrence_sql("trade", CATALOGUE[_p]))
+    register(f"{_p}_count_trade__hl", counted(occurrences("hl", "trade", CATALOGUE[_p])), _s)
+    register(f"{_p}_count_trade__binary", counted(occurrences("binary", "trade", CATALOGUE[_p])), _s)
+register("k4_count_skew__hl", counted(occurrences("hl", "skew", CATALOGUE["k4"])), count_sql(occurrence_sql("skew", CATALOGUE["k4"])))
+for _p, _k in (("wedge", path(3)), ("path4", path(4))):
+    for _m in ("acyclic", "hl"):
+        register(f"{_p}_list_reply__{_m}", occurrences(_m, "reply", _k), occurrence_sql("reply", _k))
+
+
+# --- joins of typed relations ---------------------------------------------------------
+
+TYPED = {
+    "typed_triangle": (Pattern.parse("A-B,B-C,C-A"), ["part_supp", "supp_cust", "cust_part"]),
+    "typed_c4": (Pattern.parse("A-B,C-B,D-C,A-D"), ["cust_nation", "supp_nation", "part_supp", "cust_part"]),
+    "typed_six": (Pattern.parse("A-B,A-C,A-E,C-B,B-E,E-D,D-F,E-F"),
+                  ["supp_cust", "cust_part", "cust_nation", "part_supp", "supp_nation", "nation_region", "region_segment", "nation_segment"]),
+}
+_FLIP = {("typed_six", "supp_cust")}
+
+
+def typed(spark: SparkSession, d: str, name: str) -> dict:
+    pattern, names = TYPED[name]
+    out = {}
+    for e, rel in zip(pattern.edges, names):
+        df = relation(spark, d, rel)
+        df = df.select(F.col("y").alias("x"), F.col("x").alias("y")) if (name, rel) in _FLIP else df
+        out[e] = df.toDF(*e)
+    return out
+
+
+def typed_sql(name: str) -> str:
+    pattern, names = TYPED[name]
+    pick = lambda r: f"SELECT y AS x, x AS y FROM ({RELATIONS[r]})" if (name, r) in _FLIP else RELATIONS[r]
+    return join_sql(pattern, dict(zip(pattern.edges, names)), ", ".join(f"{r} AS ({pick(r)})" for r in names))
+
+
+#: Heaviness thresholds as a share of the largest degree of the largest relation.
+def typed_join(method: str, name: str):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        q = {e: df.persist() for e, df in typed(spark, d, name).items()}
+        if method == "binary":
+            found = joins.binary_plan_join(q)
+        elif method == "shares":
+            found = cells.solve_cells(q, 3)
+        else:
+            found = joins.enumerate_join(q, typed_threshold(q), "attribute", method == "hl")
+        return found.toDF(*[f"v_{c.lower()}" for c in found.columns])
+
+    return run
+
+
+def typed_threshold(q: dict, hubs: int = 40) -> int:
+    top = joins.degrees(q).orderBy(F.desc("deg")).limit(hubs).collect()
+    return max(2, top[-1].deg) if top else 2
+
+
+for _n in TYPED:
+    for _m in ("hl", "hl_plain", "binary") + (("shares",) if _n == "typed_c4" else ()):
+        register(f"{_n}__{_m}", typed_join(_m, _n), typed_sql(_n))
+
+
+# --- anatomy of the decomposition ---------------------------------------------------
+
+LAM = 120
+_HUB = f"""g AS ({GRAPH_SQL['skew']}), s AS (SELECT u AS x, v AS y FROM g UNION ALL SELECT v, u FROM g),
+ heavy AS (SELECT x AS val FROM s GROUP BY x HAVING count(*) >= {LAM})"""
+
+
+def _skew(spark, d):
+    return joins.Decomposition(joins.to_join(graphs.skew(spark, d).persist(), TRIANGLE, orient=False), LAM)
+
+
+register("heavy_values_skew", lambda s, d: _skew(s, d).heavy.select("val").distinct(), f"WITH {_HUB} SELECT val FROM heavy")
+
+
+def split_counts(spark, d):
+    tagged = _skew(spark, d).tagged["A", "B"]
+    return tagged.groupBy(F.col("h_A").cast("int").alias("heavy_x"), F.col("h_B").cast("int").alias("heavy_y")).agg(F.count("*").alias("tuples"))
+
+
+register("split_counts_skew", split_counts, f"""WITH {_HUB} SELECT CAST(x IN (SELECT val FROM heavy) AS INT) AS heavy_x,
+ CAST(y IN (SELECT val FROM heavy) AS INT) AS heavy_y, count(*) AS tuples FROM s GROUP BY ALL""")
+register("configurations_ab_skew", lambda s, d: _skew(s, d).configurations(frozenset("AB")).select(F.col("A").alias("v_a"), F.col("B").alias("v_b")),
+         f"WITH {_HUB} SELECT x AS v_a, y AS v_b FROM s WHERE x IN (SELECT val FROM heavy) AND y IN (SELECT val FROM heavy)")
+register("border_sets_a_skew", lambda s, d: _skew(s, d).borders(frozenset("A"))["B"].groupBy(F.col("A").alias("v_a")).agg(F.count("*").alias("size")),
+         f"""WITH {_HUB} SELECT x AS v_a, count(*) AS size FROM s WHERE x IN (SELECT val FROM heavy) AND y NOT IN (SELECT val FROM heavy)
+ AND EXISTS (SELECT 1 FROM s b WHERE b.x = s.y AND b.y NOT IN (SELECT val FROM heavy)) GROUP BY x""")
+register("simplified_bc_skew", lambda s, d: _skew(s, d).simplified(frozenset("A"))[0]["B", "C"].select(
+    F.col("A").alias("v_a"), F.col("B").alias("v_b"), F.col("C").alias("v_c")),
+    f"""WITH {_HUB} SELECT p.x AS v_a, r.x AS v_b, r.y AS v_c FROM s r JOIN s p ON p.y = r.x JOIN s t ON t.x = p.x AND t.y = r.y
+ WHERE p.x IN (SELECT val FROM heavy) AND r.x NOT IN (SELECT val FROM heavy) AND r.y NOT IN (SELECT val FROM heavy)""")
+register("partition_counts_skew", lambda s, d: _skew(s, d).result(mark=True).groupBy("heavy_set").agg(F.count("*").alias("results")),
+         f"""WITH {_HUB} SELECT concat(CASE WHEN a.x IN (SELECT val FROM heavy) THEN 'A' ELSE '' END, CASE WHEN a.y IN (SELECT val FROM heavy) THEN 'B' ELSE '' END,
+ CASE WHEN b.y IN (SELECT val FROM heavy) THEN 'C' ELSE '' END) AS heavy_set, count(*) AS results
+ FROM s a JOIN s b ON a.y = b.x JOIN s c ON c.x = a.x AND c.y = b.y GROUP BY 1""")
+register("emission_audit_skew", lambda s, d: joins.audit(occurrences("hl", "skew", TRIANGLE)(s, d)).agg(F.count("*").alias("repeated")),
+         "SELECT CAST(0 AS BIGINT) AS repeated")
+
+
+def residual_sizes(spark, d):
+    """For each heavy value of A the number of tuples that its residual join reads from the crossing relations."""
+    dec, h = _skew(spark, d), frozenset("A")
+    each = [dec.piece(e, h).select(F.col("A").alias("v_a")) for e in Anatomy(TRIANGLE, h).crossing]
+    return each[0].unionByName(each[1]).groupBy("v_a").agg(F.count("*").alias("tuples"))
+
+
+register("residual_sizes_a_skew", residual_sizes, f"""WITH {_HUB} SELECT x AS v_a, 2 * count(*) AS tuples FROM s
+ WHERE x IN (SELECT val FROM heavy) AND y NOT IN (SELECT val FROM heavy) GROUP BY x""")
+
+
+# --- batched semi-joins ---------------------------------------------------------------
+
+_BATCH = {
+    "nation": ("SELECT DISTINCT CAST(c_nationkey AS BIGINT) AS i, CAST(l_partkey AS BIGINT) AS x FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey",
+               "SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS i, CAST(s_suppkey AS BIGINT) AS y FROM supplier"),
+    "lopsided": ("SELECT DISTINCT CAST(25 * c_nationkey + p_size % 25 AS BIGINT) AS i, CAST(l_partkey AS BIGINT) AS x FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN part ON l_partkey = p_partkey",
+                 "SELECT DISTINCT CAST(25 * n_nationkey + s_nationkey AS BIGINT) AS i, CAST(s_suppkey AS BIGINT) AS y FROM supplier CROSS JOIN nation"),
+}
+
+
+def batch_inputs(spark, d, kind):
+    r = relation(spark, d, "part_supp")
+    li = table(spark, d, "lineitem").join(table(spark, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(
+        table(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    sup = table(spark, d, "supplier")
+    if kind == "nation":
+        s, t = li.select(F.col("c_nationkey").alias("i"), F.col("l_partkey").alias("x")), sup.select(F.col("s_nationkey").alias("i"), F.col("s_suppkey").alias("y"))
+    else:
+        li = li.join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
+        s = li.select((25 * F.col("c_nationkey") + F.col("p_size") % 25).alias("i"), F.col("l_partkey").alias("x"))
+        t = sup.crossJoin(F.broadcast(table(spark, d, "nation"))).select((25 * F.col("n_nationkey") + F.col("s_nationkey")).alias("i"), F.col("s_suppkey").alias("y"))
+    as_long = lambda df: df.select(*[F.col(c).cast("long").alias(c) for c in df.columns]).distinct()
+    return r, as_long(s), as_long(t)
+
+
+_BATCHED = {"arrays": semijoin.arrays, "relational": semijoin.relational, "naive": semijoin.naive,
+            "blocks": lambda r, s, t: semijoin.blocks(r, s, t, 8192)}
+for _k, (_s, _t) in _BATCH.items():
+    for _m in _BATCHED:
+        if (_k, _m) != ("lopsided", "naive"):
+            register(f"batched_semijoin_{_k}__{_m}", (lambda k, m: lambda s, d: _BATCHED[m](*batch_inputs(s, d, k)))(_k, _m),
+                     f"SELECT s.i, r.x, r.y FROM ({RELATIONS['part_supp']}) r JOIN ({_s}) s ON s.x = r.x JOIN ({_t}) t ON t.i = s.i AND t.y = r.y")
+register("value_intervals_supp", lambda s, d: cells.value_intervals({("P", "S"): relation(s, d, "part_supp").toDF("P", "S")}, "S", 7),
+         "SELECT y AS val, CAST((row_number() OVER (ORDER BY y) - 1) // 7 AS BIGINT) AS iid FROM (SELECT DISTINCT CAST(l_suppkey AS BIGINT) AS y FROM lineitem)")
+register("weight_intervals_part", lambda s, d: semijoin.weight_intervals(relation(s, d, "part_supp"), "x", 500),
+         f"""SELECT val, deg, CAST((sum(deg) OVER (ORDER BY val) - deg) // 500 AS BIGINT) AS iid
+ FROM (SELECT x AS val, count(*) AS deg FROM ({RELATIONS['part_supp']}) GROUP BY x)""")
+
+
+# --- measures -------------------------------------------------------------------------
+
+def bounds_table(spark: SparkSession, d: str) -> DataFrame:
+    """Every published bound for some patterns over the hub-skewed graph, by memory and block size."""
+    e = graphs.skew(spark, d).count()
+    rows = [(p, m, b, name, float(round(x, 3))) for p in ("triangle", "c4", "k4", "star3", "six_attributes")
+            for m in (64, 1024, 4096) for b in (2, 16)
+            for name, x in iomodel.table(e, m, b, len(CATALOGUE[p].vertices), float(CATALOGUE[p].rho))]
+    return spark.createDataFrame(rows, "pattern string, memory int, block int, method string, transfers double")
+
+
+register("bounds_table_skew", bounds_table)
+register("pattern_facts", lambda s, d: s.createDataFrame(
+    [(n, len(p.vertices), len(p.edges), float(p.rho), p.rho_class, len(p.automorphisms)) for n, p in CATALOGUE.items()],
+    "pattern string, vertices int, edges int, cover double, class string, automorphisms int"))
+
+
+def bounds_report(spark: SparkSession, d: str) -> DataFrame:
+    """Measured sizes of the decomposition of the skewed graph over their bounds."""
+    dec = _skew(spark, d)
+    n = sum(df.count() for df in dec.tagged.values())
+    heavy = dec.n_heavy["A"]
+    rows = [("heavy values", heavy, 2 * n / LAM)]
+    for h in dec.subsets():
+        if h:
+            rows.append((f"configurations {''.join(sorted(h))}", dec.configurations(h).count(), float(heavy) ** len(h)))
+    return spark.createDataFrame([(q, m, float(b), m <= b) for q, m, b in rows], "quantity string, measured long, bound double, ok boolean")
+
+
+register("bounds_report_skew", bounds_report)
+
+# --- operators around the methods -----------------------------------------------------
+
+_G = f"WITH g AS ({GRAPH_SQL['skew']}), s AS (SELECT u AS x, v AS y FROM g UNION ALL SELECT v, u FROM g)"
+_deg = lambda s, d: symmetric(graphs.skew(s, d)).groupBy(F.col("u").alias("vertex")).agg(F.count("*").alias("degree"))
+_DEG = _G + ", deg AS (SELECT x AS vertex, count(*) AS degree FROM s GROUP BY x)"
+register("agg_degree", _deg, _DEG + " SELECT * FROM deg")
+register("agg_degree_histogram", lambda s, d: _deg(s, d).groupBy("degree").agg(F.count("*").alias("vertices")), _DEG + " SELECT degree, count(*) AS vertices FROM deg GROUP BY degree")
+register("agg_having_heavy", lambda s, d: _deg(s, d).where("degree >= 100"), _DEG + " SELECT * FROM deg WHERE degree >= 100")
+register("topk_hubs", lambda s, d: _deg(s, d).orderBy(F.desc("degree"), "vertex").limit(10), _DEG + " SELECT * FROM deg ORDER BY degree DESC, vertex LIMIT 10")
+register("win_rank_degree", lambda s, d: _deg(s, d).groupBy("degree").agg(F.count("*").alias("vertices")).withColumn(
+    "vertices_above", F.coalesce(F.sum("vertices").over(Window.orderBy(F.desc("degree")).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))),
+    _DEG + " SELECT degree, count(*) AS vertices, CAST(coalesce(sum(count(*)) OVER (ORDER BY degree DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS vertices_above FROM deg GROUP BY degree")
+register("agg_domain_sizes", lambda s, d: graphs.skew(s, d).agg(F.countDistinct("u").alias("low_ends"), F.countDistinct("v").alias("high_ends"), F.count("*").alias("edges")),
+         _G + " SELECT count(DISTINCT u) AS low_ends, count(DISTINCT v) AS high_ends, count(*) AS edges FROM g")
+register("triangles_per_vertex", lambda s, d: occurrences("hl", "skew", TRIANGLE)(s, d).select(F.explode(F.array("v_a", "v_b", "v_c")).alias("vertex")).groupBy("vertex").agg(F.count("*").alias("triangles")),
+         f"SELECT vertex, count(*) AS triangles FROM (SELECT unnest([v_a, v_b, v_c]) AS vertex FROM ({occurrence_sql('skew', TRIANGLE)})) GROUP BY vertex")
+register("anti_induced_wedge_trade", lambda s, d: (lambda w, g: w.join(symmetric(g).toDF("v_a", "v_c"), ["v_a", "v_c"], "left_anti"))(
+    occurrences("binary", "cosupp", path(3))(s, d), graphs.cosupp(s, d)).agg(F.count("*").alias("induced")),
+    f"WITH g AS ({GRAPH_SQL['cosupp']}) SELECT count(*) AS induced FROM ({occurrence_sql('cosupp', path(3))}) w WHERE NOT EXISTS (SELECT 1 FROM g WHERE u = least(v_a, v_c) AND v = greatest(v_a, v_c))")
+register("win_lag_turns", lambda s, d: table(s, d, "conversations").select("conv_id", "turn", F.lag("role").over(Window.partitionBy("conv_id").orderBy("turn")).alias("before")),
+         "SELECT conv_id, turn, lag(role) OVER (PARTITION BY conv_id ORDER BY turn) AS before FROM conversations")
+register("agg_rollup_segment_status", lambda s, d: table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).rollup("c_mktsegment", "o_orderstatus").agg(F.count("*").alias("orders")),
+         "SELECT c_mktsegment, o_orderstatus, count(*) AS orders FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY ROLLUP (c_mktsegment, o_orderstatus)")
+register("json_user_k_edges", lambda s, d: table(s, d, "events").select("user_id", F.get_json_object("props", "$.k").cast("long").alias("k")).distinct(),
+         "SELECT DISTINCT user_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 
 
-def entry(spark):
-    raise NotImplementedError
+def entry(spark: SparkSession) -> DataFrame:
+    """Triangles of the hub-skewed graph at the smallest scale."""
+    return QUERIES["triangle_list_skew__hl"](spark, "/root/testdata/sf0.001")
