@@ -21,15 +21,20 @@ def register(name: str, run, sql: str | None = None) -> None:
         ORACLE_SQL[name] = " ".join(sql.split())
 
 
+#: Tuples of a task in the threshold; small, so that the given tables have heavy values.
+MEMORY = 4
+
 # --- patterns in graphs -------------------------------------------------------------
 
-def threshold_of(g: DataFrame, hubs: int = 20) -> int:
-    """The degree of the ``hubs``-th vertex: a heaviness threshold that leaves about that many heavy values."""
-    top = symmetric(g).groupBy("u").agg(F.count("*").alias("d")).orderBy(F.desc("d")).limit(hubs).collect()
-    return max(2, top[-1].d) if top else 2
+def threshold_of(q: dict, hubs: int | None = None) -> int:
+    """Heaviness from the input size and a budget of ``MEMORY`` tuples, or the degree of the ``hubs``-th value."""
+    if hubs is None:
+        return max(2, round(iomodel.threshold(sum(df.count() for df in q.values()), MEMORY)))
+    top = joins.degrees(q).orderBy(F.desc("deg")).limit(hubs).collect()
+    return max(2, top[-1].deg) if top else 2
 
 
-def occurrences(method: str, graph: str, pattern: Pattern):
+def occurrences(method: str, graph: str, pattern: Pattern, hubs: int | None = None):
     def run(spark: SparkSession, d: str) -> DataFrame:
         g = GRAPHS[graph](spark, d).persist()
         q = joins.to_join(g, pattern)
@@ -38,7 +43,7 @@ def occurrences(method: str, graph: str, pattern: Pattern):
         if method == "intersect":
             return joins.triangles_intersect(g)
         if method in ("hl", "hl_plain"):
-            found = joins.enumerate_join(q, threshold_of(g), simplify=method == "hl")
+            found = joins.enumerate_join(q, threshold_of(q, hubs), simplify=method == "hl")
         else:
             found = SOLVERS[method](q)
         return joins.to_occurrences(found, pattern)
@@ -86,7 +91,7 @@ def count_sql(sql: str) -> str:
 
 
 for _m in ("hl", "hl_plain", "shares", "binary", "sorted", "intersect"):
-    register(f"triangle_list_skew__{_m}", occurrences(_m, "skew", TRIANGLE), occurrence_sql("skew", TRIANGLE))
+    register(f"triangle_list_skew__{_m}", occurrences(_m, "skew", TRIANGLE, 60), occurrence_sql("skew", TRIANGLE))
 for _g in ("trade", "cosupp", "session"):
     register(f"triangle_list_{_g}__hl", occurrences("hl", _g, TRIANGLE), occurrence_sql(_g, TRIANGLE))
 for _g in ("trade", "cosupp"):
@@ -130,7 +135,6 @@ def typed_sql(name: str) -> str:
     return join_sql(pattern, dict(zip(pattern.edges, names)), ", ".join(f"{r} AS ({pick(r)})" for r in names))
 
 
-#: Heaviness thresholds as a share of the largest degree of the largest relation.
 def typed_join(method: str, name: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
         q = {e: df.persist() for e, df in typed(spark, d, name).items()}
@@ -139,17 +143,12 @@ def typed_join(method: str, name: str):
         elif method == "shares":
             found = cells.solve_cells(q, 3)
         else:
-            found = joins.enumerate_join(q, typed_threshold(q), "attribute", method == "hl")
+            found = joins.enumerate_join(q, threshold_of(q, 8 if name == "typed_six" else 40), "attribute", method == "hl")
         return found.toDF(*[f"v_{c.lower()}" for c in found.columns])
 
     return run
 
 
-def typed_threshold(q: dict, hubs: int = 40) -> int:
-    top = joins.degrees(q).orderBy(F.desc("deg")).limit(hubs).collect()
-    return max(2, top[-1].deg) if top else 2
-
-
 for _n in TYPED:
     for _m in ("hl", "hl_plain", "binary") + (("shares",) if _n == "typed_c4" else ()):
         register(f"{_n}__{_m}", typed_join(_m, _n), typed_sql(_n))
@@ -189,7 +188,7 @@ register("partition_counts_skew", lambda s, d: _skew(s, d).result(mark=True).gro
          f"""WITH {_HUB} SELECT concat(CASE WHEN a.x IN (SELECT val FROM heavy) THEN 'A' ELSE '' END, CASE WHEN a.y IN (SELECT val FROM heavy) THEN 'B' ELSE '' END,
  CASE WHEN b.y IN (SELECT val FROM heavy) THEN 'C' ELSE '' END) AS heavy_set, count(*) AS results
  FROM s a JOIN s b ON a.y = b.x JOIN s c ON c.x = a.x AND c.y = b.y GROUP BY 1""")
-register("emission_audit_skew", lambda s, d: joins.audit(occurrences("hl", "skew", TRIANGLE)(s, d)).agg(F.count("*").alias("repeated")),
+register("emission_audit_skew", lambda s, d: joins.audit(occurrences("hl", "skew", TRIANGLE, 60)(s, d)).agg(F.count("*").alias("repeated")),
          "SELECT CAST(0 AS BIGINT) AS repeated")
 
 
@@ -288,7 +287,7 @@ register("win_rank_degree", lambda s, d: _deg(s, d).groupBy("degree").agg(F.coun
     _DEG + " SELECT degree, count(*) AS vertices, CAST(coalesce(sum(count(*)) OVER (ORDER BY degree DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS vertices_above FROM deg GROUP BY degree")
 register("agg_domain_sizes", lambda s, d: graphs.skew(s, d).agg(F.countDistinct("u").alias("low_ends"), F.countDistinct("v").alias("high_ends"), F.count("*").alias("edges")),
          _G + " SELECT count(DISTINCT u) AS low_ends, count(DISTINCT v) AS high_ends, count(*) AS edges FROM g")
-register("triangles_per_vertex", lambda s, d: occurrences("hl", "skew", TRIANGLE)(s, d).select(F.explode(F.array("v_a", "v_b", "v_c")).alias("vertex")).groupBy("vertex").agg(F.count("*").alias("triangles")),
+register("triangles_per_vertex", lambda s, d: occurrences("hl", "skew", TRIANGLE, 60)(s, d).select(F.explode(F.array("v_a", "v_b", "v_c")).alias("vertex")).groupBy("vertex").agg(F.count("*").alias("triangles")),
          f"SELECT vertex, count(*) AS triangles FROM (SELECT unnest([v_a, v_b, v_c]) AS vertex FROM ({occurrence_sql('skew', TRIANGLE)})) GROUP BY vertex")
 register("anti_induced_wedge_trade", lambda s, d: (lambda w, g: w.join(symmetric(g).toDF("v_a", "v_c"), ["v_a", "v_c"], "left_anti"))(
     occurrences("binary", "cosupp", path(3))(s, d), graphs.cosupp(s, d)).agg(F.count("*").alias("induced")),

@@ -34,15 +34,17 @@ def to_join(g: DataFrame, pattern: Pattern, orient: bool = True) -> dict:
 
 
 def to_occurrences(result: DataFrame, pattern: Pattern) -> DataFrame:
-    """Each occurrence once: distinct vertices that keep the symmetry order. Catalyst moves the filters into the joins."""
+    """Each occurrence once: distinct vertices that keep the symmetry order.
+
+    Only pairs that are no edge need a filter: ``to_join`` has directed the ordered edges, and no edge is a loop.
+    """
     names, order = pattern.vertices, pattern.symmetry_order
+    edges = {frozenset(e) for e in pattern.edges}
     for i, x in enumerate(names):
         for y in names[i + 1:]:
-            if (x, y) in order or (y, x) in order:
-                a, b = (x, y) if (x, y) in order else (y, x)
-                result = result.where(F.col(a) < F.col(b))
-            else:
-                result = result.where(F.col(x) != F.col(y))
+            if {x, y} not in edges:
+                a, b = (y, x) if (y, x) in order else (x, y)
+                result = result.where(F.col(a) < F.col(b) if (a, b) in order else F.col(a) != F.col(b))
     return result.select(*[F.col(x).alias(f"v_{x.lower()}") for x in names])
 
 
