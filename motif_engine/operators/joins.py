@@ -7,6 +7,7 @@ copied for each configuration but reached by an equi-join on its heavy value.
 
 from __future__ import annotations
 
+import tempfile
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -19,6 +20,14 @@ from motif_engine.sources.graphs import symmetric
 BROADCAST = 1_000_000
 
 
+def cut(df: DataFrame) -> DataFrame:
+    """``df`` checkpointed in the shared folder, so that the plans of many branches stay small."""
+    context = df.sparkSession.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shared-"))
+    return df.checkpoint()
+
+
 def to_join(g: DataFrame, pattern: Pattern, orient: bool = True) -> dict:
     """The join whose schema graph is the pattern; an edge that the symmetry order directs holds u < v only."""
     order = set(pattern.symmetry_order) if orient else set()
@@ -85,15 +94,14 @@ class Decomposition:
     def __init__(self, q: dict, lam: float, scope: str = "global"):
         self.q, self.lam = q, lam
         self.pattern = Pattern(tuple(q))
-        deg = degrees(q).persist()
-        self.heavy = heavy_values(deg, lam, scope).persist()
+        deg = cut(degrees(q))
+        self.heavy = cut(heavy_values(deg, lam, scope))
         all_values = deg.groupBy("attr", "val").agg(F.max("deg").alias("deg"))
         counts = all_values.join(self.heavy.withColumn("h", F.lit(1)), ["attr", "val"], "left").groupBy("attr").agg(
             F.count("h").alias("heavy"), F.count("*").alias("every")).collect()  # one row an attribute
         self.n_heavy = {r.attr: r.heavy for r in counts}
         self.n_light = {r.attr: r.every - r.heavy for r in counts}
-        deg.unpersist()
-        self.tagged = {e: self._tag(e, df).persist() for e, df in q.items()}
+        self.tagged = {e: cut(self._tag(e, df)) for e, df in q.items()}
 
     def _tag(self, e, df):
         for a in e:
