@@ -13,7 +13,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_FREE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Set while a table is written: its shuffle files go afterwards, and batches to Python stay small.
+_WHILE_WRITTEN = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": "1000"}
 _WRITTEN: list[tuple[SparkSession, str]] = []
 
 
@@ -33,12 +34,14 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    before = spark.conf.get(_FREE, "false")
-    spark.conf.set(_FREE, "true")  # the written table replaces this job's shuffle files
+    before = {k: spark.conf.get(k, None) for k in _WHILE_WRITTEN}
     try:
+        for k, v in _WHILE_WRITTEN.items():
+            spark.conf.set(k, v)
         df.write.parquet(path)
     finally:
-        spark.conf.set(_FREE, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     _WRITTEN.append((spark, path))
     return spark.read.schema(df.schema).parquet(path)
 
