@@ -214,7 +214,8 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, bins: in
                     [b.column(0).slice(at, n), b.column(1).slice(at, n), pa.array(sets, pa.binary()), pa.array(np.diff(first) * 8)],
                     names=["family", "id", "shingles", "bytes"])
 
-    sets = materialise(docs.join(members, "doc_id").select("family", "doc_id", "text").mapInArrow(
+    # members grow with the table: one plan at every size, texts meet their families in a shuffle
+    sets = materialise(docs.join(members.hint("merge"), "doc_id").select("family", "doc_id", "text").mapInArrow(
         to_sets, "family long, id long, shingles binary, bytes long").where("bytes > 0"), "sets")
 
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
