@@ -3,9 +3,11 @@
 In each pass vectors are ordered lexicographically by a concatenation of random sign
 hashes, and each is compared with a bounded window of those that follow; verified pairs
 of all passes are united. Range partitions keep each task to a stretch of the order, and
-the ends of neighbouring stretches meet in a small second step. The passes only have to
-connect a group; within it the links are then counted exactly, block against block, so
-windows need not hold every partner and no link inside a group is lost.
+the ends of neighbouring stretches meet in a small second step. The passes connect most
+of each group cheaply but may miss a pair, so all vectors of a dimension are then compared
+exactly, block against block: links are counted there, and pairs that no pass has
+connected join their groups. That step grows with the square of the number of distinct
+vectors; its memory is bounded by the block.
 
 Equal vectors are one class from the start and count as its size.
 
@@ -132,25 +134,35 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, passes: int = PA
 
     borders = swept.where("dst is null").groupBy("part").applyInArrow(join_borders, "src long, dst long")
     families = components(swept.where("dst is not null").select("src", "dst").unionByName(borders), "near")
-    members = materialise(families.select(F.col("node").alias("id"), F.col("component").alias("family")).unionByName(
-        families.select(F.col("component").alias("id"), F.col("component").alias("family")).distinct()), "members")
+    passed = families.select(F.col("node").alias("src"), F.col("component").alias("dst"))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for (_, lo, hi), t in _by_tile(batches, ["family", "lo", "hi"]):
             x, copies, mine = _units(t.column("vec")), t.column("copies").to_numpy(), t.column("own").to_numpy()
-            links = np.zeros(len(x), np.int64)
+            links, root = np.zeros(len(x), np.int64), np.arange(len(x))
             for i in range(0, len(x), 512):
                 hit = x[i:i + 512] @ x.T >= threshold
                 if lo != hi:  # pairs within one block are counted in the tile of that block
                     hit &= mine[i:i + 512, None] != mine[None, :]
                 links[i:i + 512] = hit @ copies
+                a, b = np.nonzero(hit)
+                a += i
+                new = (a < b) & (root[a] != root[b])
+                if new.any():  # the forest so far and the new pairs: bounded by the rows of the strip
+                    old = np.flatnonzero(root != np.arange(len(x)))
+                    root = forest(len(x), np.concatenate((old, a[new])), np.concatenate((root[old], b[new])))
             if lo == hi:
                 links -= copies
-            yield pa.RecordBatch.from_arrays([t.column("id").combine_chunks(), pa.array(links)], names=["id", "links"])
-
-    dealt = tiles(members.join(classes.select("id", "vec", "copies"), "id").withColumn("one", F.lit(1)), "one", block)
-    counted = dealt.select("family", "lo", "hi", "id", "own", "copies", "vec").repartition("family", "lo", "hi").sortWithinPartitions(
-        "family", "lo", "hi", "id").mapInArrow(count, "id long, links long").groupBy("id").agg(F.sum("links").alias("links"))
+            ids = t.column("id").to_numpy()
+            use = (links > 0) | (root != np.arange(len(x)))
+            yield pa.RecordBatch.from_arrays([pa.array(ids[use]), pa.array(links[use]), pa.array(ids[root[use]])], names=["id", "links", "root"])
+
+    dealt = tiles(classes.select("id", "vec", "copies", F.length("vec").cast("long").alias("family"), F.lit(1).alias("one")), "one", block)
+    tiled = materialise(dealt.select("family", "lo", "hi", "id", "own", "copies", "vec").repartition("family", "lo", "hi").sortWithinPartitions(
+        "family", "lo", "hi", "id").mapInArrow(count, "id long, links long, root long"), "tiled")
+    counted = tiled.groupBy("id").agg(F.sum("links").alias("links"))
+    groups = components(passed.unionByName(tiled.where("id != root").select(F.col("id").alias("src"), F.col("root").alias("dst"))), "whole")
+    members = groups.select(F.col("node").alias("id"), F.col("component").alias("family"))
     result = classes.drop("vec").join(members, "id", "left").join(counted, "id", "left").select(
         "digest", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("family", "id").alias("component_id"))
     linked = own.select(F.col("id").alias("vec_id"), "digest").join(result, "digest").select("vec_id", "n_links", "component_id")

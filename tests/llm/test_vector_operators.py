@@ -51,6 +51,14 @@ def test_near_duplicates(spark, block):
         1000 + i: (0, 1000 + i, True) for i in range(len(ODD))}
 
 
+def test_near_duplicates_that_no_pass_brings_together(spark):
+    x = _vectors()
+    hit = _links(x)
+    root = _roots(hit)
+    got = {r.vec_id: (r.n_links, r.component_id) for r in sorted_projection.near_duplicates(_frame(spark, x), passes=1, window=1).collect()}
+    assert got == {i: (int(hit[i].sum()), int(root[i])) for i in range(len(x))}
+
+
 def test_near_duplicates_without_rows(spark):
     assert sorted_projection.near_duplicates(_frame(spark, _vectors(5, 0)).limit(0)).count() == 0
 
