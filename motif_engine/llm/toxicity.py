@@ -2,15 +2,20 @@
 
 One weight vector is shared by all thresholds: the chance of a grade above j is the
 logistic of (w.x - cut_j), with ordered cuts. Features are logarithmic counts of
-lower-cased letter words. The words are screened on the fitting sample: a word takes
-part when its share among toxic rows differs from that among clean ones by ``SCREEN``
-standard errors; at most ``TERMS`` words, the most telling first. The given labels only
-say toxic or not, so the grade of a toxic training row is 1 and rises to 2 and 3 with the
-number of screened words it holds (``STEPS``).
+lower-cased letter words and of their beginnings (``STEMS`` letters), so a form that no
+training row has counts by its stem. They are screened on the fitting sample: a feature
+takes part when its share among toxic rows differs from that among clean ones by
+``SCREEN`` standard errors; at most ``TERMS``, the most telling first. The given labels
+only say toxic or not, so the grade of a toxic training row is 1 and rises to 2 and 3 with
+the number of words it holds that have a feature of toxic rows (``STEPS``).
+
+The ridge and the least chance of a grade above zero that makes a row toxic are chosen on
+a third of the sample, by a model screened and fitted on the rest: the ridge of the
+largest likelihood, and the chance with the largest share of toxic rows caught less that
+of clean rows caught. The model that scores is then fitted on all of the sample.
 
 The fit is bounded by ``LABELLED`` labelled rows of smallest id hash; scoring reads every
-whole text in one pass without a shuffle. A row is toxic when a grade above zero is at
-least as likely as not.
+whole text in one pass without a shuffle.
 
 Defined results: null or empty text has no words and gets the score of an empty feature
 row; every row has its own score; with no labelled row, or labels of one class only,
@@ -30,10 +35,13 @@ from pyspark.sql import functions as F
 from motif_engine.llm.linear import chosen, sigmoid
 from motif_engine.llm.store import materialise
 
-LABELLED, TERMS, SCREEN = 10_000, 512, 4.0
-#: Counts of screened words from which a toxic row has grade 2 and 3.
+LABELLED, TERMS, SCREEN = 10_000, 1024, 4.0
+#: Letters of a word's beginnings.
+STEMS = range(4, 9)
+#: Counts of telling words from which a toxic row has grade 2 and 3.
 STEPS = (3, 6)
-THRESHOLD = 0.5
+#: Ridges to choose from; the first, and the threshold, hold where the sample is too small to choose.
+RIDGES, THRESHOLD, FOLDS = (3e-4, 2e-3, 3e-5), 0.5, 3
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -41,12 +49,43 @@ def words(text: str | None) -> Counter:
     return Counter(_WORD.findall((text or "").lower()))
 
 
+def parts(word: str) -> list[str]:
+    """The features of a word: itself, marked by its end, and its beginnings."""
+    return [word + "$", *(word[:n] for n in STEMS if n < len(word))]
+
+
+class Terms:
+    """Chosen features and their places; words of other beginnings are passed over by one look-up."""
+
+    def __init__(self, terms: list[str]):
+        self.at = {t: i for i, t in enumerate(terms)}
+        self.heads = {t.rstrip("$")[:STEMS[0]] for t in terms}
+
+    def of(self, counts: Counter) -> list[tuple[list[int], int]]:
+        """Places of the features of each word that has some, and the word's count."""
+        found = []
+        for word in counts:
+            if word[:STEMS[0]] in self.heads:
+                places = [self.at[t] for t in parts(word) if t in self.at]
+                if places:
+                    found.append((places, counts[word]))
+        return found
+
+    def sums(self, counts: Counter) -> Counter:
+        """How often the text has each feature."""
+        out = Counter()
+        for places, n in self.of(counts):
+            for k in places:
+                out[k] += n
+        return out
+
+
 class Ordinal:
-    """A fitted model: words with weights, and ordered cuts."""
+    """A fitted model: features with weights, ordered cuts, and the chance from which a row is toxic."""
 
-    def __init__(self, terms: list[str], weights: np.ndarray, cuts: np.ndarray):
-        self.terms = dict(zip(terms, weights.tolist()))
-        self.cuts = cuts
+    def __init__(self, terms: list[str], weights: np.ndarray, cuts: np.ndarray, threshold: float = THRESHOLD):
+        self.terms, self.weights = Terms(terms), weights.tolist()
+        self.cuts, self.threshold = cuts, threshold
 
     def above(self, texts) -> np.ndarray:
         """Chances of a grade above 0, 1, ...; a row a text."""
@@ -54,13 +93,12 @@ class Ordinal:
             return np.zeros((len(texts), 1))
         eta = np.zeros(len(texts))
         for i, text in enumerate(texts):
-            counts = words(text)
-            for t in self.terms.keys() & counts.keys():
-                eta[i] += self.terms[t] * np.log1p(counts[t])
+            for k, n in sorted(self.terms.sums(words(text)).items()):
+                eta[i] += self.weights[k] * np.log1p(n)
         return sigmoid(eta[:, None] - self.cuts[None, :])
 
 
-def fit_ordinal(x: np.ndarray, grade: np.ndarray, ridge: float = 2e-3, steps: int = 400, rate: float = 0.05):
+def fit_ordinal(x: np.ndarray, grade: np.ndarray, ridge: float = RIDGES[0], steps: int = 400, rate: float = 0.05):
     """Shared weights and ordered cuts that maximise the penalised likelihood (Adam steps)."""
     n, f = x.shape
     k = int(grade.max())
@@ -70,12 +108,12 @@ def fit_ordinal(x: np.ndarray, grade: np.ndarray, ridge: float = 2e-3, steps: in
     first, second = np.zeros_like(par), np.zeros_like(par)
     for t in range(1, steps + 1):
         w, cuts = par[:f], np.cumsum(np.concatenate([par[f:f + 1], np.exp(par[f + 1:])]))
-        eta = x @ w
+        eta = (x @ w.astype(x.dtype)).astype(float)  # no copy of x in another precision
         edge = sigmoid(np.hstack([np.full((n, 1), -np.inf), cuts[None, :] - eta[:, None], np.full((n, 1), np.inf)]).clip(-35, 35))
         edge[:, 0], edge[:, -1] = 0, 1
         low, high = edge[np.arange(n), grade], edge[np.arange(n), grade + 1]
         p = np.maximum(high - low, 1e-9)
-        g_w = x.T @ (low + high - 1) / n - ridge * w
+        g_w = x.T @ (low + high - 1).astype(x.dtype) / n - ridge * w
         g_cut = np.zeros(k)
         np.add.at(g_cut, grade[grade < k], (high * (1 - high) / p)[grade < k] / n)
         np.add.at(g_cut, grade[grade > 0] - 1, -(low * (1 - low) / p)[grade > 0] / n)
@@ -110,31 +148,90 @@ def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, terms: int
     rows = materialise(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id").select(
         "doc_id", "y", "text").mapInArrow(count, "doc_id long, y int, words array<string>, counts array<long>").groupBy("doc_id", "y").agg(
         F.min(F.struct("words", "counts")).alias("w")).select("doc_id", "y", "w.words", "w.counts"), "samplewords")
-    good, bad = size[0], size[1]
-    p = (F.col("bad") + F.col("good")) / (good + bad)
-    told = rows.select("y", F.explode("words").alias("word")).groupBy("word").agg(
-        F.sum("y").alias("bad"), F.sum(1 - F.col("y")).alias("good")).withColumn(
-        "z", (F.col("bad") / bad - F.col("good") / good) / F.sqrt(p * (1 - p) * (1 / bad + 1 / good) + 1e-12))
-    picked = [(r.word, r.z) for r in told.where(F.abs("z") >= SCREEN).orderBy(F.abs("z").desc(), "word").limit(terms).select("word", "z").collect()]
+    def tally(batches):
+        for b in batches:
+            seen = {}
+            for held, y, listed in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
+                for t in {t for word in listed for t in parts(word)}:
+                    n = seen.setdefault(t, [0, 0, 0, 0])
+                    n[y] += 1
+                    if not held:
+                        n[2 + y] += 1
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(list(seen), pa.string()), *(pa.array([n[i] for n in seen.values()], pa.int64()) for i in range(4))],
+                names=["term", "good", "bad", "good_rest", "bad_rest"])
+
+    rows = rows.withColumn("held", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(FOLDS)) == 0)
+    told = materialise(rows.select("held", "y", "words").mapInArrow(
+        tally, "term string, good long, bad long, good_rest long, bad_rest long").groupBy("term").agg(
+        *(F.sum(c).alias(c) for c in ("good", "bad", "good_rest", "bad_rest"))), "told")
+    sizes = {(r.held, r.y): r.n for r in rows.groupBy("held", "y").agg(F.count("*").alias("n")).collect()}
+    rest = [sizes.get((False, y), 0) for y in (0, 1)]
+    held = [sizes.get((True, y), 0) for y in (0, 1)]
+    ridge, threshold = RIDGES[0], THRESHOLD
+    if min(rest + held):
+        picked = _screened(told.select("term", F.col("good_rest").alias("good"), F.col("bad_rest").alias("bad")), *rest, terms)
+        if picked:
+            x, y, grade, out = _sample(rows, picked)
+            fits = [fit_ordinal(x[~out], grade[~out], r) for r in RIDGES]
+            chances = [sigmoid(x[out] @ w - cuts[0]) for w, cuts in fits]
+            best = int(np.argmax([np.log(np.where(y[out] == 1, p, 1 - p).clip(1e-9)).mean() for p in chances]))
+            ridge, threshold = RIDGES[best], _threshold(chances[best], y[out])
+    picked = _screened(told, rest[0] + held[0], rest[1] + held[1], terms)
     if not picked:
         return nothing
-    at = {w: i for i, (w, _) in enumerate(picked)}
-    telling = np.array([z > 0 for _, z in picked])
-    listed = F.array(*[F.lit(w) for w in at])
-    small = rows.select("doc_id", "y", F.filter(F.arrays_zip("words", "counts"), lambda s: F.array_contains(listed, s["words"])).alias("w")).orderBy("doc_id").collect()
-    x, grade = np.zeros((len(small), len(at))), np.zeros(len(small), int)
+    x, _, grade, _ = _sample(rows, picked)
+    return Ordinal([t for t, _ in picked], *fit_ordinal(x, grade, ridge), threshold)
+
+
+def _screened(told: DataFrame, good: int, bad: int, terms: int) -> list[tuple[str, float]]:
+    """The most telling features, with the standard errors between their shares among toxic and clean rows."""
+    p = (F.col("bad") + F.col("good")) / (good + bad)
+    told = told.withColumn("z", (F.col("bad") / bad - F.col("good") / good) / F.sqrt(p * (1 - p) * (1 / bad + 1 / good) + 1e-12))
+    return [(r.term, r.z) for r in told.where(F.abs("z") >= SCREEN).orderBy(F.abs("z").desc(), "term").limit(terms).select("term", "z").collect()]
+
+
+def _sample(rows: DataFrame, picked: list[tuple[str, float]]):
+    """Features, label, grade and fold of the fitting rows; what comes back is bounded by the sample and the terms."""
+    terms, telling = Terms([t for t, _ in picked]), {i for i, (_, z) in enumerate(picked) if z > 0}
+
+    def run(batches):
+        for b in batches:
+            places, counts, toxic = [], [], []
+            for listed, n in zip(b.column(3).to_pylist(), b.column(4).to_pylist()):
+                found = dict(zip(listed, n))
+                sums = terms.sums(found)
+                places.append(list(sums))
+                counts.append(list(sums.values()))
+                toxic.append(sum(m for hit, m in terms.of(found) if not telling.isdisjoint(hit)))
+            yield pa.RecordBatch.from_arrays(
+                [*(b.column(i) for i in range(3)), pa.array(places, pa.list_(pa.int32())), pa.array(counts, pa.list_(pa.int64())),
+                 pa.array(toxic, pa.int64())], names=["doc_id", "held", "y", "places", "counts", "toxic"])
+
+    small = rows.select("doc_id", "held", "y", "words", "counts").mapInArrow(
+        run, "doc_id long, held boolean, y int, places array<int>, counts array<long>, toxic long").orderBy("doc_id").collect()
+    x = np.zeros((len(small), len(picked)), np.float32)
     for i, r in enumerate(small):
-        for s in r.w:
-            x[i, at[s.words]] = s.counts
-        if r.y:
-            grade[i] = 1 + sum(x[i, telling].sum() >= s for s in STEPS)
+        x[i, r.places] = r.counts
+    y = np.array([r.y for r in small])
+    grade = np.array([r.y + sum(r.toxic >= s for s in STEPS) if r.y else 0 for r in small])
     used = np.unique(grade, return_inverse=True)[1]  # grades that do not occur close up
-    w, cuts = fit_ordinal(np.log1p(x), used)
-    return Ordinal(list(at), w, cuts)
+    return np.log1p(x), y, used, np.array([r.held for r in small])
+
+
+def _threshold(p: np.ndarray, y: np.ndarray) -> float:
+    """The middle of the chances that part toxic from clean rows best."""
+    order = np.argsort(-p, kind="stable")
+    p, y = p[order], y[order]
+    last = np.append(p[1:] < p[:-1], True)
+    gain = np.where(last, np.cumsum(y) / y.sum() - np.cumsum(1 - y) / (1 - y).sum(), -np.inf)
+    at = int(np.argmax(gain))
+    return float((p[at] + p[min(at + 1, len(p) - 1)]) / 2)
 
 
-def score(docs: DataFrame, model: Ordinal, threshold: float = THRESHOLD) -> DataFrame:
+def score(docs: DataFrame, model: Ordinal, threshold: float | None = None) -> DataFrame:
     """``doc_id, severity, p_toxic, toxic`` of every row; severity is the expected grade."""
+    threshold = model.threshold if threshold is None else threshold
 
     def run(batches):
         for b in batches:
@@ -147,8 +244,9 @@ def score(docs: DataFrame, model: Ordinal, threshold: float = THRESHOLD) -> Data
         run, "doc_id long, severity double, p_toxic double").withColumn("toxic", F.col("p_toxic") >= threshold)
 
 
-def keep(docs: DataFrame, model: Ordinal, threshold: float = THRESHOLD) -> DataFrame:
+def keep(docs: DataFrame, model: Ordinal, threshold: float | None = None) -> DataFrame:
     """The rows of ``docs`` that are not toxic, with all their columns, in one pass."""
+    threshold = model.threshold if threshold is None else threshold
     at = docs.columns.index("text")
 
     def run(batches):

@@ -34,6 +34,23 @@ def test_both_classifiers_on_held_out_rows_and_odd_input(spark):
     assert toxicity.keep(docs, ordinal).count() == len(found) - sum(t for _, _, t in labels)
 
 
+def test_toxic_rows_with_one_insult_or_an_unseen_form_are_caught(spark):
+    rng, rows, labels = random.Random(5), [], []
+    plain = "the of river stone walks under light and green".split()
+    insults = [w + "x" for w in "scound villai wretch rascal knavex".split()]
+    ends = "abcdefghijklmnopqrstuvwxyz"
+    for i in range(900):
+        text, toxic = [rng.choice(plain) for _ in range(40)], i % 8 == 3
+        if toxic:  # one form of a stem, which hardly comes twice
+            text[9] = rng.choice(insults) + rng.choice(ends) + rng.choice(ends) + rng.choice(ends)
+        rows.append((i, " ".join(text), "s", "en", 1, "x"))
+        labels.append((i, 1, int(toxic)))
+    docs = spark.createDataFrame(rows, SHAPE)
+    ordinal = toxicity.fit(docs, spark.createDataFrame(labels[:600], "doc_id long, quality int, toxic int"))
+    assert {r.doc_id for r in toxicity.score(docs, ordinal).where("toxic").collect()} == {i for i, _, t in labels if t}
+    assert toxicity.keep(docs, ordinal).where("doc_id % 8 = 3").count() == 0
+
+
 def test_without_labels_everything_stays(spark):
     docs = spark.createDataFrame(_docs(8)[0], SHAPE)
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
