@@ -55,9 +55,11 @@ def _bucket(text: str, n: int) -> int:
 def _shape(token: str) -> int:
     at = _shapes.get(token)
     if at is None:
-        folded = token if len(token) < 64 else token[:64] + "~"
+        folded = token
         for pattern, by in _FOLD:
             folded = pattern.sub(by, folded)
+        if len(token) >= 64:  # long tokens would fill the cache
+            return _bucket(folded, SHAPES)
         if len(_shapes) >= CACHE:
             _shapes.clear()
         at = _shapes[token] = _bucket(folded, SHAPES)

@@ -51,6 +51,11 @@ def test_toxic_rows_with_one_insult_or_an_unseen_form_are_caught(spark):
     assert toxicity.keep(docs, ordinal).where("doc_id % 8 = 3").count() == 0
 
 
+def test_shapes_of_long_tokens_follow_the_whole_token():
+    a, b = (quality.features("a1" * 40 + end, "s", "en", 1)[:quality.SHAPES] for end in ("a", "#{}" * 50))
+    assert (a != b).any()
+
+
 def test_without_labels_everything_stays(spark):
     docs = spark.createDataFrame(_docs(8)[0], SHAPE)
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
