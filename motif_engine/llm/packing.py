@@ -15,7 +15,6 @@ and text are ignored; an empty table gives no pieces.
 
 from __future__ import annotations
 
-import re
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
@@ -28,57 +27,106 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from motif_engine.llm.store import materialise
+from motif_engine.llm.words import slices
 
 WIDTH, OPEN, FAN_IN = 1024, 64, 128
-#: Entries of a worker's cache of encoded word pieces; it is emptied when full.
-CACHE = 200_000
+#: Pieces of text whose ids a worker remembers, at most twice this; bytes of texts encoded at once.
+CACHE, SLICE = 300_000, 4_000_000
 _SHAPE = pa.schema([
     ("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()),
     ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64()), ("ids", pa.binary()), ("part", pa.int64())])
 _DDL = ("doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, "
         "ids binary, part long")
+#: Bytes that are no part of white space when a space or line feed follows: printable ASCII, and the
+#: last byte of any longer character whose first byte leads no white space (those begin with C2, E1, E2 or E3).
+_PRINTED = np.zeros(256, bool)
+_PRINTED[0x21:0x7F] = True
+_SPACED = np.zeros(256, bool)
+_SPACED[[0xC2, 0xE1, 0xE2, 0xE3]] = True
+
+
+def cuts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+    """Places where the texts of a slice may be cut without a change of ids: their starts, and spaces or line
+    feeds right behind a character that is no white space. No match of the byte-level pattern goes on there, and
+    no special token holds white space."""
+    at = np.flatnonzero((data == 0x20) | (data == 0x0A))
+    at = at[at > 0]
+    before = data[at - 1]
+    safe = _PRINTED[before]
+    wide = np.flatnonzero(before >= 0x80)
+    if len(wide):
+        lead = at[wide] - 1
+        for _ in range(3):  # step back to the first byte of the character
+            lead = np.where((data[lead] & 0xC0) == 0x80, np.maximum(lead - 1, 0), lead)
+        safe[wide] = ~_SPACED[data[lead]] & (data[lead] >= 0xC0)
+    start = np.zeros(len(data), bool)
+    start[at[safe]] = True
+    start[offsets[:-1][np.diff(offsets) > 0]] = True
+    return np.flatnonzero(start)
 
 
 class Ids:
-    """Ids by the ``tokenizers`` library, with a bounded cache of the parts between single spaces.
+    """Ids by the ``tokenizers`` library; equal pieces of texts are encoded once.
 
-    A single space between two characters that are no white space always begins a
-    match of the byte-level pattern, so parts cut there have the ids of the whole text.
+    Texts are cut at safe places (``cuts``), and the pieces of a slice are numbered by
+    their distinct values. Ids of pieces are remembered in two generations: when the
+    younger is full it takes the place of the older, so memory is bounded and pieces that
+    are in use stay known.
     """
 
-    _unsafe = re.compile(r"\s(?:\s|\Z)|\A\s")
-
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
-        self.known: dict[str, np.ndarray] = {}
-
-    def many(self, texts: list[str]) -> list[np.ndarray]:
-        split = []
-        for t in texts:
-            parts = t.split(" ")
-            for k in range(1, len(parts)):
-                parts[k] = " " + parts[k]
-            # a part that is empty, or begins or ends with white space, isn't cut safely
-            safe = all(len(p) > 1 and not p[1].isspace() and not p[-1].isspace() for p in parts[1:]) and (
-                len(parts) == 1 or bool(parts[0]) and not parts[0][-1].isspace())
-            split.append(parts if safe else [t])
-        if len(self.known) > CACHE:
-            self.known.clear()
-        new = list({p for parts in split for p in parts if len(p) < 200} - self.known.keys())
-        if new:
-            for p, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False)):
-                self.known[p] = e.ids
-        known, out = self.known, []
-        for parts in split:
-            ids: list[int] = []
-            for p in parts:
-                got = known.get(p)
-                ids += self.tokenizer.encode(p, add_special_tokens=False).ids if got is None else got
-            out.append(np.array(ids, np.uint32))
-        return out
+        self.young: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.size = np.zeros(max(vocabulary.values()) + 1, np.int64)  # bytes of the text of each id
+        added = {t.content for t in self.tokenizer.get_added_tokens_decoder().values()}
+        for token, i in vocabulary.items():
+            self.size[i] = len(token.encode()) if token in added else len(token)
+
+    def _encode(self, pieces: list[bytes]) -> None:
+        """Encode new pieces. Those that begin with a space are joined to one text a run; its ids are parted
+        again where their bytes end."""
+        texts = [p.decode() for p in pieces]
+        inner = [k for k, p in enumerate(pieces) if p[0] == 0x20 and p[-1] != 0x20 and p[-1] != 0x0A]
+        alone = sorted(set(range(len(pieces))) - set(inner))
+        for k, e in zip(alone, self.tokenizer.encode_batch_fast([texts[k] for k in alone], add_special_tokens=False)):
+            self.young[pieces[k]] = np.array(e.ids, np.uint32).tobytes()
+        runs = [inner[i:i + 256] for i in range(0, len(inner), 256)]
+        for run, e in zip(runs, self.tokenizer.encode_batch_fast(["".join([texts[k] for k in run]) for run in runs], add_special_tokens=False)):
+            ids = np.array(e.ids, np.uint32)
+            ends = np.searchsorted(np.cumsum(self.size[ids]), np.cumsum([len(pieces[k]) for k in run])) + 1
+            raw, at = ids.tobytes(), 0
+            for k, end in zip(run, (4 * ends).tolist()):
+                self.young[pieces[k]] = raw[at:end]
+                at = end
+
+    def many(self, column: pa.Array, end_id: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """``(first_row, ids, first)`` a slice: ids of all its texts, each closed by ``end_id``, and where they begin."""
+        for row, data, offsets in slices(column, SLICE):
+            start = cuts(data, offsets)
+            pieces = pa.Array.from_buffers(pa.large_binary(), len(start), [
+                None, pa.py_buffer(np.append(start, len(data)).astype(np.int64)), pa.py_buffer(np.ascontiguousarray(data))]).dictionary_encode()
+            values, which = pieces.dictionary.to_pylist(), pieces.indices.to_numpy()
+            if len(self.young) > CACHE:
+                self.old, self.young = self.young, {}
+            raw = list(map(self.young.get, values))
+            missed = [k for k, ids in enumerate(raw) if ids is None]
+            if missed:
+                seen = [self.old.get(values[k]) for k in missed]
+                self.young.update((values[k], ids) for k, ids in zip(missed, seen) if ids is not None)
+                self._encode([values[k] for k, ids in zip(missed, seen) if ids is None])
+                for k in missed:
+                    raw[k] = self.young[values[k]]
+            size = np.fromiter(map(len, raw), np.int64, len(raw)) // 4
+            pool, begin = np.frombuffer(b"".join(raw), np.uint32), np.cumsum(size) - size
+            count = size[which]
+            edge = np.concatenate(([0], np.cumsum(count)))
+            ids = pool[np.repeat(begin[which] - edge[:-1], count) + np.arange(edge[-1])]
+            first = edge[np.searchsorted(start, offsets)]
+            yield row, np.insert(ids, first[1:], np.uint32(end_id)), first + np.arange(len(first))
 
 
 @lru_cache(maxsize=2)
@@ -191,11 +239,13 @@ def pack(docs: DataFrame, tokenizer_path: str, end_id: int = 0, width: int = WID
         rows = _Rows(part << 32, False, part)
         packer, encode = Packer(rows, width, open_windows), tokenizer(tokenizer_path)
         for b in batches:
-            for at in range(0, len(b), 128):
-                some = b.slice(at, 128)
-                for doc, ids in zip(some.column(0).to_pylist(), encode.many([x or "" for x in some.column(1).to_pylist()])):
-                    ids = np.append(ids, np.uint32(end_id))
-                    packer.add(doc, 0, len(ids), ids)
+            names = b.column(0).to_pylist()
+            for at, ids, begin in encode.many(b.column(1), end_id):
+                begin = begin.tolist()
+                for k, (i, j) in enumerate(zip(begin, begin[1:])):
+                    packer.add(names[at + k], 0, j - i, ids[i:j])
+                    if len(rows.rows) >= 4096:
+                        yield rows.batch()
                 yield rows.batch()
         rows.left(packer.close())
         yield rows.batch()
