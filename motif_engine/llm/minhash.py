@@ -34,6 +34,8 @@ from motif_engine.llm.words import grams, mix, row_of, slices, word_hashes
 BINS, ROWS = 160, 5
 #: Bytes of sets in a block of a family.
 CAP = 24_000_000
+#: Tasks that a family's rows are dealt to before its blocks are known.
+SALTS = 64
 
 
 def shingle_sets(column: pa.Array, width: int):
@@ -173,16 +175,19 @@ def _by_tile(batches, names):
         yield key, pa.Table.from_batches(held)
 
 
-def tiles(members: DataFrame, size: str, cap: int) -> DataFrame:
+def tiles(members: DataFrame, size: str, cap: int, salts: int = SALTS) -> DataFrame:
     """Deal ``members(family, id, ...)`` out to tiles ``(family, lo, hi)``: one where the family's sum of
-    ``size`` is within ``cap``, otherwise all pairs of blocks of about ``cap``. Adds ``split``."""
+    ``size`` is within ``cap``, otherwise all pairs of blocks of about ``cap``. Adds ``split``.
+
+    A family may hold a large share of all rows: its rows meet its number of blocks in ``salts`` tasks."""
     big = members.groupBy("family").agg(F.sum(size).alias("total")).where(F.col("total") > cap).select(
-        "family", F.ceil(F.col("total") / cap).cast("int").alias("blocks"))
-    dealt = members.join(big, "family", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1))).withColumn(
+        "family", F.ceil(F.col("total") / cap).cast("int").alias("blocks"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"))
+    dealt = members.withColumn("salt", F.pmod(F.xxhash64(F.lit(1), "id"), F.lit(salts)).cast("int")).join(big, ["family", "salt"], "left").withColumn(
+        "blocks", F.coalesce("blocks", F.lit(1))).withColumn(
         "own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn(
         "other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     return dealt.withColumn("lo", F.least("own", "other")).withColumn("hi", F.greatest("own", "other")).withColumn(
-        "split", F.col("blocks") > 1).drop("blocks", "other")
+        "split", F.col("blocks") > 1).drop("blocks", "other", "salt")
 
 
 def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, bins: int = BINS, rows: int = ROWS,

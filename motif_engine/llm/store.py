@@ -8,7 +8,9 @@ from __future__ import annotations
 
 import atexit
 import tempfile
+import threading
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,32 +18,50 @@ from pyspark.sql import functions as F
 #: Set while a table is written: its shuffle files go afterwards, and batches to Python stay small.
 _WHILE_WRITTEN = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": "1000"}
 _WRITTEN: list[tuple[SparkSession, str]] = []
+_LOCK, _DEPTH = threading.Lock(), {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder; a temporary one where none is configured (tests)."""
+    """The cluster's shared folder; a temporary one where none is configured and all runs on one machine (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
-    current = spark.sparkContext.getCheckpointDir()
-    if current is None:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
-        current = spark.sparkContext.getCheckpointDir()
-    return current.rstrip("/")
+    context = spark.sparkContext
+    if context.getCheckpointDir() is None:
+        if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        context.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
+    return context.getCheckpointDir().rstrip("/")
+
+
+@contextmanager
+def _writing(spark: SparkSession):
+    """``_WHILE_WRITTEN`` holds from the first of overlapping writes of a session to the last."""
+    key = id(spark._jsparkSession)
+    with _LOCK:
+        depth, before = _DEPTH.get(key, (0, None))
+        if not depth:
+            before = {k: spark.conf.get(k, None) for k in _WHILE_WRITTEN}
+            for k, v in _WHILE_WRITTEN.items():
+                spark.conf.set(k, v)
+        _DEPTH[key] = depth + 1, before
+    try:
+        yield
+    finally:
+        with _LOCK:
+            depth, before = _DEPTH[key]
+            _DEPTH[key] = depth - 1, before
+            if depth == 1:
+                for k, v in before.items():
+                    spark.conf.unset(k) if v is None else spark.conf.set(k, v)
 
 
 def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    before = {k: spark.conf.get(k, None) for k in _WHILE_WRITTEN}
-    try:
-        for k, v in _WHILE_WRITTEN.items():
-            spark.conf.set(k, v)
+    with _writing(spark):
         df.write.parquet(path)
-    finally:
-        for k, v in before.items():
-            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     _WRITTEN.append((spark, path))
     return spark.read.schema(df.schema).parquet(path)
 

@@ -5,14 +5,15 @@ logistic of (w.x - cut_j), with ordered cuts. Features are logarithmic counts of
 lower-cased letter words and of their beginnings (``STEMS`` letters), so a form that no
 training row has counts by its stem. They are screened on the fitting sample: a feature
 takes part when its share among toxic rows differs from that among clean ones by
-``SCREEN`` standard errors; at most ``TERMS``, the most telling first. The given labels
-only say toxic or not, so the grade of a toxic training row is 1 and rises to 2 and 3 with
-the number of words it holds that have a feature of toxic rows (``STEPS``).
+``SCREEN`` standard errors.
 
-The ridge and the least chance of a grade above zero that makes a row toxic are chosen on
-a third of the sample, by a model screened and fitted on the rest: the ridge of the
-largest likelihood, and the chance with the largest share of toxic rows caught less that
-of clean rows caught. The model that scores is then fitted on all of the sample.
+The given labels only say toxic or not. Grades of toxic training rows come from other
+rows: the sample is dealt into ``FOLDS`` folds, and a model screened and fitted on the
+others, without this fold, rates each row of a fold; toxic rows above the first and second
+third of those ratings get grades 2 and 3. The same ratings choose the ridge (the largest
+likelihood) and the least chance of a grade above zero that makes a row toxic (the largest
+share of toxic rows caught less that of clean rows caught). The model that scores is
+fitted on all of the sample.
 
 The fit is bounded by ``LABELLED`` labelled rows of smallest id hash; scoring reads every
 whole text in one pass without a shuffle.
@@ -35,13 +36,13 @@ from pyspark.sql import functions as F
 from motif_engine.llm.linear import chosen, sigmoid
 from motif_engine.llm.store import materialise
 
-LABELLED, TERMS, SCREEN = 10_000, 1024, 4.0
+LABELLED, SCREEN = 10_000, 4.0
 #: Letters of a word's beginnings.
 STEMS = range(4, 9)
-#: Counts of telling words from which a toxic row has grade 2 and 3.
-STEPS = (3, 6)
+#: Grades of toxic rows.
+GRADES = 3
 #: Ridges to choose from; the first, and the threshold, hold where the sample is too small to choose.
-RIDGES, THRESHOLD, FOLDS = (3e-4, 2e-3, 3e-5), 0.5, 3
+RIDGES, THRESHOLD, FOLDS = (3e-4, 3e-5), 0.5, 3
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -98,33 +99,61 @@ class Ordinal:
         return sigmoid(eta[:, None] - self.cuts[None, :])
 
 
-def fit_ordinal(x: np.ndarray, grade: np.ndarray, ridge: float = RIDGES[0], steps: int = 400, rate: float = 0.05):
+class Sparse:
+    """Rows of a sample as (row, feature, value) entries."""
+
+    def __init__(self, rows: int, width: int, row: np.ndarray, column: np.ndarray, value: np.ndarray):
+        self.rows, self.width = rows, width
+        self.row, self.column, self.value = row, column, value
+
+    def times(self, w: np.ndarray) -> np.ndarray:
+        return np.bincount(self.row, self.value * w[self.column], self.rows)
+
+    def sums(self, by_row: np.ndarray) -> np.ndarray:
+        return np.bincount(self.column, self.value * by_row[self.row], self.width)
+
+    def part(self, rows: np.ndarray, columns: np.ndarray) -> "Sparse":
+        """The rows and features of two masks, numbered anew."""
+        use = rows[self.row] & columns[self.column]
+        return Sparse(int(rows.sum()), int(columns.sum()), (np.cumsum(rows) - 1)[self.row[use]], (np.cumsum(columns) - 1)[self.column[use]], self.value[use])
+
+
+def _edges(eta: np.ndarray, cuts: np.ndarray, grade: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Chances of a grade below that of each row, and of one up to it."""
+    n = len(eta)
+    edge = np.hstack([np.zeros((n, 1)), sigmoid(cuts[None, :] - eta[:, None]), np.ones((n, 1))])
+    return edge[np.arange(n), grade], edge[np.arange(n), grade + 1]
+
+
+def likelihood(x: Sparse, grade: np.ndarray, w: np.ndarray, cuts: np.ndarray, ridge: float) -> float:
+    """Penalised mean log-likelihood of grades 0, 1, ..."""
+    low, high = _edges(x.times(w), cuts, grade)
+    return float(np.log(np.maximum(high - low, 1e-12)).mean() - ridge * np.square(w).sum() / 2)
+
+
+def fit_ordinal(x: Sparse, grade: np.ndarray, ridge: float = RIDGES[0], steps: int = 250, rate: float = 0.08):
     """Shared weights and ordered cuts that maximise the penalised likelihood (Adam steps)."""
-    n, f = x.shape
-    k = int(grade.max())
+    n, f, k = x.rows, x.width, int(grade.max())
     share = np.array([(grade > j).mean() for j in range(k)]).clip(1e-6, 1 - 1e-6)
     base = -np.log(share / (1 - share))
     par = np.concatenate([np.zeros(f), base[:1], np.log(np.maximum(np.diff(base), 0.05))])
     first, second = np.zeros_like(par), np.zeros_like(par)
     for t in range(1, steps + 1):
         w, cuts = par[:f], np.cumsum(np.concatenate([par[f:f + 1], np.exp(par[f + 1:])]))
-        eta = (x @ w.astype(x.dtype)).astype(float)  # no copy of x in another precision
-        edge = sigmoid(np.hstack([np.full((n, 1), -np.inf), cuts[None, :] - eta[:, None], np.full((n, 1), np.inf)]).clip(-35, 35))
-        edge[:, 0], edge[:, -1] = 0, 1
-        low, high = edge[np.arange(n), grade], edge[np.arange(n), grade + 1]
+        low, high = _edges(x.times(w), cuts, grade)
         p = np.maximum(high - low, 1e-9)
-        g_w = x.T @ (low + high - 1).astype(x.dtype) / n - ridge * w
+        g_w = x.sums((low + high - 1) / n) - ridge * w
         g_cut = np.zeros(k)
         np.add.at(g_cut, grade[grade < k], (high * (1 - high) / p)[grade < k] / n)
         np.add.at(g_cut, grade[grade > 0] - 1, -(low * (1 - low) / p)[grade > 0] / n)
         tail = np.cumsum(g_cut[::-1])[::-1]
         grad = np.concatenate([g_w, tail[:1], tail[1:] * np.exp(par[f + 1:])])
         first, second = 0.9 * first + 0.1 * grad, 0.999 * second + 0.001 * grad ** 2
-        par = par + rate * (first / (1 - 0.9 ** t)) / (np.sqrt(second / (1 - 0.999 ** t)) + 1e-8)
+        par = par + rate * (1 - t / steps) ** 0.5 * (first / (1 - 0.9 ** t)) / (np.sqrt(second / (1 - 0.999 ** t)) + 1e-8)
     return par[:f], np.cumsum(np.concatenate([par[f:f + 1], np.exp(par[f + 1:])]))
 
 
-def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, terms: int = TERMS) -> Ordinal:
+def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED) -> Ordinal:
     """Fit on at most ``labelled`` rows of ``labels(doc_id, toxic)``."""
     nothing = Ordinal([], np.zeros(0), np.zeros(0))
     known = labels.where("toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(
@@ -147,76 +176,81 @@ def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, terms: int
     # ids are bounded by the parameter, so the broadcast is too
     rows = materialise(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id").select(
         "doc_id", "y", "text").mapInArrow(count, "doc_id long, y int, words array<string>, counts array<long>").groupBy("doc_id", "y").agg(
-        F.min(F.struct("words", "counts")).alias("w")).select("doc_id", "y", "w.words", "w.counts"), "samplewords")
+        F.min(F.struct("words", "counts")).alias("w")).select(
+        "doc_id", "y", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(FOLDS)).cast("int").alias("fold"), "w.words", "w.counts"), "samplewords")
+    told_names = [f"{kind}{fold}" for fold in range(FOLDS) for kind in ("good", "bad")]
+
     def tally(batches):
         for b in batches:
             seen = {}
-            for held, y, listed in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
+            for fold, y, listed in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
                 for t in {t for word in listed for t in parts(word)}:
-                    n = seen.setdefault(t, [0, 0, 0, 0])
-                    n[y] += 1
-                    if not held:
-                        n[2 + y] += 1
+                    seen.setdefault(t, [0] * (2 * FOLDS))[2 * fold + y] += 1
             yield pa.RecordBatch.from_arrays(
-                [pa.array(list(seen), pa.string()), *(pa.array([n[i] for n in seen.values()], pa.int64()) for i in range(4))],
-                names=["term", "good", "bad", "good_rest", "bad_rest"])
-
-    rows = rows.withColumn("held", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(FOLDS)) == 0)
-    told = materialise(rows.select("held", "y", "words").mapInArrow(
-        tally, "term string, good long, bad long, good_rest long, bad_rest long").groupBy("term").agg(
-        *(F.sum(c).alias(c) for c in ("good", "bad", "good_rest", "bad_rest"))), "told")
-    sizes = {(r.held, r.y): r.n for r in rows.groupBy("held", "y").agg(F.count("*").alias("n")).collect()}
-    rest = [sizes.get((False, y), 0) for y in (0, 1)]
-    held = [sizes.get((True, y), 0) for y in (0, 1)]
-    ridge, threshold = RIDGES[0], THRESHOLD
-    if min(rest + held):
-        picked = _screened(told.select("term", F.col("good_rest").alias("good"), F.col("bad_rest").alias("bad")), *rest, terms)
-        if picked:
-            x, y, grade, out = _sample(rows, picked)
-            fits = [fit_ordinal(x[~out], grade[~out], r) for r in RIDGES]
-            chances = [sigmoid(x[out] @ w - cuts[0]) for w, cuts in fits]
-            best = int(np.argmax([np.log(np.where(y[out] == 1, p, 1 - p).clip(1e-9)).mean() for p in chances]))
-            ridge, threshold = RIDGES[best], _threshold(chances[best], y[out])
-    picked = _screened(told, rest[0] + held[0], rest[1] + held[1], terms)
-    if not picked:
+                [pa.array(list(seen), pa.string()), *(pa.array([n[i] for n in seen.values()], pa.int64()) for i in range(2 * FOLDS))],
+                names=["term", *told_names])
+
+    told = materialise(rows.select("fold", "y", "words").mapInArrow(
+        tally, "term string, " + ", ".join(f"{n} long" for n in told_names)).groupBy("term").agg(
+        *(F.sum(c).alias(c) for c in told_names)), "told")
+    sizes = np.zeros((FOLDS, 2), np.int64)
+    for r in rows.groupBy("fold", "y").agg(F.count("*").alias("n")).collect():
+        sizes[r.fold, r.y] = r.n
+    terms, used = _screened(told, sizes)
+    if not terms or not used[:, -1].any():
         return nothing
-    x, _, grade, _ = _sample(rows, picked)
-    return Ordinal([t for t, _ in picked], *fit_ordinal(x, grade, ridge), threshold)
-
-
-def _screened(told: DataFrame, good: int, bad: int, terms: int) -> list[tuple[str, float]]:
-    """The most telling features, with the standard errors between their shares among toxic and clean rows."""
-    p = (F.col("bad") + F.col("good")) / (good + bad)
-    told = told.withColumn("z", (F.col("bad") / bad - F.col("good") / good) / F.sqrt(p * (1 - p) * (1 / bad + 1 / good) + 1e-12))
-    return [(r.term, r.z) for r in told.where(F.abs("z") >= SCREEN).orderBy(F.abs("z").desc(), "term").limit(terms).select("term", "z").collect()]
-
-
-def _sample(rows: DataFrame, picked: list[tuple[str, float]]):
-    """Features, label, grade and fold of the fitting rows; what comes back is bounded by the sample and the terms."""
-    terms, telling = Terms([t for t, _ in picked]), {i for i, (_, z) in enumerate(picked) if z > 0}
+    x, y, fold = _sample(rows, terms)
+    everything = np.ones(len(y), bool)
+    ridge, threshold, grade = RIDGES[0], THRESHOLD, y
+    if sizes.min() and used.any(0).all():
+        rated = {r: np.zeros(len(y)) for r in RIDGES}
+        for f in range(FOLDS):
+            for r in RIDGES:
+                w, cuts = fit_ordinal(x.part(fold != f, used[:, f]), y[fold != f], r)
+                rated[r][fold == f] = x.part(fold == f, used[:, f]).times(w) - cuts[0]
+        gain = {r: np.log(np.where(y == 1, sigmoid(z), 1 - sigmoid(z)).clip(1e-9)).mean() for r, z in rated.items()}
+        ridge = max(RIDGES, key=gain.get)
+        threshold = _threshold(sigmoid(rated[ridge]), y)
+        steps = np.quantile(rated[ridge][y == 1], np.arange(1, GRADES) / GRADES)
+        grade = np.where(y == 1, 1 + np.searchsorted(steps, rated[ridge], "left"), 0)
+        grade = np.unique(grade, return_inverse=True)[1]  # grades that do not occur close up
+    w, cuts = fit_ordinal(x.part(everything, used[:, -1]), grade, ridge)
+    return Ordinal([t for t, u in zip(terms, used[:, -1]) if u], w, cuts, threshold)
+
+
+def _screened(told: DataFrame, sizes: np.ndarray) -> tuple[list[str], np.ndarray]:
+    """Features that pass the screen, and where: a column for the sample without each fold, the last for all of it.
+
+    Their number is bounded by the words of the sample, whose rows a parameter bounds."""
+    folds, wanted = len(sizes), []
+    for f in [*range(folds), None]:
+        use = [k for k in range(folds) if k != f]
+        good, bad = (max(1, int(sizes[use, y].sum())) for y in (0, 1))
+        g, b = (sum((F.col(f"{kind}{k}") for k in use), F.lit(0)) for kind in ("good", "bad"))
+        p = (b + g) / (good + bad)
+        z = (b / bad - g / good) / F.sqrt(p * (1 - p) * (1 / bad + 1 / good) + 1e-12)
+        wanted.append((F.abs(z) >= SCREEN).alias(f"u{folds if f is None else f}"))
+    found = told.select("term", *wanted).where(" or ".join(f"u{f}" for f in range(folds + 1))).orderBy("term").collect()
+    return [r.term for r in found], np.array([r[1:] for r in found], bool).reshape(len(found), folds + 1)
+
+
+def _sample(rows: DataFrame, names: list[str]) -> tuple[Sparse, np.ndarray, np.ndarray]:
+    """Features, label and fold of the fitting rows; what comes back is bounded by the sample."""
+    terms = Terms(names)
 
     def run(batches):
         for b in batches:
-            places, counts, toxic = [], [], []
-            for listed, n in zip(b.column(3).to_pylist(), b.column(4).to_pylist()):
-                found = dict(zip(listed, n))
-                sums = terms.sums(found)
-                places.append(list(sums))
-                counts.append(list(sums.values()))
-                toxic.append(sum(m for hit, m in terms.of(found) if not telling.isdisjoint(hit)))
+            found = [terms.sums(dict(zip(listed, n))) for listed, n in zip(b.column(3).to_pylist(), b.column(4).to_pylist())]
             yield pa.RecordBatch.from_arrays(
-                [*(b.column(i) for i in range(3)), pa.array(places, pa.list_(pa.int32())), pa.array(counts, pa.list_(pa.int64())),
-                 pa.array(toxic, pa.int64())], names=["doc_id", "held", "y", "places", "counts", "toxic"])
-
-    small = rows.select("doc_id", "held", "y", "words", "counts").mapInArrow(
-        run, "doc_id long, held boolean, y int, places array<int>, counts array<long>, toxic long").orderBy("doc_id").collect()
-    x = np.zeros((len(small), len(picked)), np.float32)
-    for i, r in enumerate(small):
-        x[i, r.places] = r.counts
-    y = np.array([r.y for r in small])
-    grade = np.array([r.y + sum(r.toxic >= s for s in STEPS) if r.y else 0 for r in small])
-    used = np.unique(grade, return_inverse=True)[1]  # grades that do not occur close up
-    return np.log1p(x), y, used, np.array([r.held for r in small])
+                [*(b.column(i) for i in range(3)), pa.array([list(c) for c in found], pa.list_(pa.int32())),
+                 pa.array([list(c.values()) for c in found], pa.list_(pa.int64()))], names=["doc_id", "fold", "y", "places", "counts"])
+
+    t = rows.select("doc_id", "fold", "y", "words", "counts").mapInArrow(
+        run, "doc_id long, fold int, y int, places array<int>, counts array<long>").toArrow().sort_by("doc_id").combine_chunks()
+    places, counts = t.column("places").combine_chunks(), t.column("counts").combine_chunks()
+    x = Sparse(len(t), len(names), np.repeat(np.arange(len(t)), places.value_lengths().to_numpy()),
+               places.flatten().to_numpy(), np.log1p(counts.flatten().to_numpy()))
+    return x, t.column("y").to_numpy(), t.column("fold").to_numpy()
 
 
 def _threshold(p: np.ndarray, y: np.ndarray) -> float:
