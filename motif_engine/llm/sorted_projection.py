@@ -3,21 +3,31 @@
 In each pass vectors are ordered lexicographically by a concatenation of random sign
 hashes, and each is compared with a bounded window of those that follow; verified pairs
 of all passes are united. Range partitions keep each task to a stretch of the order, and
-the ends of neighbouring stretches meet in a small second step. The passes connect most
-of each group cheaply but may miss a pair, so all vectors of a dimension are then compared
-exactly, block against block: links are counted there, and pairs that no pass has
-connected join their groups. That step grows with the square of the number of distinct
-vectors; its memory is bounded by the block.
+the ends of neighbouring stretches meet in a small second step.
+
+The number of passes follows the number of vectors: a pass brings a pair at the threshold
+together when its equal leading bits leave no more than a window of vectors, which for
+scattered vectors has odds of (window / vectors) to a power given by the threshold's angle,
+and passes are added until no more than ``MISS`` of such pairs are missed. Dense regions are
+harder, so the result is measured: ``PROBES`` vectors are compared with all rows, and while
+fewer than ``RECALL`` of their true partners are in their groups, another round of passes
+follows with a window twice as wide. In the end the window holds all vectors, so a
+round that suffices always comes.
+
+Inside each group all vectors are compared block against block, which counts the links of
+every vector exactly; the links of a vector that no pass has joined to a group stay unknown.
 
 Equal vectors are one class from the start and count as its size.
 
 Defined results: vectors that are null, empty, zero or hold null or non-finite components
 link with nothing; vectors of different dimension don't link; rows that repeat an id
-count as one vector each; columns besides id and vector are ignored.
+count as one vector each, with the larger number of links and the smaller group; columns
+besides id and vector are ignored.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,15 +40,26 @@ from motif_engine.llm.minhash import _by_tile, tiles
 from motif_engine.llm.store import components, forest, materialise
 from motif_engine.llm.vectors import matrix, packed
 
-#: Passes, sign bits of a key, following vectors compared, vectors of a block.
-PASSES, BITS, WINDOW, BLOCK = 16, 63, 48, 4096
+#: Sign bits of a key, following vectors compared, vectors of a block.
+BITS, WINDOW, BLOCK = 63, 256, 4096
+#: Share of pairs at the threshold that passes may miss among scattered vectors; vectors compared with all
+#: rows to measure the groups, and the share of their partners to be found.
+MISS, PROBES, RECALL = 1e-3, 512, 0.995
+
 
+def passes_for(n: int, threshold: float, window: int, miss: float = MISS) -> int:
+    """Passes after which a pair at the threshold among ``n`` scattered vectors is missed with odds of ``miss``."""
+    if n <= window:
+        return 1
+    equal = 1 - math.acos(min(1.0, max(-1.0, threshold))) / math.pi  # odds that a sign bit is the same
+    odds = equal ** math.log2(n / window)
+    return 1 if odds >= 1 - miss else math.ceil(math.log(miss) / math.log1p(-odds))
 
-def _keys(x: np.ndarray, passes: int, bits: int, seed: int) -> np.ndarray:
-    """Sort keys ``(row, pass)``: the sign bits as one integer each."""
-    r = np.random.default_rng([seed, x.shape[1]]).standard_normal((x.shape[1], passes * bits))
-    signs = (x @ r > 0).reshape(len(x), passes, bits)
-    return signs @ (np.int64(1) << np.arange(bits, dtype=np.int64)[::-1])
+
+def _keys(x: np.ndarray, number: int, bits: int, seed: int) -> np.ndarray:
+    """Sort keys of pass ``number``: the sign bits as one integer."""
+    r = np.random.default_rng([seed, x.shape[1], number]).standard_normal((x.shape[1], bits))
+    return (x @ r > 0) @ (np.int64(1) << np.arange(bits, dtype=np.int64)[::-1])
 
 
 def _close(x: np.ndarray, ahead: int, window: int, threshold: float):
@@ -60,23 +81,18 @@ def _units(column) -> np.ndarray:
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.9, passes: int = PASSES, bits: int = BITS,
-                    window: int = WINDOW, block: int = BLOCK, seed: int = 11) -> DataFrame:
-    """``(vec_id, n_links, component_id, kept)`` of every row of ``vectors(vec_id, embedding)``."""
-    vectors = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding")
-    own = packed(vectors, "vec_id", "embedding").withColumn("digest", F.md5("vec"))
-    own = materialise(own, "vectors")
-    classes = materialise(own.groupBy("digest", "vec").agg(F.min("id").alias("id"), F.count("*").alias("copies")), "class")
+def _passes(classes: DataFrame, numbers: range, bits: int, window: int, threshold: float, seed: int) -> DataFrame:
+    """Links ``(src, dst)`` that join the vectors which some pass brings within the window and the threshold."""
 
     def key(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             dims = np.array([len(v) // 8 for v in b.column(1).to_pylist()])
             for d in np.unique(dims):
                 rows = b.filter(pa.array(dims == d))
-                keys = _keys(_units(rows.column(1)), passes, bits, seed)
-                for p in range(passes):
+                x = _units(rows.column(1))
+                for p in numbers:
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(rows), d * passes + p)), pa.array(keys[:, p]), rows.column(0), rows.column(1)],
+                        [pa.array(np.full(len(rows), (int(d) << 32) + p)), pa.array(_keys(x, p, bits, seed)), rows.column(0), rows.column(1)],
                         names=["lane", "key", "id", "vec"])
 
     ordered = classes.select("id", "vec").mapInArrow(key, "lane long, key long, id long, vec binary").repartitionByRange(
@@ -100,13 +116,13 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, passes: int = PA
                 [pa.array(ids[moved]), pa.array(ids[root[moved]]), *(pa.nulls(n, pa.int64()) for _ in range(4)), pa.nulls(n, pa.binary())],
                 names=names)
 
-        held, begun = None, False
+        held, head, begun = None, [], 0
         for b in batches:
             for at in range(0, len(b), 8192):
                 rows = b.slice(at, 8192)
-                if not begun:
-                    yield border(rows.slice(0, window), part, 1)
-                    begun = True
+                if begun < window:  # the first rows of the stretch, which may come in several batches
+                    head.append(rows.slice(0, window - begun))
+                    begun += len(head[-1])
                 both = pa.Table.from_batches([rows] if held is None else [held, rows]).combine_chunks()
                 lanes = both.column("lane").to_numpy()
                 for lane in np.unique(lanes):
@@ -115,6 +131,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, passes: int = PA
                     yield links(some.column("id").to_numpy(), _units(some.column("vec")))
                 held = both.slice(max(0, len(both) - window)).to_batches()[0]
         if held is not None:
+            yield border(pa.Table.from_batches(head).combine_chunks().to_batches()[0], part, 1)
             yield border(held, part + 1, 0)
 
     shape = "src long, dst long, part long, side long, place long, lane long, vec binary"
@@ -133,37 +150,76 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, passes: int = PA
         return pa.table({"src": np.concatenate(src), "dst": np.concatenate(dst)})
 
     borders = swept.where("dst is null").groupBy("part").applyInArrow(join_borders, "src long, dst long")
-    families = components(swept.where("dst is not null").select("src", "dst").unionByName(borders), "near")
-    passed = families.select(F.col("node").alias("src"), F.col("component").alias("dst"))
+    return swept.where("dst is not null").select("src", "dst").unionByName(borders)
+
+
+def recall(classes: DataFrame, members: DataFrame, threshold: float, probes: int = PROBES) -> float:
+    """Mean share of the true partners of at most ``probes`` vectors that are in their groups ``members(id, family)``."""
+    held = classes.select("id", "vec").join(members, "id", "left").select("id", F.coalesce("family", "id").alias("family"), "vec")
+    few = held.orderBy(F.xxhash64(F.lit(2), "id"), "id").limit(probes).collect()
+    groups: dict[int, tuple] = {}
+    for n in {len(r.vec) for r in few}:
+        rows = [r for r in few if len(r.vec) == n]
+        x = np.stack([np.frombuffer(r.vec, "<f8") for r in rows])
+        x = x / np.abs(x).max(1, keepdims=True)
+        groups[n] = np.array([r.id for r in rows]), np.array([r.family for r in rows]), x / np.linalg.norm(x, axis=1, keepdims=True)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            size = np.array([len(v) for v in b.column(2).to_pylist()])
+            for n in np.unique(size):
+                if int(n) in groups:
+                    rows, (ids, family, x) = b.filter(pa.array(size == n)), groups[int(n)]
+                    hit = x @ _units(rows.column(2)).T >= threshold
+                    hit &= ids[:, None] != rows.column(0).to_numpy()[None, :]
+                    same = hit & (family[:, None] == rows.column(1).to_numpy()[None, :])
+                    some = np.flatnonzero(hit.any(1))
+                    yield pa.RecordBatch.from_arrays([pa.array(ids[some]), pa.array(hit.sum(1)[some]), pa.array(same.sum(1)[some])], names=["id", "hits", "same"])
+
+    found = held.mapInArrow(count, "id long, hits long, same long").groupBy("id").agg((F.sum("same") / F.sum("hits")).alias("share")).agg(
+        F.avg("share").alias("share")).first().share
+    return 1.0 if found is None else found
+
+
+def near_duplicates(vectors: DataFrame, threshold: float = 0.9, passes: int | None = None, bits: int = BITS,
+                    window: int = WINDOW, block: int = BLOCK, probes: int = PROBES, wanted: float = RECALL, seed: int = 11) -> DataFrame:
+    """``(vec_id, n_links, component_id, kept)`` of every row of ``vectors(vec_id, embedding)``; ``passes`` of the
+    first round follow the number of vectors unless given."""
+    vectors = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding")
+    own = packed(vectors, "vec_id", "embedding").withColumn("digest", F.md5("vec"))
+    own = materialise(own, "vectors")
+    classes = materialise(own.groupBy("digest", "vec").agg(F.min("id").alias("id"), F.count("*").alias("copies")), "class")
+    n, at, links = classes.count(), 0, None
+    while True:
+        number = passes if passes and links is None else passes_for(n, threshold, window)
+        more = _passes(classes, range(at, at + number), bits, window, threshold, seed)
+        links = more if links is None else links.unionByName(more)
+        families = components(links, "near")
+        members = families.select(F.col("node").alias("id"), F.col("component").alias("family")).unionByName(
+            families.select(F.col("component").alias("id"), F.col("component").alias("family")).distinct())
+        if window >= n or recall(classes, members, threshold, probes) >= wanted:
+            break
+        at, window, links = at + number, 2 * window, families.select(F.col("node").alias("src"), F.col("component").alias("dst"))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for (_, lo, hi), t in _by_tile(batches, ["family", "lo", "hi"]):
             x, copies, mine = _units(t.column("vec")), t.column("copies").to_numpy(), t.column("own").to_numpy()
-            links, root = np.zeros(len(x), np.int64), np.arange(len(x))
+            links = np.zeros(len(x), np.int64)
             for i in range(0, len(x), 512):
                 hit = x[i:i + 512] @ x.T >= threshold
                 if lo != hi:  # pairs within one block are counted in the tile of that block
                     hit &= mine[i:i + 512, None] != mine[None, :]
                 links[i:i + 512] = hit @ copies
-                a, b = np.nonzero(hit)
-                a += i
-                new = (a < b) & (root[a] != root[b])
-                if new.any():  # the forest so far and the new pairs: bounded by the rows of the strip
-                    old = np.flatnonzero(root != np.arange(len(x)))
-                    root = forest(len(x), np.concatenate((old, a[new])), np.concatenate((root[old], b[new])))
             if lo == hi:
                 links -= copies
-            ids = t.column("id").to_numpy()
-            use = (links > 0) | (root != np.arange(len(x)))
-            yield pa.RecordBatch.from_arrays([pa.array(ids[use]), pa.array(links[use]), pa.array(ids[root[use]])], names=["id", "links", "root"])
-
-    dealt = tiles(classes.select("id", "vec", "copies", F.length("vec").cast("long").alias("family"), F.lit(1).alias("one")), "one", block)
-    tiled = materialise(dealt.select("family", "lo", "hi", "id", "own", "copies", "vec").repartition("family", "lo", "hi").sortWithinPartitions(
-        "family", "lo", "hi", "id").mapInArrow(count, "id long, links long, root long"), "tiled")
-    counted = tiled.groupBy("id").agg(F.sum("links").alias("links"))
-    groups = components(passed.unionByName(tiled.where("id != root").select(F.col("id").alias("src"), F.col("root").alias("dst"))), "whole")
-    members = groups.select(F.col("node").alias("id"), F.col("component").alias("family"))
-    result = classes.drop("vec").join(members, "id", "left").join(counted, "id", "left").select(
+            use = links > 0
+            yield pa.RecordBatch.from_arrays([t.column("id").combine_chunks().filter(pa.array(use)), pa.array(links[use])], names=["digest", "links"])
+
+    # two vectors of one id are one node of the graph, but have links of their own
+    alike = classes.join(members.hint("merge"), "id").select(F.col("digest").alias("id"), "vec", "copies", "family", F.lit(1).alias("one"))
+    counted = tiles(alike, "one", block).select("family", "lo", "hi", "id", "own", "copies", "vec").repartition("family", "lo", "hi").sortWithinPartitions(
+        "family", "lo", "hi", "id").mapInArrow(count, "digest string, links long").groupBy("digest").agg(F.sum("links").alias("links"))
+    result = classes.drop("vec").join(members, "id", "left").join(counted, "digest", "left").select(
         "digest", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("family", "id").alias("component_id"))
     linked = own.select(F.col("id").alias("vec_id"), "digest").join(result, "digest").select("vec_id", "n_links", "component_id")
     linked = linked.groupBy("vec_id").agg(F.max("n_links").alias("n_links"), F.min("component_id").alias("component_id"))

@@ -55,10 +55,28 @@ def test_near_duplicates_that_no_pass_brings_together(spark):
     x = _vectors()
     hit = _links(x)
     root = _roots(hit)
-    got = {r.vec_id: (r.n_links, r.component_id) for r in sorted_projection.near_duplicates(_frame(spark, x), passes=1, window=1).collect()}
+    got = {r.vec_id: (r.n_links, r.component_id) for r in sorted_projection.near_duplicates(_frame(spark, x), passes=1, window=1, wanted=1.0).collect()}
     assert got == {i: (int(hit[i].sum()), int(root[i])) for i in range(len(x))}
 
 
+def test_passes_follow_the_number_of_vectors():
+    assert sorted_projection.passes_for(200, 0.9, 256) == 1
+    few, many, more = (sorted_projection.passes_for(n, 0.9, 256) for n in (10_000, 1_000_000, 100_000_000))
+    assert few < many < more < 300
+    rng = np.random.default_rng(3)  # planted pairs at a cosine of 0.9 among scattered vectors
+    x = rng.standard_normal((20_000, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    y = rng.standard_normal((300, 64))
+    y -= (y * x[:300]).sum(1, keepdims=True) * x[:300]
+    x[300:600] = 0.9 * x[:300] + np.sqrt(1 - 0.81) * y / np.linalg.norm(y, axis=1, keepdims=True)
+    found = np.zeros(300, bool)
+    for p in range(sorted_projection.passes_for(len(x), 0.9, 256)):
+        place = np.empty(len(x), np.int64)
+        place[np.argsort(sorted_projection._keys(x, p, 63, 11), kind="stable")] = np.arange(len(x))
+        found |= abs(place[:300] - place[300:600]) <= 256
+    assert found.mean() >= 0.99
+
+
 def test_near_duplicates_without_rows(spark):
     assert sorted_projection.near_duplicates(_frame(spark, _vectors(5, 0)).limit(0)).count() == 0
 
@@ -69,14 +87,15 @@ def _exact(x, query, k):
     return order[:k], score
 
 
-@pytest.mark.parametrize("scaled", [False, True])
+@pytest.mark.parametrize("scaled", [None, "even", "long-tailed"])
 def test_neighbours(spark, scaled):
     x = np.random.default_rng(1).standard_normal((800, 32)).astype(np.float32)
     x = (x / np.linalg.norm(x, axis=1, keepdims=True)).astype(np.float32)
+    rng = np.random.default_rng(2)
     if scaled:
-        x *= np.random.default_rng(2).uniform(0.5, 2, (len(x), 1)).astype(np.float32)
+        x *= (rng.uniform(0.5, 2, (len(x), 1)) if scaled == "even" else rng.lognormal(0, 1, (len(x), 1))).astype(np.float32)
     got = {}
-    for r in cross_polytope.neighbours(_frame(spark, x, ODD[:-1]), "vec_id % 20 = 0", 20).orderBy("query_id", "rank").collect():
+    for r in cross_polytope.neighbours(_frame(spark, x, ODD), "vec_id % 20 = 0", 20).orderBy("query_id", "rank").collect():
         got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
     assert sorted(got) == list(range(0, 800, 20))
     found = total = 0
@@ -96,3 +115,17 @@ def test_neighbours_of_few_rows_are_exact(spark):
     for q in (0, 20):
         assert [r.vec_id for r in rows if r.query_id == q] == _exact(x, q, 20)[0]
     assert cross_polytope.neighbours(_frame(spark, x).limit(0), "vec_id % 20 = 0", 20).count() == 0
+
+
+def test_neighbours_of_repeated_ids_and_other_dimensions(spark):
+    rows = [(20, [1.0, 0.0]), (20, [0.0, 1.0]), (1, [0.9, 0.1]), (1, [0.2, 0.8]), (2, [1.0, 1.0, 1.0]), (40, [1.0, 1.0, 0.0]), (60, [1.0])]
+    vectors = spark.createDataFrame([(i, [float(c) for c in v], 1, 2, 3) for i, v in rows], SHAPE)
+    got = [(r.query_id, r.rank, r.vec_id, round(r.score, 6)) for r in cross_polytope.neighbours(vectors, "vec_id % 20 = 0", 5).collect()]
+    assert sorted(got) == [(20, 1, 1, 0.9), (40, 1, 2, 2.0)]
+
+
+def test_near_duplicates_of_repeated_ids(spark):
+    rows = [(5, [1.0, 0.0]), (5, [0.0, 1.0]), (6, [1.0, 0.01]), (7, [0.01, 1.0]), (8, [-1.0, 0.0]), (9, None), (9, None)]
+    vectors = spark.createDataFrame([(i, v, 1, 2, 3) for i, v in rows], SHAPE)
+    got = sorted((r.vec_id, r.component_id, r.kept) for r in sorted_projection.near_duplicates(vectors).collect())
+    assert got == [(5, 5, True), (5, 5, True), (6, 5, False), (7, 5, False), (8, 8, True), (9, 9, True), (9, 9, True)]
