@@ -71,49 +71,57 @@ def suffixes(text: np.ndarray, depth: int) -> np.ndarray:
 
 
 class FMIndex:
-    """Index of ``text`` (integers from 0; 0 is the separator) for patterns of up to ``depth`` tokens."""
+    """Index of ``text`` (integers from 0; 0 is the separator) for patterns of up to ``depth`` tokens.
 
-    def __init__(self, text: np.ndarray, depth: int):
-        self.order = suffixes(text, depth)
+    Of the text and its sorted suffixes only the wavelet matrix and, by rank, the code of
+    the owner of each suffix are kept.
+    """
+
+    def __init__(self, text: np.ndarray, owner: np.ndarray, depth: int):
+        order = suffixes(text, depth)
         self.top = int(text.max(initial=0))
         self.counts = np.concatenate(([0], np.cumsum(np.bincount(text, minlength=self.top + 1))))
-        self.matrix = WaveletMatrix(text[self.order - 1], self.top)
+        self.matrix = WaveletMatrix(text[order - 1], self.top)
+        self.owners, code = np.unique(owner, return_inverse=True)
+        self.owner = code[order].astype(np.int32)
 
-    def ranges(self, patterns: np.ndarray):
-        """Suffix range ``[lo, hi)`` of each row of ``patterns``, and whether the search ended early at one suffix."""
+    def statistics(self, patterns: np.ndarray):
+        """Backward search of each row of ``patterns``: the suffix range ``[lo, hi)`` of the part that was
+        matched, and its length: the number of last tokens that occur at more than one place, or all."""
         last = patterns[:, -1]
         lo, hi = self.counts[last].copy(), self.counts[last + 1].copy()
-        single = hi - lo <= 1
+        length = np.where(hi - lo > 1, 1, 0)
         for k in range(patterns.shape[1] - 2, -1, -1):
-            go = np.flatnonzero(~single)
+            go = np.flatnonzero(hi - lo > 1)
             if not len(go):
                 break
             c = patterns[go, k]
             lo[go] = self.counts[c] + self.matrix.rank(c, lo[go])
             hi[go] = self.counts[c] + self.matrix.rank(c, hi[go])
-            single[go] = hi[go] - lo[go] <= 1
-        return lo, hi, single
+            length[go] += hi[go] - lo[go] > 1
+        return lo, hi, length
+
+    def least(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """Smallest owner in each suffix range."""
+        pairs, inverse = np.unique(np.stack((lo, hi), 1), axis=0, return_inverse=True)
+        edges = pairs.ravel()
+        by_rank = np.append(self.owner, np.iinfo(np.int32).max)
+        return self.owners[np.minimum.reduceat(by_rank, edges)[0::2][inverse.ravel()]]
 
 
 def earliest(text: np.ndarray, owner: np.ndarray, starts: np.ndarray, length: int) -> np.ndarray:
     """Smallest owner among all places where the ``length`` tokens from each start occur.
 
     ``owner`` has the owner of each place of ``text``; tokens are integers from 1, with 0
-    between sequences. ``starts`` must name places whose ``length`` tokens lie in one sequence.
+    between sequences. ``starts`` must name places whose ``length`` tokens lie in one
+    sequence. A start repeats where its matching statistic reaches ``length``.
     """
     out = owner[starts].copy()
     if not len(starts):
         return out
-    index = FMIndex(text, length)
-    patterns = text[starts[:, None] + np.arange(length)]
-    lo, hi, single = index.ranges(patterns)
-    many = np.flatnonzero(~single)
+    index = FMIndex(text, owner, length)
+    lo, hi, matched = index.statistics(text[starts[:, None] + np.arange(length)])
+    many = np.flatnonzero(matched >= length)
     if len(many):
-        low, inverse = np.unique(lo[many], return_inverse=True)
-        high = np.zeros(len(low), np.int64)
-        high[inverse] = hi[many]
-        by_rank = np.append(owner[index.order], np.iinfo(np.int64).max)
-        edges = np.empty(2 * len(low), np.int64)
-        edges[0::2], edges[1::2] = low, high
-        out[many] = np.minimum.reduceat(by_rank, edges)[0::2][inverse]
+        out[many] = index.least(lo[many], hi[many])
     return out

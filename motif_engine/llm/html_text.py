@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 
 # Element names of the HTML standard.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = "script|style|noscript|template|svg|math|iframe|object|canvas|audio|video|textarea|select|title"
+RAW = "script|style|noscript|iframe|noembed|noframes|xmp|textarea|title"
 BLOCK = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption "
     "figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p "
@@ -40,7 +40,10 @@ ENDS = {
     "option": (frozenset(["option"]), frozenset(["select"])),
 }
 DROP_TAGS = frozenset(
-    "head nav aside footer form button input label fieldset dialog menu datalist output progress meter".split())
+    "head nav aside footer button input label fieldset dialog menu datalist output progress meter select "
+    "svg math template object canvas audio video".split())
+#: Left out unless they wrap the article.
+WRAPPERS = frozenset(["form"])
 DROP_ROLES = frozenset(
     "navigation banner contentinfo complementary search alert alertdialog dialog form menu menubar toolbar status".split())
 DROP_WORDS = frozenset(
@@ -50,15 +53,27 @@ DROP_WORDS = frozenset(
     "social share sharing sharebar related recommended recommendations teaser comment comments commentlist "
     "respond responses reply replies disqus discussion reader popup modal overlay widget widgets toolbar pagination pager "
     "skip login search hidden copyright legal disclaimer tags".split())
-KEEP_TAGS = frozenset(["html", "body", "article", "main"])
+#: Words that follow a drop word in the name of such an element (``ad-slot``, but not ``ad-free``).
+FURNITURE = frozenset(
+    "area bar block body bottom box button buttons btn card cards col column container content cta desktop form frame grid group header heading "
+    "holder icon icons inner item items label leaderboard left link links list main mobile module nav note outer overlay panel placement "
+    "popup region right row section slot space strip tab tabs text title toggle top unit widget wrap wrapper zone".split())
+KEEP_TAGS = frozenset(["html", "body", "article", "main", "h1", "h2", "h3", "h4", "h5", "h6"])
+#: Parts of running text: inside an article, names drop them only for these words.
+PROSE = frozenset("p blockquote pre table figure figcaption dl ul ol li em strong i b span code".split())
+PLAIN_WORDS = frozenset("ad ads adv advert adverts advertisement advertising adslot adsbygoogle sponsor sponsored promo cookie cookies consent hidden".split())
 
+# A tag ends at the first > outside a quoted value; a quote that does not follow =, or that a < comes
+# before the end of, is an ordinary character.
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>"
-    rf"|<({RAW})\b[^>]*(?:/>|>.*?(?:</\1\s*>|\Z))"
-    r"|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>",
-    re.S | re.I)
-_ATTR = re.compile(r"(class|id|role|style|hidden|aria-hidden|aria-label)(?=[\s=>/]|$)\s*(?:=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+))?", re.I)
+    r"|<(/?)([a-zA-Z][^\s/>]*)((?>=\s*\"[^\"<]*\"|=\s*'[^'<]*'|[^>])*+)>",
+    re.S)
+_RAW = re.compile(rf"(?:{RAW})\Z", re.I)
+_ATTR = re.compile(
+    r"(?<![^\s/\"'])(class|id|role|style|hidden|aria-hidden)(?=[\s=>/]|$)\s*(?:=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+))?", re.I)
 _NAME = re.compile(r"[a-z]+|\d+")
+_OPEN_VALUE = re.compile(r"=\s*[^\s\"'>]+/\Z")
 
 
 class _Node:
@@ -72,7 +87,17 @@ class _Node:
         self.rich = False
 
 
-def _marked(attrs: str) -> bool:
+def _beside(value: str, words: frozenset) -> bool:
+    """Whether a class or id names something beside the article: a drop word that ends a name or stands before furniture."""
+    for name in value.split():
+        found = _NAME.findall(name)
+        for k, w in enumerate(found):
+            if w in words and all(x in FURNITURE or x in words or x.isdigit() for x in found[k + 1:]):
+                return True
+    return False
+
+
+def _marked(attrs: str, words: frozenset) -> bool:
     """Whether attributes mark an element as hidden or as something beside the article."""
     for name, value in _ATTR.findall(attrs):
         name, value = name.lower(), value.strip("\"'").lower()
@@ -84,35 +109,53 @@ def _marked(attrs: str) -> bool:
         elif name == "role":
             if value in DROP_ROLES:
                 return True
-        elif name in ("class", "id") and any(w in DROP_WORDS for w in _NAME.findall(value)):
+        elif name in ("class", "id") and _beside(value, words):
             return True
     return False
 
 
 def _parse(page: str) -> tuple[_Node, list[_Node]]:
     root = _Node("#root", None, 0)
-    nodes, stack, at = [root], [root], 0
-    for m in _TOKEN.finditer(page):
+    nodes, stack, at, articles, ends = [root], [root], 0, 0, {}
+
+    def leave(k: int) -> None:
+        nonlocal articles
+        articles -= sum(n.tag in ("article", "main") for n in stack[k:])
+        del stack[k:]
+
+    last = page.rfind(">") + 1  # no tag ends behind it
+    while m := _TOKEN.search(page, at, last):
         if m.start() > at:
             stack[-1].parts.append(page[at:m.start()])
         at = m.end()
-        if m[1] or not m[3]:
+        if not m[2]:
+            if m[0].startswith(("<!--", "<![CDATA[")) and not m[0].endswith(("-->", "]]>")):
+                at = len(page)  # never closed
+            continue
+        tag, attrs = m[2].lower(), m[3]
+        closed = attrs.endswith("/") and not _OPEN_VALUE.search(attrs)
+        if not m[1] and _RAW.match(tag):  # its content is no markup
+            if tag not in ends or ends[tag][0] < at:
+                end = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(page, at)
+                ends[tag] = end.span() if end else (len(page), len(page))
+            begin, end = ends[tag]
+            if not closed or begin < len(page) and not re.compile(rf"<{tag}(?=[\s/>])", re.I).search(page, at, begin):
+                at = end
             continue
-        tag = m[3].lower()
-        if m[2]:
+        if m[1]:
             if tag == "br":
                 stack[-1].parts.append(" ")
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k].tag == tag:
-                    del stack[k:]
+                    leave(k)
                     break
-                if tag not in BLOCK and stack[k].tag in BLOCK:
+                if tag not in BLOCK and tag not in DROP_TAGS and stack[k].tag in BLOCK:
                     break
             continue
         if tag in CLOSES_P:
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k].tag == "p":
-                    del stack[k:]
+                    leave(k)
                     break
                 if stack[k].tag in BLOCK:
                     break
@@ -122,28 +165,33 @@ def _parse(page: str) -> tuple[_Node, list[_Node]]:
                 if stack[k].tag in border:
                     break
                 if stack[k].tag in ended:
-                    del stack[k:]
+                    leave(k)
                     if tag not in ("tr", "td", "th"):
                         break
-        attrs = m[4]
-        drop = 2 if tag in DROP_TAGS else 1 if attrs and tag not in KEEP_TAGS and _marked(attrs) else 0
+        words = PLAIN_WORDS if articles and tag in PROSE else DROP_WORDS
+        drop = 2 if tag in DROP_TAGS else 1 if tag in WRAPPERS or attrs and tag not in KEEP_TAGS and _marked(attrs, words) else 0
         node = _Node(tag, stack[-1], drop)
         stack[-1].parts.append(node)
         nodes.append(node)
-        if tag not in VOID and not attrs.endswith("/"):
+        if tag not in VOID and not closed:
             stack.append(node)
+            articles += tag in ("article", "main")
     if at < len(page):
         stack[-1].parts.append(page[at:])
     return root, nodes
 
 
 def _settle(nodes: list[_Node]) -> None:
-    """Decide for marked wrappers: one that holds the article itself stays."""
+    """Decide for marked wrappers: one that holds the article itself stays; a form does too if it holds most paragraphs."""
+    paragraphs, held = sum(n.tag == "p" for n in nodes), {}
     for n in reversed(nodes):
         if n.tag in ("article", "main", "h1"):
             n.rich = True
-        if n.rich and n.parent is not None and n.drop != 2:
-            n.parent.rich = True
+        held[id(n)] = held.get(id(n), 0) + (n.tag == "p")
+        n.rich |= n.tag in WRAPPERS and 2 * held[id(n)] > paragraphs
+        if n.parent is not None and n.drop != 2:
+            n.parent.rich |= n.rich
+            held[id(n.parent)] = held.get(id(n.parent), 0) + held[id(n)]
     for n in nodes:
         inside = n.parent is not None and n.parent.drop
         if inside:

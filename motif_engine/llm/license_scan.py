@@ -3,9 +3,11 @@
 All rolling word pairs of a text are hashed and joined to the places of equal pairs in
 the templates. A hit of word i with template place p votes for the diagonal i - p; a
 diagonal that holds all pairs of a template is an exact occurrence. Neighbouring
-diagonals (words put in or left out) are merged, and a span counts where the merged votes
-cover enough of the template. Hits are verified word by word at the join, so
-votes never rest on a hash alone.
+diagonals (words put in or left out) are merged, and a merged span is a candidate where its
+diagonals together hold enough different places of the template. Candidate spans are
+verified: in one stretch of the text that is not much longer than the template, enough of
+its pairs must follow each other in the template's order. Hits themselves are compared word by word at
+the join, so votes never rest on a hash alone.
 
 Defined results: null text has no words; each row has its own result, also when ids
 repeat; columns besides id and text are ignored; an empty table gives an empty result.
@@ -38,8 +40,9 @@ TEMPLATES = [
     ("cc-by-sa", "licensed under cc by sa"),
     ("unlicense", "this is free and unencumbered software released into the public domain"),
 ]
-#: Share of a template's pairs that a merged span must hold; diagonals at most this far apart merge.
-COVER, GAP = 0.8, 3
+#: Share of a template's pairs that a span must hold; diagonals at most this far apart merge; words that a
+#: verified span may have beyond those of its template.
+COVER, GAP, SLACK = 0.8, 3, 8
 _BREAK = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -51,13 +54,28 @@ def template_pairs(base: dict[str, str] = BASE, templates=None) -> list[tuple]:
     out = []
     for t, (label, text, is_base) in enumerate(entries):
         words = [w for w in re.split(r"[^0-9a-z]+", text) if w]
-        if len(words) < 2:
-            raise ValueError(f"a template needs two words at least: {text!r}")
+        if not 2 <= len(words) <= 63:  # places are bits of a long
+            raise ValueError(f"a template needs 2 to 63 words: {text!r}")
         out += [(t, label, is_base, len(words) - 1, p, f"{a} {b}") for p, (a, b) in enumerate(zip(words, words[1:]))]
     return out
 
 
-def scan(docs: DataFrame, base: dict[str, str] = BASE, templates=None, cover: float = COVER, gap: int = GAP) -> DataFrame:
+#: The longest chain of pairs that follow each other in the template within a stretch of ``pairs + slack`` words:
+#: ``best[p]`` has the longest that ends at place p, and where it began; of equal ones the latest.
+_CHAIN = """
+aggregate(
+  array_sort(hits),
+  struct(transform(sequence(1, pairs), p -> struct(0 as n, cast(0 as bigint) as s)) as best, 0 as top),
+  (state, h) -> transform(array(array_max(concat(
+      array(struct(0 as n, h.at as s)),
+      filter(slice(state.best, 1, h.place), b -> b.n > 0 and h.at - b.s < pairs + {slack})))),
+    c -> struct(
+      transform(state.best, (b, i) -> if(i = h.place and (c.n + 1 >= b.n or h.at - b.s >= pairs + {slack}), struct(c.n + 1 as n, c.s as s), b)) as best,
+      greatest(state.top, c.n + 1) as top))[0],
+  state -> state.top)"""
+
+
+def scan(docs: DataFrame, base: dict[str, str] = BASE, templates=None, cover: float = COVER, gap: int = GAP, slack: int = SLACK) -> DataFrame:
     """``(doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score)`` of every row."""
     spark = docs.sparkSession
     pairs = F.broadcast(spark.createDataFrame(  # as many rows as the templates have words
@@ -71,19 +89,21 @@ def scan(docs: DataFrame, base: dict[str, str] = BASE, templates=None, cover: fl
     hits = rolled.withColumn("hash", F.xxhash64("pair")).join(
         pairs, (F.col("hash") == F.col("wanted_hash")) & (F.col("pair") == F.col("wanted")), "left").where(
         F.col("t").isNotNull() | (F.coalesce("at", F.lit(0)) == 0))
+    # a pair that a template has twice may be hit on both diagonals; each place of a diagonal votes once
     votes = hits.groupBy("row", "doc_id", "n_words", "t", "label", "is_base", "pairs", (F.col("at") - F.col("place")).alias("diagonal")).agg(
-        F.count("*").alias("votes"), F.min("place").alias("low"), F.max("place").alias("high"))
+        F.count("*").alias("votes"), F.bit_or(F.expr("shiftleft(1L, place)")).alias("places"),
+        F.collect_list(F.when(~F.col("is_base"), F.struct(F.col("at").cast("long").alias("at"), "place"))).alias("hits"))
     along = Window.partitionBy("row", "t").orderBy("diagonal")
     merged = votes.withColumn("fresh", F.coalesce((F.col("diagonal") - F.lag("diagonal").over(along) > gap).cast("int"), F.lit(1))).withColumn(
         "span", F.sum("fresh").over(along)).groupBy("row", "doc_id", "n_words", "t", "label", "is_base", "pairs", "span").agg(
-        F.sum("votes").alias("votes"), F.min("low").alias("low"), F.max("high").alias("high"),
+        F.bit_or("places").alias("places"), F.flatten(F.collect_list("hits")).alias("hits"),
         F.count_if(F.col("votes") == F.col("pairs")).alias("exact"),
         F.min(F.when(F.col("votes") == F.col("pairs"), F.col("diagonal"))).alias("first"),
         F.max(F.when(F.col("votes") == F.col("pairs"), F.col("diagonal"))).alias("last"))
-    # merged diagonals may vote for one place more than once: no more than the places between the ends count
-    share = F.least("votes", F.col("high") - F.col("low") + 1, "pairs") / F.col("pairs")
-    own = merged.withColumn("share", share).withColumn("accepted", F.when(F.col("is_base"), F.col("exact") > 0).otherwise(
-        F.col("share") >= cover))
+    voted = F.coalesce(F.bit_count("places") / F.col("pairs"), F.lit(0.0))
+    verified = F.expr(_CHAIN.format(slack=int(slack))) / F.col("pairs")
+    own = merged.withColumn("share", F.when(F.col("is_base") | F.col("t").isNull() | (voted < cover), voted).otherwise(
+        F.least(voted, verified))).withColumn("accepted", F.when(F.col("is_base"), F.col("exact") > 0).otherwise(F.col("share") >= cover))
     text_of = lambda flag: F.array_join(F.sort_array(F.collect_set(F.when(flag, F.col("label")))), ",")
     base_hit = F.col("is_base") & (F.col("exact") > 0)
     return own.groupBy("row", "doc_id", "n_words").agg(

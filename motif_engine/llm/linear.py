@@ -11,14 +11,18 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1.0 / (1.0 + np.exp(-np.clip(z, -35, 35)))
 
 
-def logistic(x: np.ndarray, y: np.ndarray, ridge: float, steps: int = 150) -> np.ndarray:
+def logistic(x: np.ndarray, y: np.ndarray, ridge: float, steps: int = 200) -> np.ndarray:
     """Weights (bias last) of a ridge logistic regression by accelerated gradient steps."""
     x = np.hstack([x, np.ones((len(x), 1), x.dtype)])
-    size = float(np.square(x).sum(1).mean()) / 4 + ridge
+    v = np.ones(x.shape[1], x.dtype)
+    for _ in range(12):  # the largest curvature, by power iteration
+        v = x.T @ (x @ (v / np.linalg.norm(v)))
+    size = 1.1 * float(np.linalg.norm(v)) / len(x) / 4 + ridge
     w = last = np.zeros(x.shape[1])
     for t in range(steps):
         v = w + (t / (t + 3)) * (w - last)
-        slope = x.T @ (sigmoid(x @ v) - y) / len(x) + ridge * np.append(v[:-1], 0)
+        off = sigmoid((x @ v.astype(x.dtype)).astype(float)) - y  # no copy of x in another precision
+        slope = (x.T @ off.astype(x.dtype)).astype(float) / len(x) + ridge * np.append(v[:-1], 0)
         last, w = w, v - slope / size
     return w
 

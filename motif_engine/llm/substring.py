@@ -5,15 +5,18 @@ is its anchor, so equal windows have equal anchors, and consecutive windows most
 theirs. Anchors that only one document has can't repeat and go first. The words of each
 run of windows under a repeated anchor form a segment; equal segments are combined before
 the shuffle and keep their smallest document. A shard gets all segments of its anchors,
-builds an FM-index and searches all its windows backward, which yields the smallest
-document that has each window. Anchors of very many documents are dealt out window by
-window, so no passage gathers in one shard.
+builds an FM-index and streams its segments against it: the matching statistics of each
+place, up to the length of a window, tell which intervals repeat, and the smallest
+document that has each. An anchor of very many documents whose runs of windows differ
+from document to document is dealt out window by window, so no passage gathers in one
+shard; where those runs are alike they are combined, however many documents have them.
 
 A document whose words equal those of a smaller one is removed whole, without a search.
 
-Defined results: null text has no words; rows that repeat an id count as one document
-whose texts are judged apart; rows with a null id neither remove nor lose words; columns
-besides id and text are ignored; an empty table gives an empty result.
+Defined results: null text has no words; rows that repeat an id have a result each, by
+their own text, and neither remove words of each other nor, as one document, of
+themselves; rows with a null id neither remove nor lose words; columns besides id and
+text are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -23,6 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -31,8 +35,9 @@ from motif_engine.llm.store import discard, materialise
 from motif_engine.llm.words import SPACE, grams, mix, row_of, slices, spans, word_hashes
 
 WINDOW, GRAM = 13, 4
-#: Documents of an anchor beyond which its windows are dealt out one by one.
-FREQUENT = 1000
+#: Documents of an anchor, and digests of its runs of windows out of 64, beyond which its windows are dealt out
+#: one by one: 56 digests stand for about 130 different runs.
+FREQUENT, ALIKE = 1000, 56
 #: Windows of a segment at most; bytes kept of each word hash; tokens of an index, about.
 RUN, BYTES, SHARD = 64, 6, 300_000
 _EMPTY = hashlib.sha256(b"").hexdigest()
@@ -59,43 +64,55 @@ def _inside(first: np.ndarray, total: int, window: int) -> tuple[np.ndarray, np.
     return at, row[at]
 
 
+def _digest(h: np.ndarray, first: np.ndarray, other: bool = False) -> np.ndarray:
+    """A digest of the word sequence of each row; ``other`` gives a second, independent one."""
+    if not len(h):
+        return np.zeros(len(first) - 1, np.int64)
+    place = mix((np.arange(len(h)) - first[row_of(first)] + 1).astype(np.uint64))
+    total = np.zeros(len(h) + 1, np.uint64)
+    np.cumsum(mix(h + place * np.uint64(0x2545F4914F6CDD1D)) if other else mix(h ^ place), out=total[1:])
+    return (total[first[1:]] - total[first[:-1]]).view(np.int64)
+
+
+def _changes(*columns: np.ndarray) -> np.ndarray:
+    """Whether each place differs from the one before it in some column."""
+    new = np.ones(len(columns[0]), bool)
+    new[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in columns])
+    return new
+
+
 def profile(docs: DataFrame, window: int) -> DataFrame:
-    """``(doc_id, n_words, whole_sha256, d1, d2, anchors)`` of every row. Map only."""
-    names = ["doc_id", "n_words", "whole_sha256", "d1", "d2", "anchors"]
+    """``(doc_id, n_words, whole_sha256, d1, d2, anchors, runs)`` of every row; ``runs`` has a digest, from 0 to
+    63, of the windows under each anchor. Map only."""
+    names = ["doc_id", "n_words", "whole_sha256", "d1", "d2", "anchors", "runs"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for at, data, offsets in slices(b.column(1)):
                 h, first = word_hashes(data, offsets)
-                n, row = len(first) - 1, row_of(first)
+                n = len(first) - 1
                 raw = data.tobytes()
                 sha = [hashlib.sha256(b" ".join(raw[i:j].split())).hexdigest() for i, j in zip(offsets[:-1], offsets[1:])]
-                place = mix((np.arange(len(h)) - first[row] + 1).astype(np.uint64)) if len(h) else h
-                totals = [np.zeros(len(h) + 1, np.uint64) for _ in range(2)]
-                np.cumsum(mix(h ^ place), out=totals[0][1:])
-                np.cumsum(mix(h + place * np.uint64(0x2545F4914F6CDD1D)), out=totals[1][1:])
-                d1, d2 = ((t[first[1:]] - t[first[:-1]]).view(np.int64) for t in totals)
                 where, rows = _inside(first, len(h), window)
                 a = anchors(h, window)[where] if len(where) else np.zeros(0, np.uint64)
-                new = np.ones(len(a), bool)
-                new[1:] = (a[1:] != a[:-1]) | (rows[1:] != rows[:-1])
-                a, rows = a[new], rows[new]
+                content = mix(grams(h, window)[where]) if len(where) else a
                 order = np.lexsort((a, rows))
-                a, rows = a[order], rows[order]
-                new = np.ones(len(a), bool)
-                new[1:] = (a[1:] != a[:-1]) | (rows[1:] != rows[:-1])
-                a, rows = a[new], rows[new]
-                lists = pa.ListArray.from_arrays(
-                    pa.array(np.searchsorted(rows, np.arange(n + 1)), pa.int32()), pa.array(a.view(np.int64)))
+                a, rows, content = a[order], rows[order], content[order]
+                begin = np.flatnonzero(_changes(a, rows)) if len(a) else np.zeros(0, np.int64)
+                runs = np.add.reduceat(content, begin) if len(a) else a
+                edges = pa.array(np.searchsorted(rows[begin], np.arange(n + 1)), pa.int32())
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(at, n), pa.array(np.diff(first)), pa.array(sha, pa.string()), pa.array(d1), pa.array(d2), lists],
-                    names=names)
+                    [b.column(0).slice(at, n), pa.array(np.diff(first)), pa.array(sha, pa.string()),
+                     pa.array(_digest(h, first)), pa.array(_digest(h, first, True)),
+                     pa.ListArray.from_arrays(edges, pa.array(a[begin].view(np.int64))),
+                     pa.ListArray.from_arrays(edges, pa.array((runs >> np.uint64(58)).astype(np.int8)))], names=names)
 
-    return docs.mapInArrow(run, "doc_id long, n_words long, whole_sha256 string, d1 long, d2 long, anchors array<long>")
+    return docs.mapInArrow(
+        run, "doc_id long, n_words long, whole_sha256 string, d1 long, d2 long, anchors array<long>, runs array<byte>")
 
 
 def _segments(window: int):
-    """Segments of affected documents: ``(doc_id, start, shard, windows, tokens)``."""
+    """Segments of affected documents: ``(doc_id, d1, start, shard, windows, tokens)``; ``d1`` is 0 where all texts of an id are equal."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -107,6 +124,7 @@ def _segments(window: int):
                     continue
                 a = anchors(h, window)[where]
                 ids = b.column(0).slice(at, n).to_numpy(zero_copy_only=False)
+                digest = np.where(b.column(4).slice(at, n).to_numpy(zero_copy_only=False), _digest(h, first), 0)
                 listed = []
                 for c in (2, 3):
                     lists = b.column(c).slice(at, n)
@@ -116,8 +134,7 @@ def _segments(window: int):
                     listed.append(np.isin(a ^ mix(rows.astype(np.uint64) + np.uint64(1)), flat ^ tag))
                 plain, frequent = listed
                 plain &= ~frequent
-                new = np.ones(len(a), bool)
-                new[1:] = (a[1:] != a[:-1]) | (where[1:] != where[:-1] + 1) | (rows[1:] != rows[:-1])
+                new = _changes(a, rows, where - np.arange(len(where)))
                 begin = np.flatnonzero(new)
                 run_of = np.cumsum(new) - 1
                 new |= (np.arange(len(a)) - begin[run_of]) % RUN == 0
@@ -133,13 +150,14 @@ def _segments(window: int):
                 whole = grams(h, window)[start]
                 shard = np.where(frequent[begin], whole, a[begin])
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(ids[rows[begin]]), pa.array(start - first[rows[begin]]), pa.array(shard.view(np.int64)),
-                     pa.array(count), pa.array(tokens, pa.binary())], names=["doc_id", "start", "shard", "windows", "tokens"])
+                    [pa.array(ids[rows[begin]]), pa.array(digest[rows[begin]]), pa.array(start - first[rows[begin]]),
+                     pa.array(shard.view(np.int64)), pa.array(count), pa.array(tokens, pa.binary())],
+                    names=["doc_id", "d1", "start", "shard", "windows", "tokens"])
 
     return run
 
 
-_SEGMENT = "doc_id long, start long, shard long, windows long, tokens binary"
+_SEGMENT = "doc_id long, d1 long, start long, shard long, windows long, tokens binary"
 
 
 def _index_shards(window: int, tokens_a_shard: int):
@@ -192,87 +210,142 @@ def _index_shards(window: int, tokens_a_shard: int):
     return run
 
 
-def _covered(window: int):
-    """Kept and removed words of affected documents from the windows that repeat."""
+def _bytes_between(begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """All places from each begin up to its end, in order."""
+    size = end - begin
+    edge = np.cumsum(size) - size
+    return np.repeat(begin - edge, size) + np.arange(int(size.sum()))
+
+
+def _removed(window: int, texts: pa.Array, at: pa.Array, copies: pa.Array | None = None):
+    """``(first_row, (digest, removed words, kept words' sha256), remaining texts)`` a slice. ``at`` lists
+    ``(d1, places)`` of the texts of the row's id, 0 standing for all; ``copies`` the digests of those that go whole."""
+    for row, data, offsets in slices(texts):
+        n = len(offsets) - 1
+        starts, ends, first = spans(data, offsets)
+        digest, word_row = _digest(word_hashes(data, offsets)[0], first), row_of(first)
+        spots = at.slice(row, n)
+        owner = np.repeat(np.arange(n), spots.value_lengths().fill_null(0).to_numpy())
+        each = spots.flatten()  # one entry a text of the id
+        lists, named = each.field("places"), each.field("d1").to_numpy()
+        mine = (named == 0) | (named == digest[owner])
+        size = lists.value_lengths().to_numpy()
+        use = np.repeat(mine, size)
+        place = first[np.repeat(owner, size)[use]] + lists.flatten().to_numpy()[use]
+        step = np.zeros(len(starts) + 1, np.int64)
+        np.add.at(step, place, 1)
+        np.add.at(step, place + window, -1)
+        gone = np.cumsum(step)[:-1] > 0
+        if copies is not None:
+            whole = copies.slice(row, n)
+            owner = np.repeat(np.arange(n), whole.value_lengths().fill_null(0).to_numpy())
+            hit = np.zeros(n, bool)
+            hit[owner[whole.flatten().to_numpy() == digest[owner]]] = True
+            gone |= hit[word_row]
+        # the words that stay, each with one space behind it
+        size = np.where(gone, 0, ends - starts + 1)
+        edge = np.concatenate(([0], np.cumsum(size)))
+        kept = np.full(edge[-1], 0x20, np.uint8)
+        kept[_bytes_between(edge[:-1][~gone], edge[1:][~gone] - 1)] = data[_bytes_between(starts[~gone], ends[~gone])]
+        raw, cut = kept.tobytes(), edge[first].tolist()
+        sha = [hashlib.sha256(raw[i:max(i, j - 1)]).hexdigest() for i, j in zip(cut, cut[1:])]
+        # the text without removed words and the white space behind them
+        after = np.minimum(np.append(starts[1:], len(data)), offsets[1:][word_row])
+        keep = np.ones(len(data), bool)
+        keep[_bytes_between(starts[gone], after[gone])] = False
+        edge = np.concatenate(([0], np.cumsum(keep)))[offsets]
+        text = pa.Array.from_buffers(pa.large_string(), n, [
+            None, pa.py_buffer(edge.astype(np.int64)), pa.py_buffer(np.ascontiguousarray(data[keep]))]).cast(pa.string())
+        lost = np.add.reduceat(np.append(gone, False).astype(np.int64), first[:-1]) * (np.diff(first) > 0)
+        yield row, (digest, lost, sha), text
+
+
+def _digested(window: int):
+    """``(doc_id, d1, n_removed, kept_sha256)`` of rows ``(doc_id, text, at)``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            out = {"doc_id": [], "n_removed": [], "kept_sha256": [], "text": []}
-            for doc, text, spots in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)):
-                raw = text.encode()
-                data = np.frombuffer(raw, np.uint8)
-                starts, ends, _ = spans(data, np.array([0, len(data)]))
-                step = np.zeros(len(starts) + 1, np.int64)
-                at = np.unique(spots.values.to_numpy())
-                at = at[at + window <= len(starts)]
-                np.add.at(step, at, 1)
-                np.add.at(step, at + window, -1)
-                gone = np.cumsum(step)[:-1] > 0
-                kept = [raw[i:j] for i, j in zip(starts[~gone].tolist(), ends[~gone].tolist())]
-                keep = np.ones(len(data), bool)
-                after = np.append(starts[1:], len(data))
-                for i, j in zip(starts[gone].tolist(), after[gone].tolist()):  # the word and the white space behind it
-                    keep[i:j] = False
-                out["doc_id"].append(doc)
-                out["n_removed"].append(int(gone.sum()))
-                out["kept_sha256"].append(hashlib.sha256(b" ".join(kept)).hexdigest())
-                out["text"].append(data[keep].tobytes().decode())
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(out["doc_id"], pa.int64()), pa.array(out["n_removed"], pa.int64()), pa.array(out["kept_sha256"], pa.string()),
-                 pa.array(out["text"], pa.string())], names=list(out))
+            for row, (digest, lost, sha), text in _removed(window, b.column(1), b.column(2)):
+                yield pa.RecordBatch.from_arrays(
+                    [b.column(0).slice(row, len(text)), pa.array(digest), pa.array(lost), pa.array(sha, pa.string())],
+                    names=["doc_id", "d1", "n_removed", "kept_sha256"])
 
     return run
 
 
-def removals(docs: DataFrame, window: int = WINDOW) -> tuple[DataFrame, DataFrame]:
-    """Every row's profile with its class, and ``(doc_id, n_removed, kept_sha256, text)`` of rows that lose some words."""
+def removals(docs: DataFrame, window: int, frequent: int, alike: int = ALIKE) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Every row's profile with whether it is a copy; the texts that may lose words; and for each id that does,
+    ``(d1, places)`` of the windows to remove from each of its texts."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     full = materialise(profile(docs, window), "profile")
-    own = full.drop("anchors")
-    classes = own.where("doc_id is not null").groupBy("d1", "d2", "n_words").agg(F.min("doc_id").alias("first"))
-    own = materialise(own.join(classes, ["d1", "d2", "n_words"], "left").withColumn(
+    own = full.drop("anchors", "runs")
+    # copies of one text may be a large share of all rows: their class is dealt out over salts
+    salts = F.lit(16)
+    classes = own.where("doc_id is not null").groupBy("d1", "d2", "n_words").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where(
+        "first < last").select("d1", "d2", "n_words", "first", F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
+    own = materialise(own.withColumn("salt", F.pmod(F.xxhash64("doc_id"), salts).cast("int")).join(
+        classes, ["d1", "d2", "n_words", "salt"], "left").withColumn(
         "copy", (F.col("doc_id") > F.col("first")) & (F.col("n_words") >= window)).select(
-        "doc_id", "n_words", "whole_sha256", F.coalesce("copy", F.lit(False)).alias("copy")), "own")
-
-    each = full.where("doc_id is not null").select("doc_id", F.explode("anchors").alias("anchor"))
-    repeated = each.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1")
-    wanted = each.join(repeated, "anchor").groupBy("doc_id").agg(
-        F.collect_list("anchor").alias("anchors"), F.collect_list(F.when(F.col("n") > FREQUENT, F.col("anchor"))).alias("frequent"))
-    wanted = wanted.join(own.where("copy").select("doc_id"), "doc_id", "left_anti")
-    affected = materialise(docs.join(wanted, "doc_id"), "affected")
+        "doc_id", "d1", "n_words", "whole_sha256", F.coalesce("copy", F.lit(False)).alias("copy")), "own")
+
+    each = full.where("doc_id is not null").select("doc_id", F.explode(F.arrays_zip("anchors", "runs")).alias("a")).select(
+        "doc_id", F.col("a.anchors").alias("anchor"), F.col("a.runs").alias("run"))
+    # of 64 digests, few stay unseen only where very many different runs share the anchor
+    repeated = each.groupBy("anchor").agg(F.count("*").alias("n"), F.bit_or(F.expr("shiftleft(1L, run)")).alias("seen")).where("n > 1").select(
+        "anchor", ((F.col("n") > frequent) & (F.bit_count("seen") > alike)).alias("frequent"))
+    wanted = each.select("doc_id", "anchor").join(repeated, "anchor").groupBy("doc_id").agg(
+        F.collect_list("anchor").alias("anchors"), F.collect_list(F.when(F.col("frequent"), F.col("anchor"))).alias("frequent"))
+    texts = own.groupBy("doc_id").agg(F.bool_and("copy").alias("copy"), (F.min("d1") < F.max("d1")).alias("several")).where("not copy").drop("copy")
+    affected = materialise(docs.join(wanted.join(texts, "doc_id"), "doc_id").select("doc_id", "text", "anchors", "frequent", "several"), "affected")
     discard(full)
 
     pieces = affected.mapInArrow(_segments(window), _SEGMENT).select(
-        "doc_id", "start", "shard", "windows", "tokens",
+        "doc_id", "d1", "start", "shard", "windows", "tokens",
         F.xxhash64(F.lit(1), "tokens", "shard").alias("s1"), F.xxhash64(F.lit(2), "shard", "tokens").alias("s2"))
     distinct = pieces.groupBy("shard", "windows", "s1", "s2", "tokens").agg(
         F.min("doc_id").alias("low"), F.max("doc_id").alias("high"))
     found = materialise(
         distinct.select("shard", "windows", "tokens", "s1", "s2", "low", "high").repartition("shard").sortWithinPartitions("shard")
         .mapInArrow(_index_shards(window, SHARD), "s1 long, s2 long, first_docs array<long>"), "found")
-    spots = pieces.select("doc_id", "start", "s1", "s2").join(found, ["s1", "s2"]).select(
-        "doc_id", F.expr("transform(filter(transform(first_docs, (d, i) -> struct(d as d, i as i)), x -> x.d < doc_id), x -> start + x.i)").alias("at")
-    ).where(F.size("at") > 0).groupBy("doc_id").agg(F.flatten(F.collect_list("at")).alias("at"))
-    changed = affected.select("doc_id", "text").join(spots, "doc_id").mapInArrow(
-        _covered(window), "doc_id long, n_removed long, kept_sha256 string, text string")
-    return own, changed
+    spots = pieces.select("doc_id", "d1", "start", "s1", "s2").join(found, ["s1", "s2"]).select(
+        "doc_id", "d1", F.expr("transform(filter(transform(first_docs, (d, i) -> struct(d as d, i as i)), x -> x.d < doc_id), x -> start + x.i)").alias("at")
+    ).where(F.size("at") > 0).groupBy("doc_id", "d1").agg(F.flatten(F.collect_set("at")).alias("places")).groupBy("doc_id").agg(
+        F.collect_list(F.struct("d1", "places")).alias("at"))
+    return own, affected.select("doc_id", "text"), spots
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = WINDOW, frequent: int = FREQUENT) -> DataFrame:
     """``(doc_id, n_words, n_removed, kept_sha256)`` of every row of ``docs(doc_id, text)``."""
-    own, changed = removals(docs, window)
-    return own.join(changed.drop("text"), "doc_id", "left").select(
+    own, affected, spots = removals(docs, window, frequent)
+    # equal texts of one id lose the same words, so each of its texts has one entry
+    changed = affected.join(spots, "doc_id").mapInArrow(
+        _digested(window), "doc_id long, d1 long, n_removed long, kept_sha256 string").groupBy("doc_id", "d1").agg(
+        F.max("n_removed").alias("n_removed"), F.max("kept_sha256").alias("kept_sha256"))
+    return own.join(changed, ["doc_id", "d1"], "left").select(
         "doc_id", "n_words",
         F.when(F.col("copy"), F.col("n_words")).otherwise(F.coalesce("n_removed", F.lit(0).cast("long"))).alias("n_removed"),
         F.when(F.col("copy"), F.lit(_EMPTY)).otherwise(F.coalesce("kept_sha256", "whole_sha256")).alias("kept_sha256"))
 
 
-def cleaned(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def cleaned(docs: DataFrame, window: int = WINDOW, frequent: int = FREQUENT) -> DataFrame:
     """``docs`` with the texts that remain; all columns and rows stay, ``n_chars`` follows the text."""
-    own, changed = removals(docs, window)
-    state = own.where("copy").select("doc_id", F.lit("").alias("_text")).unionByName(
-        changed.select("doc_id", F.col("text").alias("_text"))).dropDuplicates(["doc_id"])
-    out = docs.join(state, "doc_id", "left").withColumn("text", F.coalesce("_text", "text")).drop("_text")
+    own, _, spots = removals(docs, window, frequent)
+    copies = own.where("copy").groupBy("doc_id").agg(F.collect_set("d1").alias("_copies"))
+    state = spots.withColumnRenamed("at", "_at").join(copies, "doc_id", "full").withColumnRenamed("doc_id", "_id")
+    columns, at = docs.columns, docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            concerned = pyarrow.compute.or_(b.column("_at").is_valid(), b.column("_copies").is_valid())
+            plain = pyarrow.compute.invert(concerned)
+            if plain.true_count:
+                yield b.filter(plain).select(columns)
+            some = b.filter(concerned)
+            for row, _, text in _removed(window, some.column("text"), some.column("_at"), some.column("_copies")):
+                out = some.slice(row, len(text)).select(columns)
+                yield out.set_column(at, out.schema.field(at), text)
+
+    out = docs.join(state, docs["doc_id"].cast("long") == state["_id"], "left").drop("_id").mapInArrow(run, docs.schema)
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.length("text").cast("long"))
-    return out.select(*docs.columns)
+        out = out.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType))
+    return out.select(*columns)

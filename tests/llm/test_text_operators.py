@@ -7,6 +7,7 @@ import zlib
 
 import numpy as np
 from motif_engine import _tokenizer_assets
+import pyarrow as pa
 import pytest
 
 from motif_engine.llm import bpe, html_text, license_scan, minhash, packing, substring
@@ -88,37 +89,61 @@ def test_near_duplicates_keep_rows_without_an_id(spark):
     assert sorted((r.doc_id or -1, r.component_id or -1, r.kept) for r in found) == [(-1, -1, True), (4, 4, True), (4, 4, True), (9, 4, False)]
 
 
-def test_repeats(spark):
-    rows, window = _passages(), 13
-    words = {d: _words(t) for d, t in rows}
+def _repeats(rows, window=13):
+    """Brute force: ``(doc_id, words, removed, sha of the kept words)`` a row; rows of one id have a text each."""
     starts = {}
-    for d, w in words.items():
+    for d, t in rows:
+        w = _words(t)
         for i in range(len(w) - window + 1):
             key = tuple(w[i:i + window])
             starts[key] = min(starts.get(key, d), d)
     want = []
-    for d, w in words.items():
-        gone = set()
+    for d, t in rows:
+        w, gone = _words(t), set()
         for i in range(len(w) - window + 1):
             if starts[tuple(w[i:i + window])] < d:
                 gone.update(range(i, i + window))
         kept = " ".join(x for i, x in enumerate(w) if i not in gone)
         want.append((d, len(w), len(gone), hashlib.sha256(kept.encode()).hexdigest()))
+    return sorted(want)
+
+
+def _check_repeats(spark, rows, frequent=1000):
+    docs, want = _frame(spark, rows), _repeats(rows)
+    assert sorted(tuple(r) for r in substring.remove_repeats(docs, frequent=frequent).collect()) == want
+    left = substring.cleaned(docs, frequent=frequent).collect()
+    sha = lambda t: hashlib.sha256(" ".join(_words(t)).encode()).hexdigest()
+    assert sorted((r.doc_id, sha(r.text)) for r in left) == sorted((d, h) for d, _, _, h in want)
+    assert all((r.n_words, r.band, r.family) == (1, "x", "y") for r in left)
+
+
+def test_repeats(spark):
+    rows = _passages()
+    _check_repeats(spark, rows)
     docs = _frame(spark, rows)
-    assert sorted(tuple(r) for r in substring.remove_repeats(docs).collect()) == sorted(want)
-    left = {r.doc_id: r.text for r in substring.cleaned(docs).collect()}
-    for d, n, gone, digest in want:
-        assert hashlib.sha256(" ".join(_words(left[d])).encode()).hexdigest() == digest
     assert substring.cleaned(docs).columns == docs.columns
     assert substring.remove_repeats(docs.limit(0)).count() == 0
 
 
-def test_repeats_under_a_frequent_anchor(spark, monkeypatch):
-    monkeypatch.setattr(substring, "FREQUENT", 5)
-    shared = " ".join(VOCABULARY[:20])
-    rows = [(i, f"{VOCABULARY[100 + i]} {shared} {VOCABULARY[200 + i]}") for i in range(20)]
-    found = {r.doc_id: r.n_removed for r in substring.remove_repeats(_frame(spark, rows)).collect()}
-    assert found == {i: 20 if i else 0 for i in range(20)}
+def test_repeats_with_repeated_ids(spark):
+    rng = random.Random(8)
+    draw = lambda n: " ".join(rng.choice(VOCABULARY) for _ in range(n))
+    a, b, c = draw(30), draw(30), draw(20)
+    _check_repeats(spark, [(1, a), (5, b), (5, f"{c} {a}"), (7, f"{a} tail"), (7, b), (5, a), (7, c), (7, c), (2, None)])
+
+
+def test_a_row_without_an_id_takes_no_part(spark):
+    text = " ".join(VOCABULARY[:20])
+    found = substring.remove_repeats(_frame(spark, [(None, text), (3, text), (None, text)])).collect()
+    assert sorted((r.doc_id or 0, r.n_words, r.n_removed) for r in found) == [(0, 20, 0), (0, 20, 0), (3, 20, 0)]
+
+
+@pytest.mark.parametrize("frequent,alike", [(5, 0), (5, 3), (5, 64), (1000, 56)])
+def test_repeats_under_a_frequent_anchor(spark, monkeypatch, frequent, alike):
+    monkeypatch.setattr(substring.removals, "__defaults__", (alike,))
+    shared = VOCABULARY[:40]
+    rows = [(i, " ".join([VOCABULARY[100 + i], *shared[i % 3:40 - i % 5], VOCABULARY[200 + i]])) for i in range(20)]
+    _check_repeats(spark, rows + [(50 + i, " ".join(shared)) for i in range(10)], frequent)
 
 
 def test_licenses(spark):
@@ -142,8 +167,34 @@ def test_licenses(spark):
     assert license_scan.scan(_frame(spark, rows).limit(0)).count() == 0
 
 
+def _chain(text, template, slack=8):
+    """Brute force: most pairs of the template that follow each other in order, begun within its length and the slack."""
+    w, t = re.findall(r"[0-9a-z]+", text.lower()), template.split()
+    hits = [(i, p) for i in range(len(w) - 1) for p in range(len(t) - 1) if w[i:i + 2] == t[p:p + 2]]
+    top = 0
+    for k, (start, _) in enumerate(hits):
+        best = {}
+        for at, p in hits[k:]:
+            if at - start < len(t) - 1 + slack:
+                best[p] = max(best.get(p, 0), 1 + max((n for q, n in best.items() if q < p), default=0))
+        top = max([top, *best.values()])
+    return top / (len(t) - 1)
+
+
+def test_license_spans_are_verified(spark):
+    template = "licensed under the apache license version 2 0"
+    rows = [(1, "licensed under foo bar license version license version license version a b license version x version 2 0"),
+            (2, "Licensed under the Apache License, Version 2.0."), (3, "licensed under the new apache license version 2 0"),
+            (4, "version 2 0 " * 5 + "apache license version the apache under the licensed under"),  # all pairs, in another order
+            (5, "licensed under the apache " + "word " * 30 + "license version 2 0 apache license version 2 0"),
+            (6, "licensed under the apache license"), (7, "license version " * 4000), (8, None)]
+    got = {r.doc_id: r for r in license_scan.scan(_frame(spark, rows), templates=[("apache2", template)]).collect()}
+    assert {d for d, r in got.items() if "apache2" in r.labels} == {d for d, t in rows if t and _chain(t, template) >= 0.8} == {2, 3}
+    assert got[2].score == 1 and got[8].score == 0
+
+
 ODD = ["", None, " ", "  two  spaces ", "a\n\n b", "it's we'll", "éè \U0001f600 中文", "x" * 5000, "tab\tand nbsp   em",
-       "<|endoftext|> stays text", "word " * 30_000, "12 345 6,7", " lead", "trail "]
+       "<|endoftext|> a <|endoftext|>", "word " * 30_000, "12 345 6,7", " lead", "trail "]
 
 
 def test_packing(spark):
@@ -151,7 +202,6 @@ def test_packing(spark):
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
     rows = list(enumerate(ODD)) + [(100 + i, text) for i, (_, text) in enumerate(_passages())]
     ids = {d: np.array(t.encode(x or "", add_special_tokens=False).ids + [0], "<u4") for d, x in rows}
     got = packing.pack(_frame(spark, rows), path, open_windows=4, fan_in=2).collect()
@@ -177,6 +227,24 @@ def test_packing(spark):
     assert packing.pack(_frame(spark, rows).limit(0), path).count() == 0
 
 
+def test_ids_are_those_of_whole_texts():
+    from tokenizers import Tokenizer
+
+    path, rng = _tokenizer_assets.path("byte_bpe_50k.json"), random.Random(3)
+    parts = ["a", "B", "\u00e9", "\u4e2d", "\u306e", "\u2003", "\u00a0", "\u3000", "\x85", " ", " ", "  ", "\n", "\t", "\r\n", "<|endoftext|>", "'s", "1", "!", "###", "\x1c", "\x00"]
+    texts = ["".join(rng.choice(parts) for _ in range(rng.randint(0, 40))) for _ in range(4000)]
+    library, own = Tokenizer.from_file(path), packing.Ids(path)
+    got = [ids[i:j].tolist() for _ in range(2) for _, ids, first in own.many(pa.array([*texts, None]), 7) for i, j in zip(first, first[1:])]
+    assert got == 2 * ([library.encode(t, add_special_tokens=False).ids + [7] for t in texts] + [[7]])
+
+
+def test_packing_of_null_and_repeated_ids(spark):
+    rows = [(None, "a b"), (None, None), (4, "c"), (4, "c"), (4, None)]
+    got = packing.pack(_frame(spark, rows), _tokenizer_assets.path("byte_bpe_50k.json")).collect()
+    assert sorted((r.doc_id or 0, r.doc_tokens) for r in got if not r.start) == [(0, 1), (0, 3), (4, 1), (4, 2), (4, 2)]
+    assert sum(r.length for r in got) == 9
+
+
 def test_round_trip(spark, monkeypatch):
     path = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
     enc = bpe.encoding(path, _tokenizer_assets.PATTERN)
@@ -212,3 +280,59 @@ def test_main_text(spark):
     assert [t for p, t, _ in got if p in (2, 3, 4)] == ["", "", ""]
     assert [n for p, _, n in got if p == 5] == [40_000 * 5 - 1]
     assert html_text.extract(pages.limit(0)).count() == 0
+
+
+_A, _B = "First paragraph with enough words to read, and some more of them.", "Second paragraph, of the same length and so on, up to its end."
+_BODY = f"<h1>Title</h1><p>{_A}</p><p>{_B}</p>"
+_TEXT = f"Title\n\n{_A}\n\n{_B}"
+
+
+@pytest.mark.parametrize("page", [
+    "<article>{}</article>",
+    "<video-player src=x></video-player><svg-icon></svg-icon><article>{}</article>",  # names that only begin like a dropped element
+    "<svg/><object data='x'/><article>{}</article>",
+    "<script src='x'/><article>{}</article><script>var a = '<p>no</p>';</script>",
+    "<script>if (a<b) x = '<!--';</script><article>{}</article>",
+    "<a title=it's></a><img alt=\"x><article>{}</article>",
+    "<img alt='a > b'><article>{}</article><a title=\"it's\" href='/'></a>",
+    "<form id=aspnet><nav><a href=/>Home</a></nav><input name=q><article>{}</article></form>",
+    "<div class='page comments-open'><article>{}</article><div class='comments'><p>A reader's view</p></div></div>",
+    "<p class=cookie-bar>We use cookies.</p><div class='ad slot-3'>Buy</div><article>{}</article><div id=related-links><a href=/>x</a></div>",
+    "<article>{}<div class=share-buttons>Share</div><script>x</script><style>p {{}}</style></article>",
+    "<ul class=menu><li>One<li>Two</ul><main>{}</main><footer>Legal</footer>",
+    "<math><mi>x</mi></math><select><option>a<option>b</select><textarea><p>no</p></textarea><article>{}</article>",
+])
+def test_main_text_of_odd_pages(page):
+    assert html_text.main_text(f"<html><body>{page.format(_BODY)}</body></html>") == _TEXT
+
+
+def test_names_inside_an_article_drop_only_what_stands_beside_it():
+    page = (f"<article><h1 id=search>Title</h1><p class=notice>{_A}</p><div class=ad-free-text><p>{_B}</p></div>"
+            f"<h2 id=related-work>Work</h2><p>{_A}</p><div class=ad><p>Buy this</p></div><p class=ad>Buy</p></article>")
+    assert html_text.main_text(page) == f"Title\n\n{_A}\n\n{_B}\n\nWork\n\n{_A}"
+
+
+def test_a_form_around_plain_paragraphs_stays():
+    assert html_text.main_text(f"<body><form><p>{_A}</p><p>{_B}</p><input></form></body>") == f"{_A}\n\n{_B}"
+    assert html_text.main_text(f"<body><p>{_A}</p><p>{_B}</p><form><p>Your name</p><input></form></body>") == f"{_A}\n\n{_B}"
+
+
+def test_density_prefers_running_text_without_any_names():
+    links = "".join(f"<li><a href=/{i}>Some link text number {i}</a></li>" for i in range(40))
+    page = f"<body><div><ul>{links}</ul></div><div><div><p>{_A}</p><p>{_B}</p><p>{_A}</p></div></div><div><ul>{links}</ul></div></body>"
+    assert html_text.main_text(page) == f"{_A}\n\n{_B}\n\n{_A}"
+
+
+def test_main_text_of_generated_pages_against_their_parts():
+    import html
+
+    rng = random.Random(4)
+    words = lambda n: " ".join(rng.choice(["stone", "river", "caf\u00e9", "a&b", "x<y", "\u4e2d\u6587", "it's"]) for _ in range(n))
+    for _ in range(200):
+        parts = [words(rng.randint(8, 60)) for _ in range(rng.randint(2, 9))]
+        title = words(4)
+        body = "".join(f"<p>{html.escape(x)}" + rng.choice(["</p>", "", "<br></p>\n"]) for x in parts)
+        menu = "".join(f"<li><a href='/{i}'>{html.escape(words(2))}</a>" for i in range(rng.randint(0, 12)))
+        page = (f"<html><head><title>{words(3)}</title><style>p{{}}</style></head><body><nav><ul>{menu}</ul></nav><div class='{rng.choice(['ad', 'sidebar', 'cookie-notice'])}'>"
+                f"{html.escape(words(9))}</div><article><h1>{html.escape(title)}</h1>{body}</article><footer>{html.escape(words(6))}</footer></body></html>")
+        assert html_text.main_text(page) == "\n\n".join([title, *parts])
