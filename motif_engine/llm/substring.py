@@ -111,8 +111,10 @@ def profile(docs: DataFrame, window: int) -> DataFrame:
         run, "doc_id long, n_words long, whole_sha256 string, d1 long, d2 long, anchors array<long>, runs array<byte>")
 
 
-def _segments(window: int):
-    """Segments of affected documents: ``(doc_id, d1, start, shard, windows, tokens)``; ``d1`` is 0 where all texts of an id are equal."""
+def _segments(window: int, combined: bool = False):
+    """Segments of affected documents: ``(doc_id, d1, start, shard, windows, tokens)``; ``d1`` is 0 where
+    all texts of an id are equal. ``combined``: equal segments of a slice as one, ``(shard, windows, tokens, low, high)``
+    with the smallest and largest document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -149,6 +151,11 @@ def _segments(window: int):
                 tokens = [raw[s * BYTES:(s + c + window - 1) * BYTES] for s, c in zip(start.tolist(), count.tolist())]
                 whole = grams(h, window)[start]
                 shard = np.where(frequent[begin], whole, a[begin])
+                if combined:
+                    t = pa.table({"shard": shard.view(np.int64), "windows": count, "tokens": pa.array(tokens, pa.binary()), "doc_id": ids[rows[begin]]})
+                    yield from t.group_by(["shard", "windows", "tokens"]).aggregate([("doc_id", "min"), ("doc_id", "max")]).rename_columns(
+                        ["shard", "windows", "tokens", "low", "high"]).to_batches()
+                    continue
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(ids[rows[begin]]), pa.array(digest[rows[begin]]), pa.array(start - first[rows[begin]]),
                      pa.array(shard.view(np.int64)), pa.array(count), pa.array(tokens, pa.binary())],
@@ -280,7 +287,7 @@ def removals(docs: DataFrame, window: int, frequent: int, alike: int = ALIKE) ->
     full = materialise(profile(docs, window), "profile")
     own = full.drop("anchors", "runs")
     # copies of one text may be a large share of all rows: their class is dealt out over salts
-    salts = F.lit(16)
+    salts = F.lit(8)
     classes = own.where("doc_id is not null").groupBy("d1", "d2", "n_words").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where(
         "first < last").select("d1", "d2", "n_words", "first", F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
     own = materialise(own.withColumn("salt", F.pmod(F.xxhash64("doc_id"), salts).cast("int")).join(
@@ -299,13 +306,13 @@ def removals(docs: DataFrame, window: int, frequent: int, alike: int = ALIKE) ->
     affected = materialise(docs.join(wanted.join(texts, "doc_id"), "doc_id").select("doc_id", "text", "anchors", "frequent", "several"), "affected")
     discard(full)
 
-    pieces = affected.mapInArrow(_segments(window), _SEGMENT).select(
-        "doc_id", "d1", "start", "shard", "windows", "tokens",
-        F.xxhash64(F.lit(1), "tokens", "shard").alias("s1"), F.xxhash64(F.lit(2), "shard", "tokens").alias("s2"))
-    distinct = pieces.groupBy("shard", "windows", "s1", "s2", "tokens").agg(
-        F.min("doc_id").alias("low"), F.max("doc_id").alias("high"))
+    keys = (F.xxhash64(F.lit(1), "tokens", "shard").alias("s1"), F.xxhash64(F.lit(2), "shard", "tokens").alias("s2"))
+    pieces = affected.mapInArrow(_segments(window), _SEGMENT).select("doc_id", "d1", "start", *keys)
+    # combined in each slice, dealt out once by shard, and combined again where they meet
+    distinct = affected.mapInArrow(_segments(window, True), "shard long, windows long, tokens binary, low long, high long").repartition(
+        "shard").groupBy("shard", "windows", "tokens").agg(F.min("low").alias("low"), F.max("high").alias("high"))
     found = materialise(
-        distinct.select("shard", "windows", "tokens", "s1", "s2", "low", "high").repartition("shard").sortWithinPartitions("shard")
+        distinct.select("shard", "windows", "tokens", *keys, "low", "high").sortWithinPartitions("shard")
         .mapInArrow(_index_shards(window, SHARD), "s1 long, s2 long, first_docs array<long>"), "found")
     spots = pieces.select("doc_id", "d1", "start", "s1", "s2").join(found, ["s1", "s2"]).select(
         "doc_id", "d1", F.expr("transform(filter(transform(first_docs, (d, i) -> struct(d as d, i as i)), x -> x.d < doc_id), x -> start + x.i)").alias("at")
