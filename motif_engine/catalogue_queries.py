@@ -21,40 +21,49 @@ def register(name: str, run, sql: str | None = None) -> None:
         ORACLE_SQL[name] = " ".join(sql.split())
 
 
-#: Tuples of a task in the threshold; small, so that the given tables have heavy values.
-MEMORY = 4
-
 # --- patterns in graphs -------------------------------------------------------------
 
-def threshold_of(q: dict, hubs: int | None = None) -> int:
-    """Heaviness from the input size and a budget of ``MEMORY`` tuples, or the degree of the ``hubs``-th value."""
-    if hubs is None:
-        return max(2, round(iomodel.threshold(sum(df.count() for df in q.values()), MEMORY)))
+def hub_threshold(q: dict, hubs: int) -> int:
+    """The degree of the ``hubs``-th value: a threshold under which every branch of the decomposition has work."""
     top = joins.degrees(q).orderBy(F.desc("deg")).limit(hubs).collect()
     return max(2, top[-1].deg) if top else 2
 
 
-def occurrences(method: str, graph: str, pattern: Pattern, hubs: int | None = None):
+#: Variants of the decomposition: ``hl`` has the threshold of the production budget; in the others the values of
+#: largest degrees are heavy, whatever the budget, so that all branches are at work on small tables.
+VARIANTS = {
+    "hl": {}, "hl_split": {"hubs": True}, "hl_textbook": {"hubs": True, "inputs": "textbook"}, "hl_plain": {"hubs": True, "simplify": False},
+    "hl_cells": {"memory": 1 << 14, "solver": "cells"}, "hl_stepwise": {"solver": "stepwise"},
+}
+
+
+def decomposed(variant: str, q: dict, hubs: int, scope: str = "global") -> DataFrame:
+    how = dict(VARIANTS[variant])
+    lam = hub_threshold(q, hubs) if how.pop("hubs", False) else None
+    return joins.enumerate_join(q, lam, scope, **how)
+
+
+def occurrences(method: str, graph: str, pattern: Pattern, hubs: int = 12):
     def run(spark: SparkSession, d: str) -> DataFrame:
-        g = GRAPHS[graph](spark, d).persist()
+        g = GRAPHS[graph](spark, d)
+        if method in DIRECT:
+            return DIRECT[method](g)
         q = joins.to_join(g, pattern)
-        if method == "sorted":
-            return joins.triangles_sorted(g)
-        if method == "intersect":
-            return joins.triangles_intersect(g)
-        if method in ("hl", "hl_plain"):
-            found = joins.enumerate_join(q, threshold_of(q, hubs), simplify=method == "hl")
-        else:
-            found = SOLVERS[method](q)
-        return joins.to_occurrences(found, pattern)
+        return joins.to_occurrences(decomposed(method, q, hubs) if method in VARIANTS else SOLVERS[method](q), pattern)
 
     return run
 
 
+#: Triangle listings; a run or a set of colours has so many edges as a task would hold on small tables.
+DIRECT = {
+    "sorted": joins.triangles_sorted, "intersect": joins.triangles_intersect,
+    "colour": lambda g: cells.triangles_by_colour(g, 1 << 14), "pivot": lambda g: cells.triangles_by_pivot(g, 1 << 14),
+}
 SOLVERS = {
     "binary": joins.binary_plan_join,
-    "shares": lambda q: cells.solve_cells(q, 4),
+    "shares": lambda q: cells.solve_cells(q, cells.buckets_for(joins.input_size(q), 1 << 14)),
     "small_domain": lambda q: cells.small_domain_join(q, 4096),
+    "ram": cells.ram_generic_join,
     "acyclic": lambda q: joins.acyclic_join(q, "B"),
 }
 
@@ -74,12 +83,16 @@ def join_sql(pattern: Pattern, sources: dict, ctes: str) -> str:
 
 
 def occurrence_sql(graph: str, pattern: Pattern) -> str:
-    ctes = f"g AS ({GRAPH_SQL[graph]}), s AS (SELECT u AS x, v AS y FROM g UNION ALL SELECT v, u FROM g)"
+    """Edges between ordered vertices are taken as u < v, others in both directions."""
+    ctes = f"g AS MATERIALIZED ({GRAPH_SQL[graph]}), s AS MATERIALIZED (SELECT u AS x, v AS y FROM g UNION ALL SELECT v, u FROM g)"
     order = pattern.symmetry_order
-    rules = [f"v_{a} < v_{b}".lower() for a, b in order] + [
+    up, down = "(SELECT u AS x, v AS y FROM g)", "(SELECT v AS x, u AS y FROM g)"
+    sources = {e: up if e in order else down if e[::-1] in order else "s" for e in pattern.edges}
+    edges = {frozenset(e) for e in pattern.edges}
+    rules = [f"v_{a} < v_{b}".lower() for a, b in order if frozenset((a, b)) not in edges] + [
         f"v_{a} <> v_{b}".lower() for i, a in enumerate(pattern.vertices) for b in pattern.vertices[i + 1:]
-        if (a, b) not in order and (b, a) not in order]
-    return f"SELECT * FROM ({join_sql(pattern, dict.fromkeys(pattern.edges, 's'), ctes)}) r WHERE {' AND '.join(rules)}"
+        if (a, b) not in order and (b, a) not in order and frozenset((a, b)) not in edges]
+    return f"SELECT * FROM ({join_sql(pattern, sources, ctes)}) r WHERE {' AND '.join(rules) or 'true'}"
 
 
 def counted(run):
@@ -90,22 +103,32 @@ def count_sql(sql: str) -> str:
     return f"SELECT count(*) AS occurrences FROM ({sql})"
 
 
-for _m in ("hl", "hl_plain", "shares", "binary", "sorted", "intersect"):
+for _m in (*VARIANTS, "shares", "binary", *DIRECT):
     register(f"triangle_list_skew__{_m}", occurrences(_m, "skew", TRIANGLE, 60), occurrence_sql("skew", TRIANGLE))
-for _g in ("trade", "cosupp", "session"):
+for _g in ("trade", "cosupp", "session", "copart"):
     register(f"triangle_list_{_g}__hl", occurrences("hl", _g, TRIANGLE), occurrence_sql(_g, TRIANGLE))
 for _g in ("trade", "cosupp"):
     register(f"triangle_list_{_g}__small_domain", occurrences("small_domain", _g, TRIANGLE), occurrence_sql(_g, TRIANGLE))
-for _m in ("hl", "hl_plain", "shares", "binary", "small_domain"):
+register("triangle_list_trade__ram", occurrences("ram", "trade", TRIANGLE), occurrence_sql("trade", TRIANGLE))
+for _m in (*VARIANTS, "shares", "binary", "small_domain", "ram"):
     register(f"c4_list_trade__{_m}", occurrences(_m, "trade", CATALOGUE["c4"]), occurrence_sql("trade", CATALOGUE["c4"]))
 for _p in ("diamond", "tailed", "bull", "house", "bowtie", "c5", "k4", "k23"):
     _s = count_sql(occurrence_sql("trade", CATALOGUE[_p]))
     register(f"{_p}_count_trade__hl", counted(occurrences("hl", "trade", CATALOGUE[_p])), _s)
     register(f"{_p}_count_trade__binary", counted(occurrences("binary", "trade", CATALOGUE[_p])), _s)
-register("k4_count_skew__hl", counted(occurrences("hl", "skew", CATALOGUE["k4"])), count_sql(occurrence_sql("skew", CATALOGUE["k4"])))
-for _p, _k in (("wedge", path(3)), ("path4", path(4))):
+for _p in ("k4", "k5"):
+    register(f"{_p}_count_skew__hl", counted(occurrences("hl", "skew", CATALOGUE[_p])), count_sql(occurrence_sql("skew", CATALOGUE[_p])))
+for _m in ("hl", "binary"):
+    register(f"k4_list_skew__{_m}", occurrences(_m, "skew", CATALOGUE["k4"]), occurrence_sql("skew", CATALOGUE["k4"]))
+for _p, _k in (("wedge", path(3)), ("path4", path(4)), ("fork", Pattern.parse("A-B,B-C,B-D,D-E"))):
     for _m in ("acyclic", "hl"):
         register(f"{_p}_list_reply__{_m}", occurrences(_m, "reply", _k), occurrence_sql("reply", _k))
+# near copies, page links, similarity, attributes
+for _g, _p in (("near", "triangle"), ("near", "k4"), ("near", "c4"), ("links", "wedge"), ("links", "c4"), ("links", "c6"), ("knn", "triangle"), ("knn", "c4"), ("attributes", "c4")):
+    _s = count_sql(occurrence_sql(_g, CATALOGUE[_p]))
+    register(f"{_p}_count_{_g}__hl", counted(occurrences("hl", _g, CATALOGUE[_p])), _s)
+for _g, _p in (("near", "triangle"), ("near", "c4"), ("knn", "triangle")):
+    register(f"{_p}_count_{_g}__hl_split", counted(occurrences("hl_split", _g, CATALOGUE[_p])), count_sql(occurrence_sql(_g, CATALOGUE[_p])))
 
 
 # --- joins of typed relations ---------------------------------------------------------
@@ -137,20 +160,15 @@ def typed_sql(name: str) -> str:
 
 def typed_join(method: str, name: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
-        q = {e: df.persist() for e, df in typed(spark, d, name).items()}
-        if method == "binary":
-            found = joins.binary_plan_join(q)
-        elif method == "shares":
-            found = cells.solve_cells(q, 3)
-        else:
-            found = joins.enumerate_join(q, threshold_of(q, 8 if name == "typed_six" else 40), "attribute", method == "hl")
+        q = typed(spark, d, name)
+        found = decomposed(method, q, 8 if name == "typed_six" else 40, "attribute") if method in VARIANTS else SOLVERS[method](q)
         return found.toDF(*[f"v_{c.lower()}" for c in found.columns])
 
     return run
 
 
 for _n in TYPED:
-    for _m in ("hl", "hl_plain", "binary") + (("shares",) if _n == "typed_c4" else ()):
+    for _m in ("hl", "hl_split", "hl_textbook", "hl_plain", "hl_cells", "binary") + (("shares", "ram") if _n == "typed_c4" else ()):
         register(f"{_n}__{_m}", typed_join(_m, _n), typed_sql(_n))
 
 
@@ -162,7 +180,7 @@ _HUB = f"""g AS ({GRAPH_SQL['skew']}), s AS (SELECT u AS x, v AS y FROM g UNION
 
 
 def _skew(spark, d):
-    return joins.Decomposition(joins.to_join(graphs.skew(spark, d).persist(), TRIANGLE, orient=False), LAM)
+    return joins.Decomposition(joins.to_join(graphs.skew(spark, d), TRIANGLE, orient=False), LAM)
 
 
 register("heavy_values_skew", lambda s, d: _skew(s, d).heavy.select("val").distinct(), f"WITH {_HUB} SELECT val FROM heavy")
@@ -170,7 +188,8 @@ register("heavy_values_skew", lambda s, d: _skew(s, d).heavy.select("val").disti
 
 def split_counts(spark, d):
     tagged = _skew(spark, d).tagged["A", "B"]
-    return tagged.groupBy(F.col("h_A").cast("int").alias("heavy_x"), F.col("h_B").cast("int").alias("heavy_y")).agg(F.count("*").alias("tuples"))
+    side = lambda k: (F.substring("tag", k, 1) == "h").cast("int")
+    return tagged.groupBy(side(1).alias("heavy_x"), side(2).alias("heavy_y")).agg(F.count("*").alias("tuples"))
 
 
 register("split_counts_skew", split_counts, f"""WITH {_HUB} SELECT CAST(x IN (SELECT val FROM heavy) AS INT) AS heavy_x,
@@ -188,8 +207,16 @@ register("partition_counts_skew", lambda s, d: _skew(s, d).result(mark=True).gro
          f"""WITH {_HUB} SELECT concat(CASE WHEN a.x IN (SELECT val FROM heavy) THEN 'A' ELSE '' END, CASE WHEN a.y IN (SELECT val FROM heavy) THEN 'B' ELSE '' END,
  CASE WHEN b.y IN (SELECT val FROM heavy) THEN 'C' ELSE '' END) AS heavy_set, count(*) AS results
  FROM s a JOIN s b ON a.y = b.x JOIN s c ON c.x = a.x AND c.y = b.y GROUP BY 1""")
-register("emission_audit_skew", lambda s, d: joins.audit(occurrences("hl", "skew", TRIANGLE, 60)(s, d)).agg(F.count("*").alias("repeated")),
-         "SELECT CAST(0 AS BIGINT) AS repeated")
+def emission_audit(spark, d):
+    """Emitted triangles against the plain join: repeated, beyond, missing."""
+    run = lambda m: occurrences(m, "skew", TRIANGLE, 60)(spark, d)
+    found = run("hl_split")
+    return joins.audit(found, run("binary")).join(found.agg(F.count("*").alias("emitted")))
+
+
+register("emission_audit_skew", emission_audit, f"""SELECT CAST(0 AS BIGINT) AS repeated, CAST(0 AS BIGINT) AS beyond, CAST(0 AS BIGINT) AS missing, count(*) AS emitted
+ FROM ({occurrence_sql('skew', TRIANGLE)})""")
+register("partition_counts_skew__counted", lambda s, d: _skew(s, d).counts(), ORACLE_SQL["partition_counts_skew"])
 
 
 def residual_sizes(spark, d):
@@ -247,31 +274,51 @@ register("weight_intervals_part", lambda s, d: semijoin.weight_intervals(relatio
 def bounds_table(spark: SparkSession, d: str) -> DataFrame:
     """Every published bound for some patterns over the hub-skewed graph, by memory and block size."""
     e = graphs.skew(spark, d).count()
-    rows = [(p, m, b, name, float(round(x, 3))) for p in ("triangle", "c4", "k4", "star3", "six_attributes")
-            for m in (64, 1024, 4096) for b in (2, 16)
+    rows = [(p, m, b, name, float(round(x, 3))) for p in _BOUNDED for m in _MEMORIES for b in _BLOCKS
             for name, x in iomodel.table(e, m, b, len(CATALOGUE[p].vertices), float(CATALOGUE[p].rho))]
-    return spark.createDataFrame(rows, "pattern string, memory int, block int, method string, transfers double")
-
-
-register("bounds_table_skew", bounds_table)
+    return spark.createDataFrame(rows, "pattern string, memory long, block long, method string, transfers double")
+
+
+_BOUNDED, _MEMORIES, _BLOCKS = ("triangle", "c4", "k4", "star3", "six_attributes"), (64, 256, 1024, 4096), (2, 16)
+_LB = "pow(e, {r}) / (pow(m, {r} - 1) * b)"
+_GAP = "greatest(1.0, ln(e / b) / ln(m / b))"
+register("bounds_table_skew", bounds_table, f"""WITH p(pattern, k, rho) AS (VALUES {', '.join(f"('{p}', {len(CATALOGUE[p].vertices)}, {float(CATALOGUE[p].rho)})" for p in _BOUNDED)}),
+ c AS (SELECT pattern, k, rho, mm.m::DOUBLE AS m, bb.b::DOUBLE AS b, (SELECT count(*) FROM ({GRAPH_SQL['skew']}))::DOUBLE AS e
+  FROM p, (SELECT unnest([{', '.join(map(str, _MEMORIES))}]) AS m) mm, (SELECT unnest([{', '.join(map(str, _BLOCKS))}]) AS b) bb),
+ r AS (SELECT *, {_LB.format(r='1.5')} AS tri, {_LB.format(r='rho')} AS best, {_LB.format(r='k / 2.0')} AS half, {_GAP} AS gap FROM c)
+ SELECT pattern, m::BIGINT AS memory, b::BIGINT AS block, method, round(transfers, 3) AS transfers FROM (
+ SELECT pattern, m, b, unnest(['triangle randomised', 'triangle sorted', 'triangle deterministic', 'acyclic', 'previous best', 'decomposition']) AS method,
+ unnest([tri, tri * gap, tri, best * gap, best + half * gap, best]) AS transfers FROM r)""")
 register("pattern_facts", lambda s, d: s.createDataFrame(
     [(n, len(p.vertices), len(p.edges), float(p.rho), p.rho_class, len(p.automorphisms)) for n, p in CATALOGUE.items()],
-    "pattern string, vertices int, edges int, cover double, class string, automorphisms int"))
+    "pattern string, vertices long, edges long, cover double, class string, automorphisms long"),
+    # fixed values, from the literature on covers and automorphisms of these graphs
+    """SELECT pattern, vertices::BIGINT AS vertices, edges::BIGINT AS edges, cover::DOUBLE AS cover, class, automorphisms::BIGINT AS automorphisms FROM (VALUES ('triangle', 3, 3, 1.5, 'tight', 6), ('wedge', 3, 2, 2.0, 'slack', 2), ('path4', 4, 3, 2.0, 'tight', 2), ('star3', 4, 3, 3.0, 'slack', 6),
+ ('c4', 4, 4, 2.0, 'tight', 8), ('c5', 5, 5, 2.5, 'tight', 10), ('c6', 6, 6, 3.0, 'tight', 12), ('c7', 7, 7, 3.5, 'tight', 14), ('k4', 4, 6, 2.0, 'tight', 24),
+ ('k5', 5, 10, 2.5, 'tight', 120), ('k6', 6, 15, 3.0, 'tight', 720), ('diamond', 4, 5, 2.0, 'tight', 4), ('tailed', 4, 4, 2.0, 'tight', 2), ('house', 5, 6, 2.5, 'tight', 2),
+ ('bull', 5, 5, 3.0, 'slack', 2), ('bowtie', 5, 6, 2.5, 'tight', 8), ('k23', 5, 6, 3.0, 'slack', 12), ('six_attributes', 6, 8, 3.0, 'tight', 4)
+ ) t(pattern, vertices, edges, cover, class, automorphisms)""")
 
 
 def bounds_report(spark: SparkSession, d: str) -> DataFrame:
     """Measured sizes of the decomposition of the skewed graph over their bounds."""
     dec = _skew(spark, d)
-    n = sum(df.count() for df in dec.tagged.values())
-    heavy = dec.n_heavy["A"]
-    rows = [("heavy values", heavy, 2 * n / LAM)]
-    for h in dec.subsets():
-        if h:
-            rows.append((f"configurations {''.join(sorted(h))}", dec.configurations(h).count(), float(heavy) ** len(h)))
+    heavy = dec.n_heavy.get("A", 0)
+    rows = [("heavy values", heavy, 2 * dec.size / LAM)]
+    rows += [(f"configurations {''.join(sorted(h))}", dec.configurations(h).count(), float(heavy) ** len(h)) for h in dec.subsets() if h]
     return spark.createDataFrame([(q, m, float(b), m <= b) for q, m, b in rows], "quantity string, measured long, bound double, ok boolean")
 
 
-register("bounds_report_skew", bounds_report)
+register("bounds_report_skew", bounds_report, f"""WITH {_HUB}, n AS (SELECT count(*) AS h FROM heavy),
+ hh AS (SELECT x, y FROM s WHERE x IN (SELECT val FROM heavy) AND y IN (SELECT val FROM heavy)),
+ hl AS (SELECT count(*) AS n FROM s WHERE x IN (SELECT val FROM heavy) AND y NOT IN (SELECT val FROM heavy)), ll AS (SELECT count(*) AS n FROM s WHERE x NOT IN (SELECT val FROM heavy) AND y NOT IN (SELECT val FROM heavy)),
+ pairs AS (SELECT count(*) AS n FROM hh), trios AS (SELECT count(*) AS n FROM hh p JOIN hh q ON p.y = q.x JOIN hh r ON r.x = p.x AND r.y = q.y),
+ q(quantity, measured, bound, live) AS (
+ SELECT 'heavy values', h, 2 * 3 * (SELECT count(*) FROM s)::DOUBLE / {LAM}, true FROM n
+ UNION ALL SELECT 'configurations ' || x.k, n.h, n.h::DOUBLE, hl.n > 0 AND ll.n > 0 FROM n, hl, ll, (SELECT unnest(['A', 'B', 'C']) AS k) x
+ UNION ALL SELECT 'configurations ' || x.k, pairs.n, pow(n.h, 2), hl.n > 0 AND pairs.n > 0 FROM n, pairs, hl, (SELECT unnest(['AB', 'AC', 'BC']) AS k) x
+ UNION ALL SELECT 'configurations ABC', trios.n, pow(n.h, 3), pairs.n > 0 FROM n, trios, pairs)
+ SELECT quantity, CAST(measured AS BIGINT) AS measured, bound, measured <= bound AS ok FROM q WHERE live""")
 
 # --- operators around the methods -----------------------------------------------------
 
@@ -287,7 +334,7 @@ register("win_rank_degree", lambda s, d: _deg(s, d).groupBy("degree").agg(F.coun
     _DEG + " SELECT degree, count(*) AS vertices, CAST(coalesce(sum(count(*)) OVER (ORDER BY degree DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS vertices_above FROM deg GROUP BY degree")
 register("agg_domain_sizes", lambda s, d: graphs.skew(s, d).agg(F.countDistinct("u").alias("low_ends"), F.countDistinct("v").alias("high_ends"), F.count("*").alias("edges")),
          _G + " SELECT count(DISTINCT u) AS low_ends, count(DISTINCT v) AS high_ends, count(*) AS edges FROM g")
-register("triangles_per_vertex", lambda s, d: occurrences("hl", "skew", TRIANGLE, 60)(s, d).select(F.explode(F.array("v_a", "v_b", "v_c")).alias("vertex")).groupBy("vertex").agg(F.count("*").alias("triangles")),
+register("triangles_per_vertex", lambda s, d: occurrences("hl", "skew", TRIANGLE)(s, d).select(F.explode(F.array("v_a", "v_b", "v_c")).alias("vertex")).groupBy("vertex").agg(F.count("*").alias("triangles")),
          f"SELECT vertex, count(*) AS triangles FROM (SELECT unnest([v_a, v_b, v_c]) AS vertex FROM ({occurrence_sql('skew', TRIANGLE)})) GROUP BY vertex")
 register("anti_induced_wedge_trade", lambda s, d: (lambda w, g: w.join(symmetric(g).toDF("v_a", "v_c"), ["v_a", "v_c"], "left_anti"))(
     occurrences("binary", "cosupp", path(3))(s, d), graphs.cosupp(s, d)).agg(F.count("*").alias("induced")),

@@ -1,52 +1,67 @@
-"""Cells solved in memory: by hashing (shares), by intervals of a small domain, or all at once."""
+"""Cells solved in memory: by hashing (shares), by intervals of a small domain, by colours, by runs of pivot edges.
+
+A cell is streamed through one task: its relations are gathered as arrays, joined by the
+kernel, and its results leave in bounded batches. Every entry may carry key columns (the heavy
+values of a configuration); cells of different keys are solved apart.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
 from functools import reduce
+from math import ceil, isqrt
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-
-def generic_join(rels: dict, names: list[str]):
-    """Tuples of the join, one attribute at a time by intersecting neighbour sets, smallest first."""
-    near = {}
-    for (x, y), pairs in rels.items():
-        fore, back = {}, {}
-        for a, b in pairs:
-            fore.setdefault(a, set()).add(b)
-            back.setdefault(b, set()).add(a)
-        near[x, y], near[y, x] = fore, back
-    order = [names[0]]
-    while len(order) < len(names):
-        order.append(next(n for n in names if n not in order and any((m, n) in near for m in order)))
-    ties = [[m for m in order[:i] if (m, n) in near] for i, n in enumerate(order)]
-    starts = set.intersection(*[set(near[order[0], n]) for n in names if (order[0], n) in near])
-    none = frozenset()
-
-    def extend(i: int, bound: dict):
-        if i == len(order):
-            yield tuple(bound[n] for n in names)
-            return
-        sets = sorted((near[m, order[i]].get(bound[m], none) for m in ties[i]), key=len)
-        for v in sets[0].intersection(*sets[1:]):
-            bound[order[i]] = v
-            yield from extend(i + 1, bound)
-
-    for v in starts:
-        yield from extend(1, {order[0]: v})
-
-
-def _solve(placed: list[DataFrame], edges: list, names: list[str]) -> DataFrame:
-    def cell(pdf: pd.DataFrame) -> pd.DataFrame:
-        rels = {e: list(zip(part["x"].tolist(), part["y"].tolist())) for e, part in ((e, pdf[pdf["rel"] == i]) for i, e in enumerate(edges))}
-        return pd.DataFrame(generic_join(rels, names) if all(rels.values()) else [], columns=names, dtype="int64")
-
-    return reduce(DataFrame.unionByName, placed).groupBy("cell").applyInPandas(cell, ", ".join(f"{n} long" for n in names))
-
-
-def _place(df: DataFrame, i: int, e, names: list[str], g: dict) -> DataFrame:
+from motif_engine.operators.kernel import local_join
+from motif_engine.sources.tables import written
+
+
+def _streams(batches: Iterator[pa.RecordBatch], keys: list[str]):
+    """``(key, table)`` of each run of equal keys in sorted batches."""
+    key, held = None, []
+    for b in batches:
+        if not len(b):
+            continue
+        columns = [b.column(k).to_numpy(zero_copy_only=False) for k in keys]
+        new = np.ones(len(b), bool)
+        new[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in columns])
+        cuts = [*np.flatnonzero(new).tolist(), len(b)]
+        for i, j in zip(cuts, cuts[1:]):
+            own = tuple(c[i].item() for c in columns)
+            if own != key:
+                if held:
+                    yield key, pa.Table.from_batches(held)
+                key, held = own, []
+            held.append(b.slice(i, j - i))
+    if held:
+        yield key, pa.Table.from_batches(held)
+
+
+def solve(placed: list[DataFrame], edges: list, names: list[str], keys: list[str] | None = None, keep: Callable | None = None) -> DataFrame:
+    """Join the entries ``(*keys, cell, rel, x, y)`` of every cell. ``keep(cell, columns)`` masks results of a cell."""
+    keys = keys or []
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, t in _streams(batches, [*keys, "cell"]):
+            rel, x, y = (t.column(c).to_numpy() for c in ("rel", "x", "y"))
+            relations = {e: (x[rel == i], y[rel == i]) for i, e in enumerate(edges)}
+            for found in local_join(relations, names):
+                if keep is not None:
+                    mask = keep(key[-1], found)
+                    found = [c[mask] for c in found]
+                n = len(found[0])
+                yield pa.RecordBatch.from_arrays(
+                    [*(pa.array(np.full(n, k)) for k in key[:-1]), *map(pa.array, found)], names=[*keys, *names])
+
+    dealt = reduce(DataFrame.unionByName, placed).repartition(*keys, "cell").sortWithinPartitions(*keys, "cell", "rel")
+    return dealt.mapInArrow(run, ", ".join(f"`{n}` long" for n in [*keys, *names]))
+
+
+def place(df: DataFrame, i: int, e, names: list[str], g: dict, keys: list[str] | None = None) -> DataFrame:
     """To every cell that agrees with the buckets ``bx`` and ``by``; the key is one number in mixed radix."""
     key, base = F.lit(0).cast("long"), 1
     for n in names:
@@ -56,44 +71,142 @@ def _place(df: DataFrame, i: int, e, names: list[str], g: dict) -> DataFrame:
             df = df.withColumn(f"_{n}", F.explode(F.sequence(F.lit(0), F.lit(g[n] - 1))))
             part = F.col(f"_{n}")
         key, base = key + part * base, base * g[n]
-    return df.select(key.alias("cell"), F.lit(i).alias("rel"), F.col(e[0]).alias("x"), F.col(e[1]).alias("y"))
+    return df.select(*(keys or []), key.alias("cell"), F.lit(i).alias("rel"), F.col(e[0]).alias("x"), F.col(e[1]).alias("y"))
+
+
+def bucket(a: str, g: int, seed: int) -> F.Column:
+    return F.pmod(F.xxhash64(F.col(a), F.lit(seed), F.lit(a)), F.lit(g))
+
+
+def _hashed(q: dict, names: list[str], g: int, seed: int, keys: list[str] | None = None) -> list[DataFrame]:
+    return [place(df.withColumn("bx", bucket(e[0], g, seed)).withColumn("by", bucket(e[1], g, seed)), i, e, names, dict.fromkeys(names, g), keys)
+            for i, (e, df) in enumerate(q.items())]
 
 
-def solve_cells(q: dict, g: int, seed: int = 0) -> DataFrame:
-    """One round of hashing each attribute into ``g`` buckets; without heavy values a cell stays small."""
+def cell_loads(q: dict, g: int, seed: int = 0, keys: list[str] | None = None) -> DataFrame:
+    """``(*keys, cell, load)``: entries of every cell, before anything is solved."""
     names = sorted({a for e in q for a in e})
-    bucket = lambda a: F.pmod(F.xxhash64(F.col(a), F.lit(seed), F.lit(a)), F.lit(g))
-    placed = [_place(df.withColumn("bx", bucket(e[0])).withColumn("by", bucket(e[1])), i, e, names, dict.fromkeys(names, g))
-              for i, (e, df) in enumerate(q.items())]
-    return _solve(placed, list(q), names)
+    return reduce(DataFrame.unionByName, _hashed(q, names, g, seed, keys)).groupBy(*(keys or []), "cell").agg(F.count("*").alias("load"))
+
+
+def solve_cells(q: dict, g: int, seed: int = 0, keys: list[str] | None = None, budget: int | None = None, tries: int = 4) -> DataFrame:
+    """One round of hashing each attribute into ``g`` buckets; without heavy values a cell stays small.
+
+    With a ``budget`` the largest cell is measured first: another seed, then more buckets, are tried while it is over."""
+    names = sorted({a for e in q for a in e})
+    if budget is not None:
+        for t in range(tries):
+            most = cell_loads(q, g, seed, keys).agg(F.max("load").alias("n")).first().n or 0
+            if most <= budget:
+                break
+            seed, g = seed + 1, g if t % 2 == 0 else max(g + 1, ceil(g * (most / budget) ** 0.5))
+    return solve(_hashed(q, names, g, seed, keys), list(q), names, keys)
+
+
+def buckets_for(n: int, m: int) -> int:
+    """Buckets of an attribute: the root of tuples over a task's budget, rounded up."""
+    return max(1, ceil((n / m) ** 0.5))
+
+
+def ranked(values: DataFrame, column: str) -> DataFrame:
+    """``column, place`` of distinct values, places from 0 in order; counted part by part, so no task sees them all.
+
+    What comes to the driver is one count a partition."""
+    # written once: another evaluation might cut the range parts elsewhere
+    ordered = written(values.repartitionByRange(F.col(column)).sortWithinPartitions(column).withColumn("_part", F.spark_partition_id()), "ranked")
+    ahead, at = [], 0
+    for r in ordered.groupBy("_part").agg(F.count("*").alias("n")).orderBy("_part").collect():
+        ahead.append((r["_part"], at))
+        at += r.n
+    offsets = F.broadcast(ordered.sparkSession.createDataFrame(ahead, "_part int, _ahead long"))
+    within = F.row_number().over(Window.partitionBy("_part").orderBy(column)) - 1
+    return ordered.withColumn("_within", within).join(offsets, "_part").select(column, (F.col("_ahead") + F.col("_within")).alias("place"))
+
+
+def domain(q: dict, attr: str) -> DataFrame:
+    return reduce(DataFrame.unionByName, [df.select(F.col(attr).cast("long").alias("val")) for e, df in q.items() if attr in e]).distinct()
 
 
 def value_intervals(q: dict, attr: str, width: int) -> DataFrame:
-    """``val, iid``: runs of ``width`` values of an active domain. The domain is small by the method's premise."""
-    domain = reduce(DataFrame.unionByName, [df.select(F.col(attr).cast("long").alias("val")) for e, df in q.items() if attr in e]).distinct()
-    return domain.withColumn("iid", F.floor((F.row_number().over(Window.orderBy("val")) - 1) / width))
+    """``val, iid``: runs of ``width`` values of an active domain."""
+    return ranked(domain(q, attr), "val").select("val", F.floor(F.col("place") / width).alias("iid"))
+
+
+def interval_width(m: int, edges: int) -> int:
+    """Values of an interval: all blocks of a cell fit a budget of ``m`` tuples."""
+    c = isqrt(edges - 1) + 1 if edges > 1 else 1
+    return max(1, int(m ** 0.5) // c)
 
 
 def small_domain_join(q: dict, m: int) -> DataFrame:
     """Blocks of interval pairs, one cell for each vector of intervals."""
-    c = 1
-    while c * c < len(q):
-        c += 1
-    width = max(1, int(m ** 0.5) // c)
+    width = interval_width(m, len(q))
     names = sorted({a for e in q for a in e})
-    cuts = {a: value_intervals(q, a, width).persist() for a in names}
-    g = {a: cuts[a].count() // width + 1 for a in names}
+    cuts = {a: value_intervals(q, a, width) for a in names}
+    sizes = {r.a: r.n for r in reduce(DataFrame.unionByName, [c.agg(F.lit(a).alias("a"), (F.max("iid") + 1).alias("n")) for a, c in cuts.items()]).collect()}
+    g = {a: int(sizes[a] or 1) for a in names}
     placed = []
     for i, (e, df) in enumerate(q.items()):
         for a, b in zip(e, ("bx", "by")):
             df = df.join(cuts[a].toDF(a, b), a)
-        placed.append(_place(df, i, e, names, g))
-    return _solve(placed, list(q), names)
+        placed.append(place(df, i, e, names, g))
+    return solve(placed, list(q), names)
+
+
+def block_directory(q: dict, e, m: int) -> DataFrame:
+    """``bx, by, tuples``: sizes of the blocks of one relation under the intervals of a small domain."""
+    width, df = interval_width(m, len(q)), q[e]
+    for a, b in zip(e, ("bx", "by")):
+        df = df.join(value_intervals(q, a, width).toDF(a, b), a)
+    return df.groupBy("bx", "by").agg(F.count("*").alias("tuples"))
 
 
 def ram_generic_join(q: dict, bound: int = 2_000_000) -> DataFrame:
     """Everything in one task, for small inputs: larger ones raise."""
-    n = sum(df.count() for df in q.values())
+    n = reduce(DataFrame.unionByName, [df.select(F.lit(1).alias("n")) for df in q.values()]).count()
     if n > bound:
         raise ValueError(f"{n} tuples exceed the bound of {bound}")
     return solve_cells(q, 1)
+
+
+_TRIANGLE = [("A", "B"), ("A", "C"), ("B", "C")]
+
+
+def triangles_by_colour(g: DataFrame, m: int, seed: int = 0) -> DataFrame:
+    """Vertices coloured at random with the root of edges over memory colours; a cell for each set of three colours.
+
+    An edge goes to the cells that hold both its colours; a triangle is reported in the cell of its own three."""
+    c = buckets_for(g.count(), m)
+    colour = lambda a: F.pmod(F.xxhash64(F.col(a), F.lit(seed)), F.lit(c)).cast("long")
+    trio = F.array_sort(F.array(F.col("cu"), F.col("cv"), F.col("cw")))
+    # one copy a third colour; the colours stand in the cell's key in ascending order
+    placed = g.withColumn("cu", colour("u")).withColumn("cv", colour("v")).withColumn(
+        "cw", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(c - 1).cast("long")))).withColumn("t", trio).select(
+        ((F.col("t")[0] * c + F.col("t")[1]) * c + F.col("t")[2]).alias("cell"), "u", "v")
+    rows = [placed.select("cell", F.lit(i).alias("rel"), F.col("u").alias("x"), F.col("v").alias("y")) for i in range(3)]
+    found = solve([r.withColumn("own", F.col("cell")) for r in rows], _TRIANGLE, ["A", "B", "C"], ["own"])
+    trio = F.array_sort(F.array(*(colour(a) for a in "ABC")))
+    return found.where(F.col("own") == (trio[0] * c + trio[1]) * c + trio[2]).select(
+        F.col("A").alias("v_a"), F.col("B").alias("v_b"), F.col("C").alias("v_c"))
+
+
+def triangles_by_pivot(g: DataFrame, m: int) -> DataFrame:
+    """Pivot edges (v, w) in runs of about ``m``; each run is met by the edges into its vertices, which form its cell.
+
+    Edges are directed from low to high degree, so a vertex leads few edges; its edges lie in one run, or in
+    several of ``m`` where it leads more."""
+    from motif_engine.operators.joins import oriented
+
+    e = oriented(g)
+    runs = max(1, ceil(g.count() / m))
+    ahead = e.groupBy("a").agg(F.ceil(F.count("*") / m).alias("cuts"))
+    part = F.pmod(F.xxhash64("b"), F.col("cuts"))
+    pivots = e.join(ahead, "a").select(F.xxhash64(F.pmod(F.xxhash64("a"), F.lit(runs)), part).alias("cell"), "a", "b")
+    first = pivots.select("cell", F.col("a").alias("b")).distinct()
+    second = pivots.select("cell", "b").distinct()
+    rows = [e.join(first, "b").select("cell", F.lit(0).alias("rel"), F.col("a").alias("x"), F.col("b").alias("y")),
+            e.join(second, "b").select("cell", F.lit(1).alias("rel"), F.col("a").alias("x"), F.col("b").alias("y")),
+            pivots.select("cell", F.lit(2).alias("rel"), F.col("a").alias("x"), F.col("b").alias("y"))]
+    found = solve(rows, _TRIANGLE, ["A", "B", "C"])
+    low, high = F.least("A", "B", "C"), F.greatest("A", "B", "C")
+    return found.select(low.alias("v_a"), (F.col("A") + F.col("B") + F.col("C") - low - high).alias("v_b"), high.alias("v_c"))

@@ -7,25 +7,21 @@ copied for each configuration but reached by an equi-join on its heavy value.
 
 from __future__ import annotations
 
-import tempfile
 from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from motif_engine.operators import cells, semijoin
+from motif_engine.plans import iomodel
 from motif_engine.plans.patterns import Anatomy, Pattern, parts, subsets
 from motif_engine.sources.graphs import symmetric
+from motif_engine.sources.tables import written
 
 #: Heavy values are broadcast up to this many; beyond it Spark chooses the join.
 BROADCAST = 1_000_000
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """``df`` checkpointed in the shared folder, so that the plans of many branches stay small."""
-    context = df.sparkSession.sparkContext
-    if context.getCheckpointDir() is None:
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shared-"))
-    return df.checkpoint()
+#: Tuples that a task holds, the memory of the model: 64 MB of pairs of longs.
+MEMORY = 1 << 22
 
 
 def to_join(g: DataFrame, pattern: Pattern, orient: bool = True) -> dict:
@@ -88,50 +84,136 @@ def heavy_values(deg: DataFrame, lam: float, scope: str = "global") -> DataFrame
     return deg.select("attr", "val").distinct().join(hot.select("val").distinct(), "val", "left_semi").select("attr", "val")
 
 
+def heavy_domain(q: dict, attr: str, heavy: DataFrame) -> DataFrame:
+    """``val``: heavy values of an attribute's active domain."""
+    return cells.domain(q, attr).join(heavy.where(F.col("attr") == attr).select("val"), "val", "left_semi")
+
+
+def light_domain(q: dict, attr: str, heavy: DataFrame) -> DataFrame:
+    return cells.domain(q, attr).join(heavy.where(F.col("attr") == attr).select("val"), "val", "left_anti")
+
+
+def input_size(q: dict) -> int:
+    """Tuples of all relations, counted in one job."""
+    return reduce(DataFrame.unionByName, [df.select(F.lit(1).alias("n")) for df in q.values()]).count()
+
+
 class Decomposition:
-    """A query split by heaviness; ``branch(H)`` is the part of the result whose heavy attributes are exactly H."""
+    """A query split by heaviness; ``branch(H)`` is the part of the result whose heavy attributes are exactly H.
 
-    def __init__(self, q: dict, lam: float, scope: str = "global"):
-        self.q, self.lam = q, lam
+    ``lam``: degree from which a value is heavy, by default the root of input size times ``memory``. ``inputs``:
+    'batched' (semi-joins of all configurations at once, heavy configurations over small domains) or 'textbook'
+    (configurations as a reduced product, sorted semi-joins). ``solver``: 'cells', 'stepwise' or 'auto'."""
+
+    def __init__(self, q: dict, lam: float | None = None, scope: str = "global", memory: int = MEMORY, inputs: str = "batched", solver: str = "auto"):
+        self.q, self.memory, self.inputs, self.solver = q, memory, inputs, solver
         self.pattern = Pattern(tuple(q))
-        deg = cut(degrees(q))
-        self.heavy = cut(heavy_values(deg, lam, scope))
+        deg = written(degrees(q), "degrees")
+        known = deg.agg(F.max("deg").alias("most"), F.sum("deg").alias("ends")).first()
+        self.size = (known.ends or 0) // 2  # a tuple has two ends
+        lam = max(2, round(iomodel.threshold(self.size, memory))) if lam is None else lam
+        self.lam, self.degree = lam, deg
         all_values = deg.groupBy("attr", "val").agg(F.max("deg").alias("deg"))
-        counts = all_values.join(self.heavy.withColumn("h", F.lit(1)), ["attr", "val"], "left").groupBy("attr").agg(
-            F.count("h").alias("heavy"), F.count("*").alias("every")).collect()  # one row an attribute
-        self.n_heavy = {r.attr: r.heavy for r in counts}
-        self.n_light = {r.attr: r.every - r.heavy for r in counts}
-        self.tagged = {e: cut(self._tag(e, df)) for e, df in q.items()}
+        heavy = heavy_values(deg, lam, scope)
+        some = (known.most or 0) >= lam
+        self.heavy = written(heavy, "heavy") if some else heavy.limit(0)
+        if some:
+            counts = all_values.join(self.heavy.withColumn("h", F.lit(1)), ["attr", "val"], "left").groupBy("attr").agg(
+                F.count("h").alias("heavy"), F.count("*").alias("every")).collect()  # one row an attribute
+            self.n_heavy = {r.attr: r.heavy for r in counts}
+            self.n_light = {r.attr: r.every - r.heavy for r in counts}
+            self.tagged = {e: written(self._tag(e, df), "tagged", ["tag"]) for e, df in q.items()}
+            each = [df.select(F.lit("".join(e)).alias("rel"), "tag") for e, df in self.tagged.items()]
+            self.sizes = {(r.rel, r.tag): r.n for r in reduce(DataFrame.unionByName, each).groupBy("rel", "tag").agg(F.count("*").alias("n")).collect()}
+        else:  # nothing is heavy: all tuples are light, and nothing is written
+            self.n_heavy, self.n_light, self.tagged, self.sizes = {}, dict.fromkeys(self.pattern.vertices, 1), None, None
+        self._made: dict = {}
 
     def _tag(self, e, df):
+        tag = []
         for a in e:
-            values = self.heavy.where(F.col("attr") == a).select(F.col("val").alias(a), F.lit(True).alias(f"h_{a}"))
+            values = self.heavy.where(F.col("attr") == a).select(F.col("val").alias(a), F.lit("h").alias(f"h_{a}"))
             values = F.broadcast(values) if self.n_heavy.get(a, 0) <= BROADCAST else values
-            df = df.join(values, a, "left").withColumn(f"h_{a}", F.coalesce(f"h_{a}", F.lit(False)))
-        return df
+            df = df.join(values, a, "left")
+            tag.append(F.coalesce(f"h_{a}", F.lit("l")))
+        return df.select(*e, F.concat(*tag).alias("tag"))
+
+    def count(self, e, h: frozenset) -> int:
+        """Tuples of a piece."""
+        return self.sizes.get(("".join(e), "".join("h" if a in h else "l" for a in e)), 0)
 
     def subsets(self) -> list[frozenset]:
-        """Heavy sets that can have results: no attribute in them without heavy values, none outside without light ones."""
-        return [h for h in subsets(self.pattern.vertices)
-                if all((self.n_heavy if a in h else self.n_light).get(a, 0) for a in self.pattern.vertices)]
+        """Heavy sets that can have results: every piece of every edge holds tuples."""
+        if self.tagged is None:
+            return [frozenset()]
+        return [h for h in subsets(self.pattern.vertices) if all(self.count(e, h) for e in self.pattern.edges)]
 
     def piece(self, e, h: frozenset) -> DataFrame:
-        return self.tagged[e].where(" and ".join(f"h_{a} = {str(a in h).lower()}" for a in e)).select(*e)
-
-    def configurations(self, h: frozenset) -> DataFrame:
-        """Joins inside the connected parts of H; a product only between them."""
-        an, frames = Anatomy(self.pattern, h), []
+        if self.tagged is None:
+            return self.q[e].select(*e)
+        return self.tagged[e].where(F.col("tag") == "".join("h" if a in h else "l" for a in e)).select(*e)
+
+    def sorted_piece(self, e, h: frozenset) -> DataFrame:
+        """A crossing piece dealt out by its heavy value and sorted by it and the light one, for merge scans."""
+        x, y = sorted(e, key=lambda a: a not in h)
+        return self.piece(e, h).repartition(x).sortWithinPartitions(x, y)
+
+    def _heavies(self, a: str) -> DataFrame:
+        """Heavy values in the active domain of an attribute."""
+        return self.heavy.where(F.col("attr") == a).select(F.col("val").alias(a))
+
+    def configurations(self, h: frozenset, strategy: str | None = None) -> DataFrame:
+        """Active configurations. 'components': joins inside the connected parts of H, a product only between them;
+        'product': the product of heavy domains, reduced edge by edge; 'small_domain': interval cells, for H = all."""
+        an = Anatomy(self.pattern, h)
+        if strategy is None:
+            strategy = "product" if self.inputs == "textbook" else "small_domain" if h == frozenset(self.pattern.vertices) else "components"
+        key = "configurations", h, strategy
+        if key not in self._made:
+            self._made[key] = self._configurations(an, h, strategy)
+        return self._made[key]
+
+    def _configurations(self, an: Anatomy, h: frozenset, strategy: str) -> DataFrame:
+        self.check_bound(h)
+        if strategy == "small_domain":
+            return cells.small_domain_join({e: self.piece(e, h) for e in an.subsumed}, self.memory)
+        if strategy == "product":
+            out = reduce(DataFrame.crossJoin, [F.broadcast(self._heavies(a)) for a in sorted(h)])
+            for e in an.subsumed:
+                out = out.join(self.piece(e, h), list(e), "left_semi")
+            return out
+        frames = []
         for part in parts(h, an.subsumed):
             inside = [self.piece(e, h) for e in an.subsumed if set(e) <= part]
             if not inside:
                 (a,) = part
-                columns = [self.piece(e, h).select(a) for e in an.crossing if a in e]
-                inside = [columns[0].distinct(), *columns[1:]]
+                inside = [self._heavies(a)]
             frames.append(natural(inside))
         return reduce(DataFrame.crossJoin, frames)
 
+    def check_bound(self, h: frozenset) -> int:
+        """Configurations are no more than the product of heavy domains; a product that no plan could make raises."""
+        bound = 1
+        for a in h:
+            bound *= max(1, self.n_heavy.get(a, 0))
+        if bound > 10 ** 12:
+            raise ValueError(f"up to {bound} configurations of {sorted(h)}: raise the threshold")
+        return bound
+
+    def residual_sizes(self, h: frozenset) -> DataFrame:
+        """``(*H, n_eta)``: tuples that the residual join of each configuration reads."""
+        an, out = Anatomy(self.pattern, h), self.configurations(h)
+        total = F.lit(sum(self.count(e, h) for e in an.light_edges)).cast("long")
+        for i, e in enumerate(an.crossing):
+            (a,) = set(e) & h
+            out = out.join(self.piece(e, h).groupBy(a).agg(F.count("*").alias(f"_n{i}")), a, "left")
+            total = total + F.coalesce(F.col(f"_n{i}"), F.lit(0))
+        return out.select(*sorted(h), total.alias("n_eta"))
+
     def borders(self, h: frozenset) -> dict[str, DataFrame]:
         """For each border attribute the values that meet all of its edges, by configuration."""
+        if ("borders", h) in self._made:
+            return self._made["borders", h]
         an, cfg = Anatomy(self.pattern, h), self.configurations(h)
         out = {}
         for x in sorted(an.border):
@@ -143,6 +225,9 @@ class Decomposition:
                 if x in e:
                     b = b.join(self.piece(e, h).select(x), x, "left_semi")
             out[x] = b.select(*sorted(h), x)
+        if out and len(an.light_edges) > 1:  # read by several edges: made once
+            out = {x: written(b, "border") for x, b in out.items()}
+        self._made["borders", h] = out
         return out
 
     def simplified(self, h: frozenset) -> tuple[dict, dict]:
@@ -150,36 +235,109 @@ class Decomposition:
         an, border = Anatomy(self.pattern, h), self.borders(h) if h else {}
         edges = {}
         for e in an.light_edges:
-            df = self.piece(e, h)
-            for x in e:
-                if x in border:
-                    df = natural([df, border[x]])
+            df, ends = self.piece(e, h), [x for x in e if x in border]
+            if len(ends) == 2:
+                df = self._two_borders(df, e, sorted(h), border)
+            elif ends:
+                df = natural([df, border[ends[0]]])
             edges[e] = df
         return edges, {x: border[x] for x in an.isolated}
 
-    def branch(self, h: frozenset, simplify: bool = True) -> DataFrame:
-        an = Anatomy(self.pattern, h)
-        if not h:
-            frames = [self.piece(e, h) for e in self.pattern.edges]
-        elif simplify:
-            edges, sets = self.simplified(h)
-            frames = [self.configurations(h), *edges.values(), *sets.values()]
-            frames = frames[1:] if len(frames) > 1 else frames  # any of them carries its configuration
+    def _two_borders(self, r: DataFrame, e, h: list[str], border: dict) -> DataFrame:
+        """The batched semi-join: configurations are the sets, named by their heavy values."""
+        x, y = e
+        named = F.struct(*h) if len(h) > 1 else F.col(h[0])
+        s, t = (border[a].select(named.alias("i"), F.col(a).alias(c)) for a, c in ((x, "x"), (y, "y")))
+        if self.inputs == "textbook":
+            found = semijoin.sorted_semijoins(r.toDF("x", "y"), s, t)
         else:
-            frames = [self.configurations(h), *[self.piece(e, h) for e in an.crossing + an.light_edges]]
+            found = semijoin.batched(r.toDF("x", "y"), s, t)
+        names = [F.col(f"i.{a}").alias(a) if len(h) > 1 else F.col("i").alias(a) for a in h]
+        return found.select(*names, F.col("x").alias(x), F.col("y").alias(y))
+
+    def _solve(self, frames: dict, h: list[str]) -> DataFrame:
+        """A connected part of the light graph, for all configurations at once."""
+        if self.solver == "stepwise" or len(frames) == 1:
+            return natural(list(frames.values()))
+        free = [e for e, df in frames.items() if not set(h) <= set(df.columns)] if h else []
+        if self.solver == "auto" and not self._cells_win(frames, free):
+            return natural(list(frames.values()))
+        n = self.size
+        if free:  # edges that no border reaches belong to every configuration
+            cfg = F.broadcast(self.configurations(frozenset(h)))
+            frames = {e: df.crossJoin(cfg) if e in free else df for e, df in frames.items()}
+        return cells.solve_cells(frames, cells.buckets_for(n, self.memory), keys=h, budget=8 * self.memory)
+
+    def _cells_win(self, frames: dict, free: list) -> bool:
+        """Cells where copying all tuples to their cells moves less than the first two-way join would make."""
+        if free or self.tagged is not None:
+            return False  # configurations are few and their pieces reduced: joins are the cheaper way
+        n = self.size
+        copies = n * cells.buckets_for(n, self.memory) ** max(0, len({a for e in frames for a in e}) - 2)
+        two = sorted(frames, key=lambda e: "".join(e))[:2]
+        shared = set(two[0]) & set(two[1])
+        if not shared:
+            return True
+        (a,) = list(shared)[:1]
+        ends = [self.degree.where((F.col("rel") == "".join(e)) & (F.col("attr") == a)).select("val", F.col("deg").cast("double").alias(f"d{i}")) for i, e in enumerate(two)]
+        wedges = ends[0].join(ends[1], "val").agg(F.sum(F.col("d0") * F.col("d1")).alias("n")).first().n or 0
+        return wedges > 64 * copies  # a tuple in a cell costs about as much as so many joined rows
+
+    def branch(self, h: frozenset, simplify: bool = True) -> DataFrame:
+        an, names = Anatomy(self.pattern, h), sorted(h)
+        if not simplify:
+            frames = [self.piece(e, h) for e in an.crossing + an.light_edges]
+            return natural(([self.configurations(h)] if h else []) + frames).select(*self.pattern.vertices)
+        edges, sets = self.simplified(h)
+        solved = []
+        for part in parts({a for e in edges for a in e}, list(edges)):
+            solved.append(self._solve({e: df for e, df in edges.items() if set(e) <= part}, names))
+        frames = [*solved, *sets.values()]
+        if h and not any(set(names) <= set(f.columns) for f in frames):
+            frames = [self.configurations(h), *frames]
         return natural(frames).select(*self.pattern.vertices)
 
+    def count_branch(self, h: frozenset) -> DataFrame:
+        """``occurrences`` of one branch; isolated attributes multiply counts and are never joined."""
+        an, names = Anatomy(self.pattern, h), sorted(h)
+        if not h or not an.isolated:
+            return self.branch(h).agg(F.count("*").alias("results"))
+        edges, sets = self.simplified(h)
+        counts = [s.groupBy(*names).agg(F.count("*").alias(f"_n{i}")) for i, s in enumerate(sets.values())]
+        for part in parts({a for e in edges for a in e}, list(edges)):
+            solved = self._solve({e: df for e, df in edges.items() if set(e) <= part}, names)
+            n = F.count("*").alias(f"_n{len(counts)}")
+            counts.append(solved.groupBy(*names).agg(n) if set(names) <= set(solved.columns) else
+                          self.configurations(h).crossJoin(F.broadcast(solved.agg(n))))  # one row
+        product = reduce(lambda a, b: a * b, [F.col(f"_n{i}") for i in range(len(counts))])
+        return natural(counts).agg(F.coalesce(F.sum(product), F.lit(0)).cast("long").alias("results"))
+
     def result(self, simplify: bool = True, mark: bool = False) -> DataFrame:
         """All results, each in one branch, so no distinct is needed. ``mark`` adds the heavy set as text."""
         out = []
         for h in self.subsets():
             df = self.branch(h, simplify)
             out.append(df.withColumn("heavy_set", F.lit("".join(sorted(h)))) if mark else df)
-        return reduce(DataFrame.unionByName, out) if out else self.branch(frozenset(), simplify)
+        return reduce(DataFrame.unionByName, out) if out else natural([df.limit(0) for df in self.q.values()]).select(*self.pattern.vertices)
+
+    def counts(self) -> DataFrame:
+        """``(heavy_set, results)`` without the results."""
+        return reduce(DataFrame.unionByName, [self.count_branch(h).select(F.lit("".join(sorted(h))).alias("heavy_set"), "results") for h in self.subsets()])
+
+    def materialise_inputs(self, h: frozenset, path: str) -> list[str]:
+        """Configurations and the inputs of all simplified residual joins of H, written below ``path``; returns the folders."""
+        edges, sets = self.simplified(h)
+        frames = {"configurations": self.configurations(h)} | {"".join(e): df for e, df in edges.items()} | {x: df for x, df in sets.items()}
+        for name, df in frames.items():
+            df.write.parquet(f"{path}/{name}")
+        return [f"{path}/{name}" for name in frames]
 
 
-def enumerate_join(q: dict, lam: float, scope: str = "global", simplify: bool = True) -> DataFrame:
-    return Decomposition(q, lam, scope).result(simplify)
+def enumerate_join(q: dict, lam: float | None = None, scope: str = "global", simplify: bool = True, **how) -> DataFrame:
+    if len(q) == 1:  # a join of one relation is the relation
+        ((e, df),) = q.items()
+        return df.select(*sorted(e))
+    return Decomposition(q, lam, scope, **how).result(simplify)
 
 
 def acyclic_join(q: dict, root: str) -> DataFrame:
@@ -203,25 +361,90 @@ def acyclic_join(q: dict, root: str) -> DataFrame:
     return natural([rels[e] for e in order]).select(*sorted(seen))
 
 
-def triangles_sorted(g: DataFrame) -> DataFrame:
-    """Edges directed from low to high degree, wedges by sort-merge, closed by a probe."""
+def oriented(g: DataFrame) -> DataFrame:
+    """``a, b``: edges directed from low to high degree, equal degrees by id."""
     deg = symmetric(g).groupBy("u").agg(F.count("*").alias("d"))
-    e = g.join(deg.toDF("u", "du"), "u").join(deg.toDF("v", "dv"), "v").select(
+    return g.join(deg.toDF("u", "du"), "u").join(deg.toDF("v", "dv"), "v").select(
         F.when(F.struct("du", "u") < F.struct("dv", "v"), F.struct(F.col("u").alias("a"), F.col("v").alias("b")))
         .otherwise(F.struct(F.col("v").alias("a"), F.col("u").alias("b"))).alias("e")).select("e.*")
-    two = e.hint("merge").join(e.withColumnRenamed("b", "c"), "a").where("b < c")
-    closed = two.hint("merge").join(g.toDF("b", "c"), ["b", "c"], "left_semi")
+
+
+def _ascending(found: DataFrame) -> DataFrame:
     low, high = F.least("a", "b", "c"), F.greatest("a", "b", "c")
-    return closed.select(low.alias("v_a"), (F.col("a") + F.col("b") + F.col("c") - low - high).alias("v_b"), high.alias("v_c"))
+    return found.select(low.alias("v_a"), (F.col("a") + F.col("b") + F.col("c") - low - high).alias("v_b"), high.alias("v_c"))
 
 
-def triangles_intersect(g: DataFrame) -> DataFrame:
-    """For each edge the common larger neighbours of its ends, as one array intersection."""
-    lists = g.groupBy("u").agg(F.collect_list("v").alias("n"))
-    return g.join(lists, "u").join(lists.toDF("v", "m"), "v").select(
-        F.col("u").alias("v_a"), F.col("v").alias("v_b"), F.explode(F.array_intersect("n", "m")).alias("v_c"))
+def triangles_sorted(g: DataFrame) -> DataFrame:
+    """Edges directed from low to high degree, wedges by sort-merge, closed by a probe."""
+    e = oriented(g)
+    two = e.hint("merge").join(e.withColumnRenamed("b", "c"), "a").where("b < c")
+    return _ascending(two.hint("merge").join(g.toDF("b", "c"), ["b", "c"], "left_semi"))
 
 
-def audit(df: DataFrame) -> DataFrame:
-    """Rows that are emitted more than once."""
-    return df.groupBy(*df.columns).agg(F.count("*").alias("times")).where("times > 1")
+def triangles_intersect(g: DataFrame) -> DataFrame:
+    """For each edge directed from low to high degree the common partners ahead of its ends, as one array intersection.
+
+    A vertex has no more partners ahead than the root of twice the edges, so lists stay short beside hubs."""
+    e = oriented(g)
+    lists = e.groupBy("a").agg(F.collect_list("b").alias("n"))
+    return _ascending(e.join(lists, "a").join(lists.toDF("b", "m"), "b").select("a", "b", F.explode(F.array_intersect("n", "m")).alias("c")))
+
+
+def relabel_by_degree(g: DataFrame) -> DataFrame:
+    """``vertex, degree, label``: labels from 0 by degree, then id."""
+    deg = symmetric(g).groupBy(F.col("u").alias("vertex")).agg(F.count("*").alias("degree"))
+    key = deg.withColumn("key", F.struct("degree", "vertex"))
+    return cells.ranked(key.select("key"), "key").select("key.vertex", "key.degree", F.col("place").alias("label"))
+
+
+def make_schema_clean(relations: list[DataFrame]) -> list[DataFrame]:
+    """Relations of one schema intersected, unary ones folded into a relation that has their attribute."""
+    by: dict[tuple, DataFrame] = {}
+    for df in relations:
+        key = tuple(sorted(df.columns))
+        df = df.select(*key)
+        by[key] = by[key].intersect(df) if key in by else df.distinct()
+    for key in [k for k in by if len(k) == 1]:
+        holder = next((k for k in by if len(k) == 2 and key[0] in k), None)
+        if holder:
+            by[holder] = by[holder].join(by.pop(key), list(key), "left_semi")
+    return list(by.values())
+
+
+def validate(relations: list[DataFrame]) -> None:
+    """Raises unless all relations are binary and no schema repeats."""
+    seen = set()
+    for df in relations:
+        key = frozenset(df.columns)
+        if len(df.columns) != 2 or len(key) != 2:
+            raise ValueError(f"{df.columns} is no binary schema")
+        if key in seen:
+            raise ValueError(f"{df.columns} repeats: make the query schema-clean first")
+        seen.add(key)
+
+
+def filter_induced(occurrences: DataFrame, g: DataFrame, pattern: Pattern) -> DataFrame:
+    """Occurrences without an edge between vertices that the pattern does not join."""
+    edges = {frozenset(e) for e in pattern.edges}
+    for i, x in enumerate(pattern.vertices):
+        for y in pattern.vertices[i + 1:]:
+            if frozenset((x, y)) not in edges:
+                a, b = f"v_{x.lower()}", f"v_{y.lower()}"
+                occurrences = occurrences.join(symmetric(g).toDF(a, b), [a, b], "left_anti")
+    return occurrences
+
+
+def count_kinds(g: DataFrame, pattern: Pattern) -> DataFrame:
+    """``homomorphisms, injective, occurrences`` of a pattern in one pass over its join."""
+    found = natural(list(to_join(g, pattern, orient=False).values()))
+    names = pattern.vertices
+    distinct = F.size(F.array_distinct(F.array(*names))) == len(names)
+    return found.agg(F.count("*").alias("homomorphisms"), F.count_if(distinct).alias("injective")).withColumn(
+        "occurrences", (F.col("injective") / len(pattern.automorphisms)).cast("long"))
+
+
+def audit(found: DataFrame, expected: DataFrame) -> DataFrame:
+    """One row: tuples emitted more than once, tuples beyond the expected ones, and expected ones that are missing."""
+    times = found.groupBy(*found.columns).agg(F.count("*").alias("times"))
+    both = times.withColumn("f", F.lit(1)).join(expected.withColumn("e", F.lit(1)), found.columns, "full")
+    return both.agg(F.count_if(F.col("times") > 1).alias("repeated"), F.count_if(F.col("e").isNull()).alias("beyond"), F.count_if(F.col("f").isNull()).alias("missing"))

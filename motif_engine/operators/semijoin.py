@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from motif_engine.sources.tables import written
+
 
 def relational(r: DataFrame, s: DataFrame, t: DataFrame) -> DataFrame:
     return r.join(s, "x").join(t, ["i", "y"], "left_semi").select("i", "x", "y")
@@ -20,6 +22,18 @@ def arrays(r: DataFrame, s: DataFrame, t: DataFrame) -> DataFrame:
         F.explode(F.array_intersect("si", "ti")).alias("i"), "x", "y")
 
 
+def batched(r: DataFrame, s: DataFrame, t: DataFrame) -> DataFrame:
+    """All sets in one job: R meets the tuples of every S, which carry the name of their set, and what remains is
+    kept where the same set of T has its other end. No list of sets is gathered, so a value in very many sets stays rows."""
+    return r.join(s, "x").join(t, ["i", "y"], "left_semi").select("i", "x", "y")
+
+
+def sorted_semijoins(r: DataFrame, s: DataFrame, t: DataFrame) -> DataFrame:
+    """The textbook way for all sets in one plan: R is sorted against every S, what remains against every T."""
+    reduced = r.hint("merge").join(s.hint("merge"), "x")
+    return reduced.hint("merge").join(t.hint("merge"), ["i", "y"], "left_semi").select("i", "x", "y")
+
+
 def naive(r: DataFrame, s: DataFrame, t: DataFrame, bound: int = 100) -> DataFrame:
     """The textbook way: two semi-joins for each i. For comparison only; more than ``bound`` sets raise."""
     sets = [x.i for x in s.select("i").distinct().orderBy("i").limit(bound + 1).collect()]
@@ -33,14 +47,29 @@ def naive(r: DataFrame, s: DataFrame, t: DataFrame, bound: int = 100) -> DataFra
 def weight_intervals(r: DataFrame, c: str, lam: int) -> DataFrame:
     """``val, deg, iid``: intervals of fewer than lam + largest degree tuples, at most |R|/lam + 1 of them.
 
-    The running sum has two levels, over runs of 1024 keys and inside a run.
-    """
-    deg = r.groupBy(F.col(c).alias("val")).agg(F.count("*").alias("deg")).withColumn("run", F.shiftright("val", 10))
-    ahead = deg.groupBy("run").agg(F.sum("deg").alias("n")).select(
-        "run", (F.sum("n").over(Window.orderBy("run")) - F.col("n")).alias("ahead"))
-    inside = F.sum("deg").over(Window.partitionBy("run").orderBy("val")) - F.col("deg")
-    return deg.withColumn("inside", inside).join(ahead, "run").select(
-        "val", "deg", F.floor((F.col("ahead") + F.col("inside")) / lam).alias("iid"))
+    The running sum goes part by part of a range partitioning; what comes to the driver is one sum a partition."""
+    deg = r.groupBy(F.col(c).alias("val")).agg(F.count("*").alias("deg"))
+    # written once: another evaluation might cut the range parts elsewhere
+    ordered = written(deg.repartitionByRange("val").sortWithinPartitions("val").withColumn("_part", F.spark_partition_id()), "weights")
+    ahead, at = [], 0
+    for row in ordered.groupBy("_part").agg(F.sum("deg").alias("n")).orderBy("_part").collect():
+        ahead.append((row["_part"], at))
+        at += row.n
+    offsets = F.broadcast(r.sparkSession.createDataFrame(ahead, "_part int, _ahead long"))
+    inside = F.sum("deg").over(Window.partitionBy("_part").orderBy("val")) - F.col("deg")
+    return ordered.withColumn("_inside", inside).join(offsets, "_part").select(
+        "val", "deg", F.floor((F.col("_ahead") + F.col("_inside")) / lam).alias("iid"))
+
+
+def greedy_intervals(degrees: list[int], lam: int) -> list[int]:
+    """The interval of each value when a cut follows as soon as ``lam`` tuples are collected; for tests."""
+    out, seen, at = [], 0, 0
+    for d in degrees:
+        out.append(at)
+        seen += d
+        if seen >= lam:
+            seen, at = 0, at + 1
+    return out
 
 
 def blocks(r: DataFrame, s: DataFrame, t: DataFrame, lam: int) -> DataFrame:

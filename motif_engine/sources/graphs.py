@@ -57,7 +57,80 @@ def reply(spark, d):
     return normalise_edges(c.join(c.select((F.col("a") - 1).alias("a"), F.col("a").alias("b")), "a"))
 
 
-GRAPHS = {"trade": trade, "cosupp": cosupp, "copart": copart, "skew": skew, "session": session, "reply": reply}
+def near(spark, d):
+    """Documents that share a line of 20 or more characters which 2 to 20 documents have."""
+    line = table(spark, d, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.length("line") >= 20).distinct()
+    some = line.groupBy("line").agg(F.count("*").alias("n")).where("n between 2 and 20").select("line")
+    return _shared(line.join(some, "line"), "line", "doc_id")
+
+
+def hrefs(spark, d):
+    """``page_id, target``: local links of pages, each once."""
+    return table(spark, d, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit(HREF), F.lit(1))).alias("target")).distinct()
+
+
+def links(spark, d):
+    """Pages and the local addresses they link to; addresses are numbered in order behind all pages."""
+    from motif_engine.operators.cells import ranked
+
+    pairs = hrefs(spark, d)
+    places = ranked(pairs.select("target").distinct(), "target")
+    return normalise_edges(pairs.join(places, "target").select(F.col("page_id").alias("a"), (F.col("place") + FAR).alias("b")))
+
+
+def knn(spark, d, cosine: float = 0.3, bound: int = 50_000):
+    """Vectors with at least this cosine, block against block; a graph for small tables, larger ones raise."""
+    import numpy as np
+    import pyarrow as pa
+
+    vectors = table(spark, d, "embeddings").where(F.col("embedding").isNotNull()).select(F.col("vec_id").cast("long"), "embedding")
+    n = vectors.count()
+    if n > bound:
+        raise ValueError(f"{n} vectors exceed the bound of {bound}")
+    blocks = max(1, n // 2048)
+    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks))
+    dealt = vectors.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).select(
+        F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "own", "vec_id", "embedding")
+
+    def close(key, t):
+        x = np.array(t.column("embedding").to_pylist(), float)
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        ids, own, (lo, hi) = t.column("vec_id").to_numpy(), t.column("own").to_numpy(), (k.as_py() for k in key)
+        a, b = np.nonzero((x @ x.T >= cosine) & (ids[:, None] < ids[None, :]) & ((own[:, None] != own[None, :]) | (lo == hi)))
+        return pa.table({"a": ids[a], "b": ids[b]})
+
+    return normalise_edges(dealt.groupBy("lo", "hi").applyInArrow(close, "a long, b long"))
+
+
+def attributes(spark, d):
+    """Orders, customers, suppliers, nations, regions, states and priorities, linked by their columns."""
+    return normalise_edges(from_sql(spark, d, ATTRIBUTE_SQL))
+
+
+def terms(spark, d):
+    """``doc_id, term``: words of three or more letters a to z in each document."""
+    return table(spark, d, "documents").select("doc_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]{3,}"), F.lit(0))).alias("term")).distinct()
+
+
+def docterm(spark, d):
+    from motif_engine.operators.cells import ranked
+
+    pairs = terms(spark, d)
+    places = ranked(pairs.select("term").distinct(), "term")
+    return normalise_edges(pairs.join(places, "term").select(F.col("doc_id").alias("a"), (F.col("place") + FAR).alias("b")))
+
+
+#: Local addresses in a page; numbers of the second kind of vertices begin here.
+HREF, FAR = 'href="(/[^"]*)"', 10 ** 10
+_KIND = {k: i * FAR for i, k in enumerate(("order", "customer", "nation", "region", "supplier", "status", "priority"))}
+_node = lambda kind, column: f"CAST({column} AS BIGINT) + {_KIND[kind]}"
+ATTRIBUTE_SQL = " UNION ALL ".join(f"SELECT {_node(*x)} AS a, {_node(*y)} AS b FROM {t}" for x, y, t in (
+    (("order", "o_orderkey"), ("status", "ascii(o_orderstatus)"), "orders"), (("order", "o_orderkey"), ("priority", "ascii(o_orderpriority)"), "orders"),
+    (("order", "o_orderkey"), ("customer", "o_custkey"), "orders"), (("customer", "c_custkey"), ("nation", "c_nationkey"), "customer"),
+    (("nation", "n_nationkey"), ("region", "n_regionkey"), "nation"), (("supplier", "s_suppkey"), ("nation", "s_nationkey"), "supplier")))
+
+GRAPHS = {"trade": trade, "cosupp": cosupp, "copart": copart, "skew": skew, "session": session, "reply": reply, "near": near, "links": links, "knn": knn, "attributes": attributes,
+          "docterm": docterm}
 
 _LI = "lineitem JOIN orders ON l_orderkey = o_orderkey"
 _PAIR = "SELECT least(a, b) AS u, greatest(a, b) AS v FROM ({}) WHERE a <> b"
@@ -69,6 +142,12 @@ GRAPH_SQL = {name: "SELECT DISTINCT u::BIGINT AS u, v::BIGINT AS v FROM (" + _PA
     "copart": _SHARED.format("l_orderkey", "l_partkey", "lineitem"),
     "skew": "SELECT (l_partkey * l_partkey * l_partkey) // (m * m) AS a, (7919 * l_orderkey + 104729 * l_linenumber) % m AS b FROM lineitem, (SELECT max(p_partkey) AS m FROM part)",
     "session": _SHARED.format("date_trunc('hour', ts)", "user_id", "events"),
+    "near": _SHARED.format("line", "doc_id", """(SELECT doc_id, line FROM (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 20
+ AND line IN (SELECT line FROM (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) GROUP BY line HAVING count(*) BETWEEN 2 AND 20))"""),
+    "links": f"SELECT page_id AS a, dense_rank() OVER (ORDER BY target) - 1 + {FAR} AS b FROM (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, '{HREF}', 1)) AS target FROM pages)",
+    "knn": "SELECT x.vec_id AS a, y.vec_id AS b FROM embeddings x JOIN embeddings y ON x.vec_id < y.vec_id WHERE list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]) >= 0.3",
+    "attributes": ATTRIBUTE_SQL,
+    "docterm": f"SELECT doc_id AS a, dense_rank() OVER (ORDER BY term) - 1 + {FAR} AS b FROM (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]{{3,}}')) AS term FROM documents)",
     "reply": "SELECT x.conv_id * 1000 + x.turn AS a, x.conv_id * 1000 + x.turn + 1 AS b FROM conversations x JOIN conversations y ON x.conv_id = y.conv_id AND y.turn = x.turn + 1",
 }.items()}
 
@@ -88,7 +167,11 @@ _BASE = ("lineitem", "orders", "customer", "supplier", "nation")
 
 def relation(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of ``RELATIONS`` as ``(x, y)``."""
-    sql = RELATIONS[name]
+    return from_sql(spark, sf_dir, RELATIONS[name])
+
+
+def from_sql(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
+    """A query over given tables, which are named after FROM and JOIN."""
     return spark.sql(_braced(sql), **{t: table(spark, sf_dir, t) for t in _BASE if t in sql})
 
 
