@@ -1 +1 @@
-
+"""Functions for SQL users."""

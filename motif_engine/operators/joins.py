@@ -165,6 +165,8 @@ class Decomposition:
     def configurations(self, h: frozenset, strategy: str | None = None) -> DataFrame:
         """Active configurations. 'components': joins inside the connected parts of H, a product only between them;
         'product': the product of heavy domains, reduced edge by edge; 'small_domain': interval cells, for H = all."""
+        if not h:  # one empty tuple
+            return self.degree.sparkSession.range(1).toDF("cfg_id")
         an = Anatomy(self.pattern, h)
         if strategy is None:
             strategy = "product" if self.inputs == "textbook" else "small_domain" if h == frozenset(self.pattern.vertices) else "components"
@@ -321,8 +323,9 @@ class Decomposition:
         return reduce(DataFrame.unionByName, out) if out else natural([df.limit(0) for df in self.q.values()]).select(*self.pattern.vertices)
 
     def counts(self) -> DataFrame:
-        """``(heavy_set, results)`` without the results."""
-        return reduce(DataFrame.unionByName, [self.count_branch(h).select(F.lit("".join(sorted(h))).alias("heavy_set"), "results") for h in self.subsets()])
+        """``(heavy_set, results)`` of all branches with results, without listing them where attributes stand alone."""
+        return reduce(DataFrame.unionByName, [self.count_branch(h).select(
+            F.lit("".join(sorted(h))).alias("heavy_set"), "results") for h in self.subsets()]).where("results > 0")
 
     def materialise_inputs(self, h: frozenset, path: str) -> list[str]:
         """Configurations and the inputs of all simplified residual joins of H, written below ``path``; returns the folders."""
