@@ -37,13 +37,14 @@ from motif_engine.llm.words import grams, row_of, slices, word_hashes
 
 #: Labelled rows of the fit; co-training rounds, documents handed over a round, and how sure a view must be;
 #: standard errors between good and bad rows from which a feature takes part.
-LABELLED, ROUNDS, GIVE, SURE, SCREEN = 10_000, 2, 512, 0.9, 4.0
+LABELLED, ROUNDS, GIVE, SURE, SCREEN = 6_000, 2, 512, 0.9, 4.0
 #: Bits of the hashed features of each kind: three-byte grams, folded four-byte grams, words, word pairs; sizes
 #: of the metadata kinds.
 BITS = (8, 9, 8, 7)
 SOURCES, LANGUAGES, HOSTS = 48, 16, 32
 THRESHOLD = 0.5
-STATS = 4
+#: Statistics of a text; bytes of texts whose grams are held at once.
+STATS, SLICE = 4, 125_000
 CONTENT = sum(1 << b for b in BITS) + STATS
 METADATA = SOURCES + LANGUAGES + HOSTS + 3
 _FOLD = np.arange(256, dtype=np.uint8)
@@ -62,13 +63,13 @@ def _events(data: np.ndarray, offsets: np.ndarray):
     n, kinds = len(offsets) - 1, []
     data = np.ascontiguousarray(data)
     three = data[:-2].astype(np.uint32) | data[1:-1].astype(np.uint32) << np.uint32(8) | data[2:].astype(np.uint32) << np.uint32(16)
-    row = np.repeat(np.arange(n), np.diff(offsets))
+    row = np.repeat(np.arange(n, dtype=np.int32), np.diff(offsets))
     inside = row[:-2] == row[2:]
-    kinds.append((row[:-2][inside], (three * np.uint32(0x9E3779B1) >> np.uint32(32 - BITS[0]))[inside].astype(np.int64)))
+    kinds.append((row[:-2][inside], (three * np.uint32(0x9E3779B1) >> np.uint32(32 - BITS[0]))[inside].astype(np.int32)))
     folded = _FOLD[data].astype(np.uint32)
     four = folded[:-3] | folded[1:-2] << np.uint32(8) | folded[2:-1] << np.uint32(16) | folded[3:] << np.uint32(24)
     inside = row[:-3] == row[3:]
-    kinds.append((row[:-3][inside], (four * np.uint32(0x9E3779B1) >> np.uint32(32 - BITS[1]))[inside].astype(np.int64)))
+    kinds.append((row[:-3][inside], (four * np.uint32(0x9E3779B1) >> np.uint32(32 - BITS[1]))[inside].astype(np.int32)))
     h, first = word_hashes(data, offsets, lower=True)
     word_row = row_of(first)
     kinds.append((word_row, (h >> np.uint64(64 - BITS[2])).astype(np.int64)))
@@ -104,7 +105,7 @@ def _metadata(source, lang, url, n_chars) -> np.ndarray:
 
 def content(column: pa.Array):
     """``(first_row, features)`` a slice of texts."""
-    for at, data, offsets in slices(column):
+    for at, data, offsets in slices(column, SLICE):
         kinds, stats = _events(data, offsets)
         n, parts = len(offsets) - 1, []
         for (row, bucket), bits in zip(kinds, BITS):
@@ -254,8 +255,8 @@ def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, rounds: in
 def _scored(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches):
         for b in batches:
-            for i in range(0, len(b), 1024):
-                part = b.slice(i, 1024)
+            for i in range(0, len(b), 256):
+                part = b.slice(i, 256)
                 s = model.score(part.column(1), _meta_rows(part, range(2, 6)))
                 yield pa.RecordBatch.from_arrays([part.column(0), *map(pa.array, s)], names=["doc_id", "quality_score", "text_score", "metadata_score"])
 
@@ -273,8 +274,8 @@ def keep(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFra
 
     def run(batches):
         for b in batches:
-            for i in range(0, len(b), 1024):
-                part = b.slice(i, 1024)
+            for i in range(0, len(b), 256):
+                part = b.slice(i, 256)
                 s, _, _ = model.score(part.column(at["text"]), _meta_rows(part, [at[c] for c in ("source", "lang", "url", "n_chars")]))
                 yield part.filter(pa.array(s >= threshold))
 
