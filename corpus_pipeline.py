@@ -16,7 +16,7 @@ STAGES = [
     ("packing", stages.packed),
 ]
 
-#: Two trained classifiers and a tokenizer have no SQL; tests hold the stages against brute force.
+#: Two trained classifiers and a tokenizer have no SQL; tests/llm/test_pipeline.py holds every stage against brute force.
 ORACLE_SQL = None
 
 
