@@ -16,7 +16,7 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float, steps: int = 200) -> np
     x = np.hstack([x, np.ones((len(x), 1), x.dtype)])
     v = np.ones(x.shape[1], x.dtype)
     for _ in range(12):  # the largest curvature, by power iteration
-        v = x.T @ (x @ (v / np.linalg.norm(v)))
+        v = x.T @ (x @ (v / max(np.linalg.norm(v), 1e-30)))
     size = 1.1 * float(np.linalg.norm(v)) / len(x) / 4 + ridge
     w = last = np.zeros(x.shape[1])
     for t in range(steps):

@@ -33,7 +33,7 @@ from motif_engine.llm.words import grams, mix, row_of, slices, word_hashes
 #: Coordinates, and coordinates a band: at similarity 0.85 a pair shares no band with odds of 7e-9.
 BINS, ROWS = 160, 5
 #: Bytes of sets in a block of a family.
-CAP = 24_000_000
+CAP = 8_000_000
 #: Tasks that a family's rows are dealt to before its blocks are known.
 SALTS = 64
 

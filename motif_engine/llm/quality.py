@@ -153,23 +153,23 @@ class CoTraining:
         self.ready = len(set(y[~held].tolist())) == 2 and len(set(y[held].tolist())) == 2
         if self.ready:
             a, b = (x[~held][y[~held] == v] for v in (0, 1))
-            self.mean, spread = x[~held].mean(0), np.maximum(x[~held].std(0), 1e-3)
-            told = np.abs(a.mean(0) - b.mean(0)) >= SCREEN * spread * np.sqrt(1 / len(a) + 1 / len(b))
-            self.scale = np.where(told, spread, np.inf)  # other features weigh nothing
+            self.mean, self.scale = x[~held].mean(0), np.maximum(x[~held].std(0), 1e-3)
+            told = np.abs(a.mean(0) - b.mean(0)) >= SCREEN * self.scale * np.sqrt(1 / len(a) + 1 / len(b))
+            self.use = np.flatnonzero(told[:CONTENT]), CONTENT + np.flatnonzero(told[CONTENT:])  # other features weigh nothing
             self.held = self._parts(x[held]), y[held]
             self.taught = [[(v, y[~held])] for v in self._parts(x[~held])]
 
     def _parts(self, x: np.ndarray) -> list[np.ndarray]:
-        x = ((x - self.mean) / self.scale).astype(np.float32)
-        return [x[:, :CONTENT], x[:, CONTENT:]]
+        return [((x[:, at] - self.mean[at]) / self.scale[at]).astype(np.float32) for at in self.use]
 
     def train(self) -> None:
         """Both views on what they have been taught, as weights of raw features."""
         self.fitted = [logistic(np.vstack([a for a, _ in t]), np.concatenate([b for _, b in t]), self.ridge) for t in self.taught]
         self.model.views = []
-        for w, at in zip(self.fitted, (slice(0, CONTENT), slice(CONTENT, None))):
-            raw = w[:-1] / self.scale[at]
-            self.model.views.append((raw, float(w[-1] - self.mean[at] @ raw)))
+        for w, at, (begin, end) in zip(self.fitted, self.use, ((0, CONTENT), (CONTENT, CONTENT + METADATA))):
+            raw = np.zeros(CONTENT + METADATA)
+            raw[at] = w[:-1] / self.scale[at]
+            self.model.views.append((raw[begin:end], float(w[-1] - self.mean[begin:end] @ raw[begin:end])))
 
     def hand_over(self, view: int, x: np.ndarray, label: float) -> None:
         """Teach ``view`` documents that the other one is sure of."""
@@ -207,8 +207,16 @@ def _features(docs: DataFrame, few: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(at, len(x)), pa.array([r.tobytes() for r in rows], pa.binary())], names=["doc_id", "x"])
 
     t = _record(docs).join(F.broadcast(few.select("doc_id")), "doc_id").mapInArrow(run, "doc_id long, x binary").groupBy("doc_id").agg(
-        F.min("x").alias("x")).toArrow().sort_by("doc_id")
-    return t.column("doc_id").to_numpy(), np.frombuffer(b"".join(t.column("x").to_pylist()), np.float32).reshape(-1, CONTENT + METADATA)
+        F.min("x").alias("x")).toArrow()
+    x, at = np.empty((len(t), CONTENT + METADATA), np.float32), 0
+    for chunk in t.column("x").chunks:
+        for raw in chunk:
+            x[at] = np.frombuffer(raw.as_buffer(), np.float32)
+            at += 1
+    names = t.column("doc_id").to_numpy()
+    del t
+    order = np.argsort(names, kind="stable")
+    return names[order], x[order]
 
 
 def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, rounds: int = ROUNDS, give: int = GIVE) -> Model:

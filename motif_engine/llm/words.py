@@ -40,7 +40,7 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def slices(column: pa.Array | pa.ChunkedArray, limit: int = 500_000):
+def slices(column: pa.Array | pa.ChunkedArray, limit: int = 250_000):
     """Yield ``(first_row, data, offsets)`` for runs of rows of about ``limit`` bytes; null is empty.
 
     A text longer than ``limit`` forms a slice of its own, so it is never cut.
