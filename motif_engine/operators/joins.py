@@ -109,13 +109,14 @@ class Decomposition:
         self.q, self.memory, self.inputs, self.solver = q, memory, inputs, solver
         self.pattern = Pattern(tuple(q))
         deg = written(degrees(q), "degrees")
-        known = deg.agg(F.max("deg").alias("most"), F.sum("deg").alias("ends")).first()
-        self.size = (known.ends or 0) // 2  # a tuple has two ends
+        known = deg.groupBy("rel", "attr").agg(F.max("deg").alias("most"), F.sum("deg").alias("tuples"), F.count("*").alias("values")).collect()
+        self.known = {(r.rel, r.attr): r for r in known}  # two rows a relation
+        self.size = sum(r.tuples for r in known) // 2  # a tuple has two ends
         lam = max(2, round(iomodel.threshold(self.size, memory))) if lam is None else lam
         self.lam, self.degree = lam, deg
         all_values = deg.groupBy("attr", "val").agg(F.max("deg").alias("deg"))
         heavy = heavy_values(deg, lam, scope)
-        some = (known.most or 0) >= lam
+        some = max((r.most for r in known), default=0) >= lam
         self.heavy = written(heavy, "heavy") if some else heavy.limit(0)
         if some:
             counts = all_values.join(self.heavy.withColumn("h", F.lit(1)), ["attr", "val"], "left").groupBy("attr").agg(
@@ -257,13 +258,26 @@ class Decomposition:
         names = [F.col(f"i.{a}").alias(a) if len(h) > 1 else F.col("i").alias(a) for a in h]
         return found.select(*names, F.col("x").alias(x), F.col("y").alias(y))
 
+    def _stepwise(self, frames: dict) -> DataFrame:
+        """Joins in the order of least growth: from the smallest relation on, the next is the one with the fewest
+        partners a value, and one whose ends are both there comes at once."""
+        size = lambda e, a: self.known[key] if (key := ("".join(e), a)) in self.known else None
+        tuples = {e: r.tuples if (r := size(e, e[0])) else 0 for e in frames}
+        left, order = sorted(frames, key=lambda e: (tuples[e], e)), []
+        while left:
+            bound = {a for e in order for a in e}
+            growth = lambda e: 0 if set(e) <= bound else min((r.tuples / r.values if (r := size(e, a)) else 0 for a in e if a in bound), default=float("inf"))  # noqa: B023, E731
+            order.append(min(left, key=growth) if order else left[0])
+            left.remove(order[-1])
+        return natural([frames[e] for e in order])
+
     def _solve(self, frames: dict, h: list[str]) -> DataFrame:
         """A connected part of the light graph, for all configurations at once."""
         if self.solver == "stepwise" or len(frames) == 1:
-            return natural(list(frames.values()))
+            return self._stepwise(frames)
         free = [e for e, df in frames.items() if not set(h) <= set(df.columns)] if h else []
         if self.solver == "auto" and not self._cells_win(frames, free):
-            return natural(list(frames.values()))
+            return self._stepwise(frames)
         n = self.size
         if free:  # edges that no border reaches belong to every configuration
             cfg = F.broadcast(self.configurations(frozenset(h)))
