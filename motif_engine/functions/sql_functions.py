@@ -5,12 +5,13 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType  # no text form: that needs a session
 
 from motif_engine.plans import iomodel
 from motif_engine.plans.patterns import Pattern
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def edge_cover_number(patterns: pd.Series) -> pd.Series:
     """The fractional edge cover number of patterns such as 'A-B,B-C,A-C'; null for what is no pattern."""
 
@@ -23,7 +24,7 @@ def edge_cover_number(patterns: pd.Series) -> pd.Series:
     return patterns.map(one).astype(float)
 
 
-@F.udtf(returnType="method string, transfers double")
+@F.udtf(returnType=StructType([StructField("method", StringType()), StructField("transfers", DoubleType())]))
 class PatternBounds:
     """``pattern_bounds('A-B,B-C,A-C', edges, memory, block)``: every published bound of one pattern."""
 
@@ -33,7 +34,7 @@ class PatternBounds:
             yield name, float(round(x, 3))
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(StringType())
 def bitset(ids: pd.Series) -> str:
     """A set of small numbers as the hexadecimal form of its bits, lowest first."""
     bits = 0
