@@ -226,33 +226,49 @@ register("agg_global_transitivity", lambda s, d: degree(s, d).agg(F.sum(F.col("d
 
 # --- windows -----------------------------------------------------------------------------------------
 
-_BY = Window.partitionBy(F.col("vertex") % 10)
-register("win_running_degree", lambda s, d: degree(s, d).select("vertex", F.sum("degree").over(_BY.orderBy("vertex").rowsBetween(Window.unboundedPreceding, 0)).alias("running")),
+def _by():  # windows and columns need a session, which comes later
+    return Window.partitionBy(F.col("vertex") % 10)
+
+
+register("win_running_degree", lambda s, d: degree(s, d).select("vertex", F.sum("degree").over(_by().orderBy("vertex").rowsBetween(Window.unboundedPreceding, 0)).alias("running")),
          f"{_G} SELECT vertex, CAST(sum(degree) OVER (PARTITION BY vertex % 10 ORDER BY vertex) AS BIGINT) AS running FROM deg")
-register("win_percent_rank", lambda s, d: degree(s, d).select("vertex", F.rank().over(_BY.orderBy("degree")).cast("long").alias("rank"), F.dense_rank().over(_BY.orderBy("degree")).cast("long").alias("dense"),
-                                                             F.round(F.percent_rank().over(_BY.orderBy("degree")), 6).alias("pct"), F.round(F.cume_dist().over(_BY.orderBy("degree")), 6).alias("cume")),
+register("win_percent_rank", lambda s, d: degree(s, d).select("vertex", F.rank().over(_by().orderBy("degree")).cast("long").alias("rank"), F.dense_rank().over(_by().orderBy("degree")).cast("long").alias("dense"),
+                                                             F.round(F.percent_rank().over(_by().orderBy("degree")), 6).alias("pct"), F.round(F.cume_dist().over(_by().orderBy("degree")), 6).alias("cume")),
          f"{_G} SELECT vertex, rank() OVER w AS rank, dense_rank() OVER w AS dense, round(percent_rank() OVER w, 6) AS pct, round(cume_dist() OVER w, 6) AS cume FROM deg WINDOW w AS (PARTITION BY vertex % 10 ORDER BY degree)")
-register("win_ntile_degree", lambda s, d: degree(s, d).select("vertex", F.ntile(4).over(_BY.orderBy("degree", "vertex")).cast("long").alias("quarter")),
+register("win_ntile_degree", lambda s, d: degree(s, d).select("vertex", F.ntile(4).over(_by().orderBy("degree", "vertex")).cast("long").alias("quarter")),
          f"{_G} SELECT vertex, ntile(4) OVER (PARTITION BY vertex % 10 ORDER BY degree, vertex) AS quarter FROM deg")
-_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
-_SECONDS = F.unix_micros(F.col("ts").cast("timestamp"))
-register("win_lead_gap", lambda s, d: events(s, d).withColumn("t", _SECONDS).select("event_id", (F.lead("t").over(_USER) - F.col("t")).alias("gap")),
+
+
+def _user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+def _micros():
+    return F.unix_micros(F.col("ts").cast("timestamp"))
+
+
+register("win_lead_gap", lambda s, d: events(s, d).withColumn("t", _micros()).select("event_id", (F.lead("t").over(_user()) - F.col("t")).alias("gap")),
          "SELECT event_id, lead(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) - epoch_us(ts) AS gap FROM events")
-_WHOLE = _USER.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-register("win_first_last", lambda s, d: events(s, d).select("user_id", F.first("event_id").over(_WHOLE).alias("first"), F.last("event_id").over(_WHOLE).alias("last"), F.nth_value("event_id", 2).over(_WHOLE).alias("second")).distinct(),
+
+
+def _whole():
+    return _user().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+
+
+register("win_first_last", lambda s, d: events(s, d).select("user_id", F.first("event_id").over(_whole()).alias("first"), F.last("event_id").over(_whole()).alias("last"), F.nth_value("event_id", 2).over(_whole()).alias("second")).distinct(),
          "SELECT DISTINCT user_id, first_value(event_id) OVER w AS first, last_value(event_id) OVER w AS last, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
-register("win_range_frame_value", lambda s, d: events(s, d).withColumn("t", _SECONDS).select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("t").rangeBetween(-3_600_000_000, 0)).alias("last_hour")),
+register("win_range_frame_value", lambda s, d: events(s, d).withColumn("t", _micros()).select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("t").rangeBetween(-3_600_000_000, 0)).alias("last_hour")),
          "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")
-register("win_moving_avg", lambda s, d: events(s, d).select("event_id", F.round(F.avg("value").over(_USER.rowsBetween(-2, 0)), 4).alias("smooth")),
+register("win_moving_avg", lambda s, d: events(s, d).select("event_id", F.round(F.avg("value").over(_user().rowsBetween(-2, 0)), 4).alias("smooth")),
          "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS smooth FROM events")
 register("win_topk_neighbours", lambda s, d: (lambda e: e.withColumn("r", F.row_number().over(Window.partitionBy("u").orderBy(F.desc("degree"), "v"))).where("r <= 2").select("u", "v", F.col("r").cast("long").alias("r")))(
     both(s, d).join(degree(s, d).toDF("v", "degree"), "v")), f"{_G} SELECT u, v, r FROM (SELECT x AS u, y AS v, row_number() OVER (PARTITION BY x ORDER BY degree DESC, y) AS r FROM s JOIN deg ON vertex = y) WHERE r <= 2")
 
 
 def sessions(s: SparkSession, d: str) -> DataFrame:
-    e = events(s, d).withColumn("t", _SECONDS)
-    fresh = (F.col("t") - F.lag("t").over(_USER) > 6 * 3_600_000_000).cast("int")
-    return e.withColumn("n", F.sum(F.coalesce(fresh, F.lit(1))).over(_USER)).groupBy("user_id", F.col("n").alias("session")).agg(one("events"))
+    e = events(s, d).withColumn("t", _micros())
+    fresh = (F.col("t") - F.lag("t").over(_user()) > 6 * 3_600_000_000).cast("int")
+    return e.withColumn("n", F.sum(F.coalesce(fresh, F.lit(1))).over(_user())).groupBy("user_id", F.col("n").alias("session")).agg(one("events"))
 
 
 register("win_sessions", sessions, """SELECT user_id, n AS session, count(*) AS events FROM (SELECT user_id, CAST(sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS BIGINT) AS n
