@@ -8,7 +8,7 @@ values of a configuration); cells of different keys are solved apart.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
-from functools import reduce
+from functools import partial, reduce
 from math import ceil, isqrt
 
 import numpy as np
@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from motif_engine.operators.kernel import local_join
-from motif_engine.sources.tables import written
+from motif_engine.sources.tables import at_once, written
 
 
 def _streams(batches: Iterator[pa.RecordBatch], keys: list[str]):
@@ -142,7 +142,7 @@ def small_domain_join(q: dict, m: int) -> DataFrame:
     """Blocks of interval pairs, one cell for each vector of intervals."""
     width = interval_width(m, len(q))
     names = sorted({a for e in q for a in e})
-    cuts = {a: value_intervals(q, a, width) for a in names}
+    cuts = dict(zip(names, at_once(next(iter(q.values())).sparkSession, [partial(value_intervals, q, a, width) for a in names])))
     sizes = {r.a: r.n for r in reduce(DataFrame.unionByName, [c.agg(F.lit(a).alias("a"), (F.max("iid") + 1).alias("n")) for a, c in cuts.items()]).collect()}
     g = {a: int(sizes[a] or 1) for a in names}
     placed = []

@@ -7,7 +7,7 @@ copied for each configuration but reached by an equi-join on its heavy value.
 
 from __future__ import annotations
 
-from functools import reduce
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,7 +16,7 @@ from motif_engine.operators import cells, semijoin
 from motif_engine.plans import iomodel
 from motif_engine.plans.patterns import Anatomy, Pattern, parts, subsets
 from motif_engine.sources.graphs import symmetric
-from motif_engine.sources.tables import written
+from motif_engine.sources.tables import at_once, written
 
 #: Heavy values are broadcast up to this many; beyond it Spark chooses the join.
 BROADCAST = 1_000_000
@@ -123,7 +123,7 @@ class Decomposition:
                 F.count("h").alias("heavy"), F.count("*").alias("every")).collect()  # one row an attribute
             self.n_heavy = {r.attr: r.heavy for r in counts}
             self.n_light = {r.attr: r.every - r.heavy for r in counts}
-            self.tagged = {e: written(self._tag(e, df), "tagged", ["tag"]) for e, df in q.items()}
+            self.tagged = dict(zip(q, at_once(deg.sparkSession, [partial(written, self._tag(e, df), "tagged", ["tag"]) for e, df in q.items()])))
             each = [df.select(F.lit("".join(e)).alias("rel"), "tag") for e, df in self.tagged.items()]
             self.sizes = {(r.rel, r.tag): r.n for r in reduce(DataFrame.unionByName, each).groupBy("rel", "tag").agg(F.count("*").alias("n")).collect()}
         else:  # nothing is heavy: all tuples are light, and nothing is written
@@ -229,7 +229,7 @@ class Decomposition:
                     b = b.join(self.piece(e, h).select(x), x, "left_semi")
             out[x] = b.select(*sorted(h), x)
         if out and len(an.light_edges) > 1:  # read by several edges: made once
-            out = {x: written(b, "border") for x, b in out.items()}
+            out = dict(zip(out, at_once(cfg.sparkSession, [partial(written, b, "border") for b in out.values()])))
         self._made["borders", h] = out
         return out
 
@@ -330,16 +330,19 @@ class Decomposition:
 
     def result(self, simplify: bool = True, mark: bool = False) -> DataFrame:
         """All results, each in one branch, so no distinct is needed. ``mark`` adds the heavy set as text."""
-        out = []
-        for h in self.subsets():
-            df = self.branch(h, simplify)
-            out.append(df.withColumn("heavy_set", F.lit("".join(sorted(h)))) if mark else df)
+        found = self.subsets()
+        out = at_once(self.degree.sparkSession, [partial(self.branch, h, simplify) for h in found])
+        if mark:
+            out = [df.withColumn("heavy_set", F.lit("".join(sorted(h)))) for h, df in zip(found, out)]
         return reduce(DataFrame.unionByName, out) if out else natural([df.limit(0) for df in self.q.values()]).select(*self.pattern.vertices)
 
     def counts(self) -> DataFrame:
         """``(heavy_set, results)`` of all branches with results, without listing them where attributes stand alone."""
-        return reduce(DataFrame.unionByName, [self.count_branch(h).select(
-            F.lit("".join(sorted(h))).alias("heavy_set"), "results") for h in self.subsets()]).where("results > 0")
+        found = self.subsets()
+        if not found:  # an empty relation beside heavy values
+            return self.degree.sparkSession.createDataFrame([], "heavy_set string, results long")
+        each = at_once(self.degree.sparkSession, [partial(self.count_branch, h) for h in found])
+        return reduce(DataFrame.unionByName, [df.select(F.lit("".join(sorted(h))).alias("heavy_set"), "results") for h, df in zip(found, each)]).where("results > 0")
 
     def materialise_inputs(self, h: frozenset, path: str) -> list[str]:
         """Configurations and the inputs of all simplified residual joins of H, written below ``path``; returns the folders."""

@@ -5,7 +5,10 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 
 _WRITTEN: list[tuple[SparkSession, str]] = []
@@ -38,6 +41,14 @@ def written(df: DataFrame, tag: str, by: list[str] | None = None) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def at_once(spark: SparkSession, calls: list[Callable], width: int = 4) -> list:
+    """Results of independent calls that start jobs of their own, in order; jobs too small for all executors run side by side."""
+    if len(calls) < 2:
+        return [call() for call in calls]
+    with ThreadPoolExecutor(width) as pool:
+        return [f.result() for f in [pool.submit(inheritable_thread_target(spark)(call)) for call in calls]]
+
+
 @atexit.register
 def _cleanup() -> None:
     for spark, path in _WRITTEN:

@@ -46,11 +46,13 @@ def test_variants_of_the_decomposition_agree(graph, how, name):
     g, p = graph[0], CATALOGUE[name]
     q = joins.to_join(g, p)
     want = rows(joins.to_occurrences(joins.binary_plan_join(q), p))
-    assert rows(joins.to_occurrences(joins.enumerate_join(q, 5, **how), p)) == want
+    dec = joins.Decomposition(q, 5, **how)
+    marked = dec.result(mark=True).persist()  # one decomposition serves the results and the counts
+    assert rows(joins.to_occurrences(marked.drop("heavy_set"), p)) == want
     if name == "triangle":
         assert rows(joins.to_occurrences(joins.enumerate_join(q, **how), p)) == want
-        dec = joins.Decomposition(q, 5, **how)
-        assert rows(dec.counts()) == rows(dec.result(mark=True).groupBy("heavy_set").agg(F.count("*")))
+        assert rows(dec.counts()) == rows(marked.groupBy("heavy_set").agg(F.count("*")))
+    marked.unpersist()
 
 
 def test_triangle_listings_agree(graph):
