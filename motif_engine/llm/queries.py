@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from motif_engine.llm import bpe, cross_polytope, html_text, license_scan, minhash, packing, quality, sorted_projection, substring, toxicity
+from motif_engine.llm.oracle import ORACLE_SQL  # noqa: F401 - registered by the entry module
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -68,4 +69,3 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {"op1_html_text": op1_html_text, "op2_packing": op2_packing, "op3_quality": op3_quality, "op4_embedding_dedup": op4_embedding_dedup,
            "op5_license_scan": op5_license_scan, "op7_ann": op7_ann, "op6_substring": op6_substring, "op8_minhash": op8_minhash, "op9_toxicity": op9_toxicity, "op10_bpe": op10_bpe}
-ORACLE_SQL: dict[str, str] = {}
