@@ -31,9 +31,9 @@ WITH texts AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '{_WORD}')
 words AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS place FROM texts),
 windows AS (
   SELECT doc_id, place, hit FROM (
-    SELECT doc_id, unnest(range(1, len(ws) - 11)) AS place,
-      unnest(list_transform(range(1, len(ws) - 11), lambda i: array_to_string(ws[i:i + 12], ' '))) AS hit
-    FROM texts WHERE len(ws) >= 13)),
+    SELECT doc_id, place, count(*) OVER ahead AS n, string_agg(word, ' ') OVER ahead AS hit
+    FROM words WINDOW ahead AS (PARTITION BY doc_id ORDER BY place ROWS BETWEEN CURRENT ROW AND 12 FOLLOWING))
+  WHERE n = 13),
 earliest AS (SELECT hit, min(doc_id) AS low FROM windows GROUP BY hit),
 covered AS (
   SELECT DISTINCT doc_id, place + k AS place
@@ -47,16 +47,19 @@ FROM texts t LEFT JOIN kept k ON k.doc_id = t.doc_id"""
 _NEAR = f"""
 WITH RECURSIVE texts AS (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}'), '{_WORD}') AS ws FROM documents),
-sets AS (
-  SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 3 THEN [array_to_string(ws, ' ')]
-    ELSE list_distinct(list_transform(range(1, len(ws) - 1), lambda i: array_to_string(ws[i:i + 2], ' '))) END AS shingles
-  FROM texts),
-entries AS (SELECT doc_id, len(shingles) AS n, unnest(shingles) AS shingle FROM sets),
+words AS (SELECT doc_id, len(ws) AS total, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS place FROM texts),
+shingled AS (
+  SELECT DISTINCT doc_id, shingle FROM (
+    SELECT doc_id, total, count(*) OVER ahead AS n, place, string_agg(word, ' ') OVER ahead AS shingle
+    FROM words WINDOW ahead AS (PARTITION BY doc_id ORDER BY place ROWS BETWEEN CURRENT ROW AND 2 FOLLOWING))
+  WHERE n = 3 OR (total < 3 AND place = 1)),
+sizes AS (SELECT doc_id, count(*) AS n FROM shingled GROUP BY doc_id),
+entries AS (SELECT doc_id, n, shingle FROM shingled JOIN sizes USING (doc_id)),
 links AS (
   SELECT a.doc_id AS x, b.doc_id AS y FROM entries a JOIN entries b ON a.shingle = b.shingle AND a.doc_id < b.doc_id
   GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 85 * (a.n + b.n - count(*))),
 {_REACH}
-SELECT doc_id, len(shingles)::BIGINT AS n_shingles, coalesce(component, doc_id)::BIGINT AS component_id, coalesce(component, doc_id) = doc_id AS kept
-FROM sets LEFT JOIN lowest l ON l.node = doc_id"""
+SELECT t.doc_id, coalesce(n, 0)::BIGINT AS n_shingles, coalesce(component, t.doc_id)::BIGINT AS component_id, coalesce(component, t.doc_id) = t.doc_id AS kept
+FROM texts t LEFT JOIN sizes s ON s.doc_id = t.doc_id LEFT JOIN lowest l ON l.node = t.doc_id"""
 
 ORACLE_SQL = {"op4_embedding_dedup": _EMBEDDINGS, "op6_substring": _REPEATS, "op8_minhash": _NEAR}
