@@ -274,13 +274,18 @@ def _fit(own: DataFrame, asked: DataFrame, index: Index, k: int, sample: int, ta
     return float(np.quantile(np.concatenate(needed), target, method="higher")) if needed else 1.0
 
 
+def _asked(own: DataFrame, is_query) -> DataFrame:
+    """The queries among the packed vectors: a filter, so that no list of their ids goes through the driver."""
+    return own.withColumnRenamed("id", "vec_id").where(is_query).withColumnRenamed("vec_id", "id")
+
+
 def neighbours(vectors: DataFrame, is_query, k: int = 20, tables: int = TABLES, block: int = BLOCK, sample: int = SAMPLE,
                target: float = TARGET, seed: int = 5) -> DataFrame:
     """``(query_id, rank, vec_id, score)``; ``is_query`` is a condition on ``vec_id``."""
     kind = width(vectors, "embedding")
     vectors = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding")
     own = materialise(packed(vectors, "vec_id", "embedding", kind), "vectors")
-    asked = own.join(vectors.where(is_query).select(F.col("vec_id").alias("id")).distinct(), "id", "left_semi")
+    asked = _asked(own, is_query)
 
     def norms(batches):
         for b in batches:
@@ -294,12 +299,13 @@ def neighbours(vectors: DataFrame, is_query, k: int = 20, tables: int = TABLES,
     found = _search(_points(own, index, range(tables)), _queries(asked, index, range(tables)), index, k, block)
     found = materialise(_top(found, k), "found")
     ranked = found.select("query_id", "rank", "vec_id", "score")
-    # exact way for queries whose probes held too few: all buckets of one table
-    short = asked.join(found.where(F.col("rank") == k).select(F.col("query_id").alias("id")), "id", "left_anti")
+    # exact way for queries whose probes held too few: all buckets of one table; no list of queries is broadcast
+    whole = found.where(F.col("rank") == k).select(F.col("query_id").alias("id"))
+    short = materialise(asked.join(whole.hint("merge"), "id", "left_anti"), "short")
     if short.isEmpty():
         return ranked
     more = _search(_points(own, index, range(1)), _queries(short, index, range(1), True), index, k, block)
-    return ranked.join(short.select(F.col("id").alias("query_id")).distinct(), "query_id", "left_anti").select(ranked.columns).unionByName(
+    return ranked.join(short.select(F.col("id").alias("query_id")).distinct().hint("merge"), "query_id", "left_anti").select(ranked.columns).unionByName(
         _top(more, k).select(ranked.columns))
 
 

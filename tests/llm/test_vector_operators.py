@@ -117,6 +117,13 @@ def test_neighbours_of_few_rows_are_exact(spark):
     assert cross_polytope.neighbours(_frame(spark, x).limit(0), "vec_id % 20 = 0", 20).count() == 0
 
 
+def test_queries_are_taken_without_a_list_of_their_ids(spark):
+    own = spark.range(100).selectExpr("id", "cast(id as binary) as vec")
+    asked = cross_polytope._asked(own, "vec_id % 20 = 0")
+    assert sorted(r.id for r in asked.collect()) == [0, 20, 40, 60, 80] and asked.columns == ["id", "vec"]
+    assert "Join" not in asked._jdf.queryExecution().toString()
+
+
 def test_neighbours_of_repeated_ids_and_other_dimensions(spark):
     rows = [(20, [1.0, 0.0]), (20, [0.0, 1.0]), (1, [0.9, 0.1]), (1, [0.2, 0.8]), (2, [1.0, 1.0, 1.0]), (40, [1.0, 1.0, 0.0]), (60, [1.0])]
     vectors = spark.createDataFrame([(i, [float(c) for c in v], 1, 2, 3) for i, v in rows], SHAPE)
