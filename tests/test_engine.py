@@ -71,6 +71,16 @@ def test_configurations_by_all_strategies(graph):
     assert rows(dec.configurations(frozenset("ABC"), "small_domain")) == rows(dec.configurations(frozenset("ABC"), "product").select("A", "B", "C"))
 
 
+def test_only_products_of_heavy_domains_are_bounded(graph):
+    """Joins inside connected parts and interval cells make no product, so very many heavy values do not stop them."""
+    dec = joins.Decomposition(joins.to_join(graph[0], TRIANGLE, orient=False), 6)
+    want = rows(dec.counts())
+    dec.n_heavy, dec._made = dict.fromkeys("ABC", 50_000), {}
+    assert rows(dec.counts()) == want
+    with pytest.raises(ValueError):
+        dec.configurations(frozenset("ABC"), "product")
+
+
 def test_no_heavy_attribute_has_one_empty_configuration(graph):
     dec = joins.Decomposition(joins.to_join(graph[0], TRIANGLE), 6)
     assert rows(dec.configurations(frozenset())) == [(0,)]
