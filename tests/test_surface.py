@@ -1,6 +1,8 @@
 """Surface queries whose work at size is told from small tables."""
 
+import pytest
 
+from motif_engine import catalogue_queries as catalogue
 from motif_engine import surface_queries as surface
 from motif_engine.sources.graphs import normalise_edges
 
@@ -13,3 +15,12 @@ def test_wedges_are_counted_without_pairs(spark, monkeypatch):
         assert sorted(map(tuple, df.collect())) == [(0, 2999 * 2998 // 2), (7, 1)]
         assert "(v#" not in df._jdf.queryExecution().optimizedPlan().toString().split("Join")[1].split("\n")[0]  # no pair of partners is compared
     g.unpersist()
+
+
+@pytest.mark.parametrize("module, name, tables", [
+    (surface, "gen_complete_triangles", {"supplier"}), (catalogue, "pattern_facts", {"orders"}),
+    (surface, "udf_edge_cover", {"orders"}), (surface, "udtf_pattern_bounds", {"lineitem"})])
+def test_facts_and_functions_run_on_a_given_table(spark, module, name, tables):
+    df = module.QUERIES[name](spark, "/root/testdata/sf0.001")
+    assert {f.split(".parquet")[0].rsplit("/", 1)[1] for f in df.inputFiles()} == tables
+    assert df.count()
