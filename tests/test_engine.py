@@ -162,3 +162,27 @@ def test_every_query_has_a_name_of_its_own():
     modules = (catalogue_queries, method_queries, surface_queries, stream_queries)
     assert len({n for m in modules for n in m.QUERIES}) == sum(len(m.QUERIES) for m in modules)
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
+
+
+SIZES = {("A", "B"): 15_000, ("C", "B"): 1_000, ("D", "C"): 580_000, ("A", "D"): 599_000}
+
+
+def test_buckets_follow_the_sizes_of_relations():
+    """Equal buckets copy each tuple of this cycle to 81 cells."""
+    g = cells.shares_for(SIZES, 1 << 14)
+    copies = sum(n * int(np.prod([g[a] for a in g if a not in e])) for e, n in SIZES.items())
+    assert copies < 5 * sum(SIZES.values())
+    assert sum(n / (g[x] * g[y]) for (x, y), n in SIZES.items()) <= 1 << 14
+    assert cells.shares_for({("A", "B"): 0, ("B", "C"): 0}, 8) == {"A": 1, "B": 1, "C": 1}
+
+
+def test_chains_take_the_relation_with_fewest_partners(spark):
+    partners = {"AB": 600, "CB": 40, "DC": 29, "AD": 30}
+    order = joins.least_growth(list(SIZES), SIZES, lambda e, a: partners["".join(e)])
+    assert order == [("C", "B"), ("D", "C"), ("A", "D"), ("A", "B")]
+    assert joins.least_growth(list(SIZES), SIZES, lambda e, a: partners["".join(e)], frozenset("B"))[0] == ("C", "B")
+    r = lambda n, k, *c: spark.range(n).selectExpr(f"id as {c[0]}", f"id % {k} as {c[1]}")
+    q = {("A", "B"): r(40, 4, "A", "B"), ("C", "B"): r(8, 4, "C", "B"), ("D", "C"): r(30, 8, "D", "C"), ("A", "D"): r(40, 30, "A", "D")}
+    assert rows(joins.ordered_plan_join(q)) == rows(joins.binary_plan_join(q)) == rows(cells.solve_cells(q, cells.shares_for(joins.input_sizes(q), 16)))
+    dec = joins.Decomposition(q, 8)
+    assert rows(dec.result(simplify=False)) == rows(dec.result()) == rows(joins.binary_plan_join(q))
