@@ -112,9 +112,8 @@ def profile(docs: DataFrame, window: int) -> DataFrame:
 
 
 def _segments(window: int, combined: bool = False):
-    """Segments of affected documents: ``(doc_id, d1, start, shard, windows, tokens)``; ``d1`` is 0 where
-    all texts of an id are equal. ``combined``: equal segments of a slice as one, ``(shard, windows, tokens, low, high)``
-    with the smallest and largest document."""
+    """Segments of affected documents, equal ones of a slice as one: ``(shard, tokens, held)`` with every place that
+    holds it, see ``_held``. ``combined``: ``(shard, windows, tokens, low, high)`` with the smallest and largest document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -156,15 +155,54 @@ def _segments(window: int, combined: bool = False):
                     yield from t.group_by(["shard", "windows", "tokens"]).aggregate([("doc_id", "min"), ("doc_id", "max")]).rename_columns(
                         ["shard", "windows", "tokens", "low", "high"]).to_batches()
                     continue
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(ids[rows[begin]]), pa.array(digest[rows[begin]]), pa.array(start - first[rows[begin]]),
-                     pa.array(shard.view(np.int64)), pa.array(count), pa.array(tokens, pa.binary())],
-                    names=["doc_id", "d1", "start", "shard", "windows", "tokens"])
+                held = np.stack((ids[rows[begin]], digest[rows[begin]], start - first[rows[begin]]), 1)
+                t = pa.table({"shard": shard.view(np.int64), "tokens": pa.array(tokens, pa.binary()), "at": np.arange(len(begin))})
+                t = t.group_by(["shard", "tokens"], use_threads=False).aggregate([("at", "list")]).combine_chunks()
+                for part in t.to_batches():
+                    yield pa.RecordBatch.from_arrays([part.column("shard"), part.column("tokens"), _held(held, part.column("at_list"))], names=["shard", "tokens", "held"])
 
     return run
 
 
-_SEGMENT = "doc_id long, d1 long, start long, shard long, windows long, tokens binary"
+_SEGMENT = "shard long, tokens binary, held binary"
+#: Places of windows that are unfolded at once.
+PLACES = 1_000_000
+
+
+def _held(held: np.ndarray, at: pa.ListArray) -> pa.Array:
+    """Lists of rows ``(doc_id, d1, start)`` as bytes; ``d1`` is 0 where all texts of an id are equal."""
+    size = held.shape[1] * 8
+    raw = np.ascontiguousarray(held[at.flatten().to_numpy()]).astype("<i8")
+    edge = np.concatenate(([0], np.cumsum(at.value_lengths().to_numpy()))) * size
+    return pa.Array.from_buffers(pa.binary(), len(at), [None, pa.py_buffer(edge.astype(np.int32)), pa.py_buffer(raw)])
+
+
+def _spots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``(doc_id, d1, at)``: places of windows that a smaller document has, from ``(held, first_docs)`` of segments."""
+    for b in batches:
+        raw, lists = b.column("held"), b.column("first_docs")
+        sizes = np.array(raw.to_pylist(), object)
+        flat = np.frombuffer(b"".join(sizes), "<i8").reshape(-1, 3)
+        owner = np.repeat(np.arange(len(b)), [len(x) // 24 for x in sizes])
+        firsts, count = lists.flatten().to_numpy(), lists.value_lengths().to_numpy()
+        begin = np.cumsum(count) - count
+        total, done = np.cumsum(count[owner]), 0
+        while done < len(owner):
+            end = max(done + 1, int(np.searchsorted(total, (total[done - 1] if done else 0) + PLACES, "right")))
+            who, n = owner[done:end], count[owner[done:end]]
+            entry = np.repeat(np.arange(done, end), n)
+            i = np.arange(len(entry)) - np.repeat(np.cumsum(n) - n, n)
+            hit = firsts[np.repeat(begin[who], n) + i] < flat[entry, 0]
+            entry, place = entry[hit], (flat[entry, 2] + i)[hit]
+            done = end
+            if not len(entry):
+                continue
+            order = np.lexsort((place, flat[entry, 1], flat[entry, 0]))
+            doc, d1, place = flat[entry, 0][order], flat[entry, 1][order], place[order]
+            cut = np.flatnonzero(_changes(doc, d1))
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(doc[cut]), pa.array(d1[cut]), pa.ListArray.from_arrays(pa.array(np.append(cut, len(doc)), pa.int32()), pa.array(place))],
+                names=["doc_id", "d1", "at"])
 
 
 def _index_shards(window: int, tokens_a_shard: int):
@@ -307,16 +345,15 @@ def removals(docs: DataFrame, window: int, frequent: int, alike: int = ALIKE) ->
     discard(full)
 
     keys = (F.xxhash64(F.lit(1), "tokens", "shard").alias("s1"), F.xxhash64(F.lit(2), "shard", "tokens").alias("s2"))
-    pieces = affected.mapInArrow(_segments(window), _SEGMENT).select("doc_id", "d1", "start", *keys)
+    # a segment that many documents of a slice have is joined once, and unfolded to their places behind the join
+    pieces = affected.mapInArrow(_segments(window), _SEGMENT).select("held", *keys)
     # combined in each slice, dealt out once by shard, and combined again where they meet
     distinct = affected.mapInArrow(_segments(window, True), "shard long, windows long, tokens binary, low long, high long").repartition(
         "shard").groupBy("shard", "windows", "tokens").agg(F.min("low").alias("low"), F.max("high").alias("high"))
     found = materialise(
         distinct.select("shard", "windows", "tokens", *keys, "low", "high").sortWithinPartitions("shard")
         .mapInArrow(_index_shards(window, SHARD), "s1 long, s2 long, first_docs array<long>"), "found")
-    spots = pieces.select("doc_id", "d1", "start", "s1", "s2").join(found, ["s1", "s2"]).select(
-        "doc_id", "d1", F.expr("transform(filter(transform(first_docs, (d, i) -> struct(d as d, i as i)), x -> x.d < doc_id), x -> start + x.i)").alias("at")
-    ).where(F.size("at") > 0).groupBy("doc_id", "d1").agg(F.flatten(F.collect_set("at")).alias("places")).groupBy("doc_id").agg(
+    spots = pieces.join(found, ["s1", "s2"]).select("held", "first_docs").mapInArrow(_spots, "doc_id long, d1 long, at array<long>").groupBy("doc_id", "d1").agg(F.flatten(F.collect_set("at")).alias("places")).groupBy("doc_id").agg(
         F.collect_list(F.struct("d1", "places")).alias("at"))
     return own, affected.select("doc_id", "text"), spots
 

@@ -146,6 +146,23 @@ def test_repeats_under_a_frequent_anchor(spark, monkeypatch, frequent, alike):
     _check_repeats(spark, rows + [(50 + i, " ".join(shared)) for i in range(10)], frequent)
 
 
+def test_a_passage_of_many_documents_is_joined_once_a_slice():
+    passage = " ".join(f"w{i}" for i in range(20))
+    docs = [f"own{d} {passage} end{d}" for d in range(50)]
+    h = [substring.word_hashes(*(lambda t: (np.frombuffer(t, np.uint8), np.array([0, len(t)])))(x.encode()))[0] for x in docs]
+    shared = sorted(set.intersection(*({int(a) for a in substring.anchors(x)} for x in h)))
+    lists = pa.array([np.array(shared, np.uint64).view(np.int64).tolist()] * 50, pa.list_(pa.int64()))
+    none = pa.array([[]] * 50, pa.list_(pa.int64()))
+    batch = pa.RecordBatch.from_arrays([pa.array(range(50)), pa.array(docs), none, lists, pa.array([False] * 50)], names=["doc_id", "text", "anchors", "frequent", "several"])
+    found = pa.Table.from_batches(substring._segments(13)(iter([batch])))
+    places = [np.frombuffer(x, "<i8").reshape(-1, 3) for x in found.column("held").to_pylist()]
+    most = max(places, key=len)
+    assert sorted(most[:, 0].tolist()) == list(range(50))  # one row for all documents of the slice
+    spots = pa.Table.from_batches(substring._spots(iter([pa.RecordBatch.from_arrays([pa.array([most.tobytes()]), pa.array([[0]])], names=["held", "first_docs"])])))
+    assert spots.column("doc_id").to_pylist() == list(range(1, 50))
+    assert spots.column("at").to_pylist() == [[int(most[0, 2])]] * 49
+
+
 def test_licenses(spark):
     rows = [(1, "The MIT License. See also mit-license, MIT  license"), (2, "gnu General Public License and apache LICENSE"), (3, None), (4, ""),
             (5, "mit"), (6, "permitted mit é license"), (7, "the mit license " * 5000), (7, "the mit license"),
