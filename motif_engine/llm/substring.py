@@ -341,8 +341,11 @@ def removals(docs: DataFrame, window: int, frequent: int, alike: int = ALIKE) ->
     wanted = each.select("doc_id", "anchor").join(repeated, "anchor").groupBy("doc_id").agg(
         F.collect_list("anchor").alias("anchors"), F.collect_list(F.when(F.col("frequent"), F.col("anchor"))).alias("frequent"))
     texts = own.groupBy("doc_id").agg(F.bool_and("copy").alias("copy"), (F.min("d1") < F.max("d1")).alias("several")).where("not copy").drop("copy")
-    affected = materialise(docs.join(wanted.join(texts, "doc_id"), "doc_id").select("doc_id", "text", "anchors", "frequent", "several"), "affected")
+    # written before the texts are dealt out, so shuffled anchors, profile and texts never lie on disk together
+    wanted = materialise(wanted.join(texts, "doc_id"), "wanted")
     discard(full)
+    affected = materialise(docs.join(wanted, "doc_id").select("doc_id", "text", "anchors", "frequent", "several"), "affected")
+    discard(wanted)
 
     keys = (F.xxhash64(F.lit(1), "tokens", "shard").alias("s1"), F.xxhash64(F.lit(2), "shard", "tokens").alias("s2"))
     # a segment that many documents of a slice have is joined once, and unfolded to their places behind the join

@@ -353,3 +353,11 @@ def test_main_text_of_generated_pages_against_their_parts():
         page = (f"<html><head><title>{words(3)}</title><style>p{{}}</style></head><body><nav><ul>{menu}</ul></nav><div class='{rng.choice(['ad', 'sidebar', 'cookie-notice'])}'>"
                 f"{html.escape(words(9))}</div><article><h1>{html.escape(title)}</h1>{body}</article><footer>{html.escape(words(6))}</footer></body></html>")
         assert html_text.main_text(page) == "\n\n".join([title, *parts])
+
+
+def test_the_profile_is_gone_before_texts_are_dealt_out(spark, monkeypatch):
+    steps, write, drop = [], substring.materialise, substring.discard
+    monkeypatch.setattr(substring, "materialise", lambda df, tag: (steps.append(tag), write(df, tag))[1])
+    monkeypatch.setattr(substring, "discard", lambda df: (steps.append("discard"), drop(df))[1])
+    assert substring.remove_repeats(_frame(spark, _passages())).where("n_removed > 0").count()
+    assert steps.index("wanted") < steps.index("discard") < steps.index("affected")
