@@ -50,3 +50,43 @@ def test_semijoins_agree(spark):
 def test_empty_graph(spark):
     g = spark.createDataFrame([], "u long, v long")
     assert joins.enumerate_join(joins.to_join(g, CATALOGUE["triangle"]), 3).count() == 0
+
+
+def test_packed_tuples_keep_any_long():
+    import numpy as np
+
+    for top in (5, 2 ** 31 - 1, 2 ** 31, 2 ** 62):
+        x, y = np.array([0, -3, top]), np.array([top, 1, 2])
+        both = cells.bytes_to_pairs([cells.pairs_to_bytes(x, y), cells.pairs_to_bytes(y, x)])
+        assert both[0].tolist() == [*x.tolist(), *y.tolist()] and both[1].tolist() == [*y.tolist(), *x.tolist()]
+
+
+def test_a_tuple_is_copied_to_tasks_and_not_to_every_small_cell():
+    sizes = dict.fromkeys([("A", "B"), ("A", "C"), ("B", "C")], 3_000_000)
+    w = cells.gathered(dict.fromkeys("ABC", 188), sizes, cells.TASK)
+    assert -(-188 // w) == 4  # 64 tasks, 4 copies a tuple instead of 188
+    assert cells.gathered(dict.fromkeys("ABC", 5), sizes, 1 << 16) == 1  # tasks that are full already stay
+
+
+@pytest.mark.parametrize("task", [4, 1 << 22])
+def test_triangles_of_cells_larger_and_smaller_than_a_task(graph, monkeypatch, task):
+    from motif_engine.functions import kernels
+
+    g, edges = graph
+    monkeypatch.setattr(cells, "TASK", task)
+    monkeypatch.setattr(kernels, "TASK", task)
+    want = brute(edges, CATALOGUE["triangle"])
+    q = joins.to_join(g, CATALOGUE["triangle"])
+    for found in (kernels.kernel_triangles(g, 16), cells.triangles_by_colour(g, 2), cells.triangles_by_pivot(g, 2),
+                  joins.to_occurrences(cells.small_domain_join(q, 4), CATALOGUE["triangle"])):
+        rows = [tuple(r) for r in found.select("v_a", "v_b", "v_c").collect()]
+        assert len(rows) == len(want) and set(rows) == want
+
+
+def test_cells_are_taken_where_a_join_would_leave_more_on_disk(graph, monkeypatch):
+    d = joins.Decomposition(joins.to_join(graph[0], CATALOGUE["triangle"]), 100)
+    frames = {e: d.piece(e, frozenset()) for e in d.pattern.edges}
+    assert not d._cells_win(frames, [])
+    monkeypatch.setattr(joins, "SHUFFLED", 1)
+    monkeypatch.setattr(cells, "buckets_for", lambda n, m: 0)  # no copies
+    assert d._cells_win(frames, [])
