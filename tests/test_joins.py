@@ -90,3 +90,14 @@ def test_cells_are_taken_where_a_join_would_leave_more_on_disk(graph, monkeypatc
     monkeypatch.setattr(joins, "SHUFFLED", 1)
     monkeypatch.setattr(cells, "buckets_for", lambda n, m: 0)  # no copies
     assert d._cells_win(frames, [])
+
+
+def test_open_wedges_against_brute_force(graph):
+    from motif_engine import catalogue_queries
+
+    g, edges = graph
+    near = {frozenset(e) for e in edges}
+    want = sum(frozenset((a, c)) not in near for a, _, c in brute(edges, CATALOGUE["wedge"]))
+    found = catalogue_queries.open_wedges(g)
+    assert found.first().induced == want > 0
+    assert catalogue_queries.open_wedges(g.limit(0)).first().induced == 0
