@@ -8,12 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from motif_engine import catalogue_queries as base
-from motif_engine.operators import cells, joins, semijoin
+from motif_engine.operators import cells, counting, joins, semijoin
 from motif_engine.plans import iomodel
 from motif_engine.plans.patterns import CATALOGUE, TRIANGLE, Anatomy, Pattern, path, star, subsets
 from motif_engine.sources import graphs
 from motif_engine.sources.graphs import GRAPH_SQL, GRAPHS, RELATIONS, relation, symmetric
-from motif_engine.sources.tables import fresh_path
+from motif_engine.sources.tables import fresh_path, written
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -127,25 +127,30 @@ register("schema_clean_join", unclean, f"""SELECT p.x AS v_p, p.y AS v_s, n.y AS
 LAM = 300
 
 
-def anatomy_totals(make, lam: int, scope: str = "global"):
-    """For every heavy set: configurations, and tuples of residual joins, border sets and simplified relations over all of them."""
+def anatomy_totals(make):
+    """For every heavy set: configurations, and tuples of residual joins, border sets and simplified relations over all of
+    them, counted without listing them; one row a quantity comes to the driver."""
+    return lambda s, d: s.createDataFrame(make(s, d).totals(), "heavy_set string, quantity string, tuples long")
 
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        dec = joins.Decomposition(make(spark, d), lam, scope)
-        rows = []
-        for h in dec.subsets():
-            if h and h != frozenset(dec.pattern.vertices):
-                edges, _ = dec.simplified(h)
-                one = lambda what, df: df.agg(F.count("*").alias("tuples")).select(F.lit("".join(sorted(h))).alias("heavy_set"), F.lit(what).alias("quantity"), "tuples")  # noqa: B023, E731
-                rows.append(one("configurations", dec.configurations(h)))
-                rows.append(dec.residual_sizes(h).agg(F.coalesce(F.sum("n_eta"), F.lit(0)).alias("tuples")).select(
-                    F.lit("".join(sorted(h))).alias("heavy_set"), F.lit("residual").alias("quantity"), "tuples"))
-                rows += [one(f"border {x}", b) for x, b in dec.borders(h).items()]
-                rows += [one(f"edge {''.join(e)}", edges[e]) for e in edges if set(e) & Anatomy(dec.pattern, h).border]
-        empty = spark.createDataFrame([], "heavy_set string, quantity string, tuples long")
-        return reduce(DataFrame.unionByName, rows, empty)
 
-    return run
+def graph_sizes(graph: str, pattern: Pattern, lam: int):
+    """All edges of the pattern read one relation, which is split and written once."""
+
+    def make(spark: SparkSession, d: str) -> counting.Sizes:
+        one = ("A", "B")
+        dec = joins.Decomposition({one: symmetric(written(GRAPHS[graph](spark, d), "graph")).toDF(*one)}, lam)
+        return counting.Sizes(dec, pattern, dict.fromkeys(pattern.edges, one), symmetric=True)
+
+    return make
+
+
+def typed_sizes(name: str, lam: int):
+    def make(spark: SparkSession, d: str) -> counting.Sizes:
+        q = {e: written(df, "relation") for e, df in base.typed(spark, d, name).items()}
+        dec = joins.Decomposition(q, lam, "attribute")
+        return counting.Sizes(dec, dec.pattern, {e: e for e in q})
+
+    return make
 
 
 def anatomy_sql(pattern: Pattern, sources: dict, ctes: str, lam: int, scope: str = "global") -> str:
@@ -198,8 +203,7 @@ def anatomy_sql(pattern: Pattern, sources: dict, ctes: str, lam: int, scope: str
 
 
 def graph_anatomy(graph: str, pattern: Pattern, lam: int) -> tuple:
-    make = lambda s, d: joins.to_join(GRAPHS[graph](s, d), pattern, orient=False)
-    return anatomy_totals(make, lam), anatomy_sql(pattern, dict.fromkeys(pattern.edges, "s"), both_ways(graph), lam)
+    return anatomy_totals(graph_sizes(graph, pattern, lam)), anatomy_sql(pattern, dict.fromkeys(pattern.edges, "s"), both_ways(graph), lam)
 
 
 for _p, _lam in (("triangle", 150), ("c4", LAM), ("star3", LAM), ("diamond", LAM)):
@@ -210,7 +214,7 @@ def typed_anatomy(name: str, lam: int) -> tuple:
     pattern, names = base.TYPED[name]
     flip = lambda r: f"SELECT y AS x, x AS y FROM ({RELATIONS[r]})" if (name, r) in base._FLIP else RELATIONS[r]
     ctes = ", ".join(f"{r} AS MATERIALIZED ({flip(r)})" for r in names)
-    return (anatomy_totals(lambda s, d: base.typed(s, d, name), lam, "attribute"), anatomy_sql(pattern, dict(zip(pattern.edges, names)), ctes, lam, "attribute"))
+    return (anatomy_totals(typed_sizes(name, lam)), anatomy_sql(pattern, dict(zip(pattern.edges, names)), ctes, lam, "attribute"))
 
 
 register("anatomy_typed_c4", *typed_anatomy("typed_c4", 515))

@@ -186,3 +186,39 @@ def test_chains_take_the_relation_with_fewest_partners(spark):
     assert rows(joins.ordered_plan_join(q)) == rows(joins.binary_plan_join(q)) == rows(cells.solve_cells(q, cells.shares_for(joins.input_sizes(q), 16)))
     dec = joins.Decomposition(q, 8)
     assert rows(dec.result(simplify=False)) == rows(dec.result()) == rows(joins.binary_plan_join(q))
+
+
+@pytest.mark.parametrize("strip", [1, 7, 10_000])
+@pytest.mark.parametrize("text", ODD)
+def test_kernel_counts_without_listing(text, strip):
+    edges, rng = Pattern.parse(text).edges, np.random.default_rng(4)
+    names = sorted({a for e in edges for a in e})
+    rel = {e: tuple(np.unique(rng.integers(0, 8, (25, 2)), axis=0).T) for e in edges}
+    weights = {a: (np.arange(1, 8), rng.integers(1, 2 ** 40 if a == "A" else 4, 7)) for a in names[:2]}
+    of = {a: dict(zip(*(c.tolist() for c in w))) for a, w in weights.items()}
+    found = [dict(zip(names, t)) for c in kernel.local_join(rel, names) for t in zip(*(x.tolist() for x in c))]
+    assert found and kernel.local_count(rel, names, strip=strip) == len(found)
+    assert kernel.local_count(rel, names, weights, strip) == sum(of["A"].get(t["A"], 0) * of["B"].get(t["B"], 0) for t in found)
+
+
+@pytest.mark.parametrize("name", ["triangle", "c4", "diamond", "tailed", "star3"])
+def test_sizes_of_a_decomposition_are_counted_as_listed(spark, monkeypatch, name):
+    """The tables themselves are listed by ``Decomposition``; counting them may not make them."""
+    from motif_engine.operators import counting
+    from motif_engine.sources.graphs import symmetric
+
+    rng = random.Random(2)
+    g = normalise_edges(spark.createDataFrame([(1, v) for v in range(3, 9)] + [(2, v) for v in range(1, 7)] + [(rng.randrange(10), rng.randrange(10)) for _ in range(12)], "a long, b long")).persist()
+    p, one = CATALOGUE[name], ("A", "B")
+    dec = joins.Decomposition(joins.to_join(g, p, orient=False), 6)
+    want = []
+    for h in dec.subsets():
+        if h and h != frozenset(p.vertices):
+            an, of = Anatomy(p, h), "".join(sorted(h))
+            edges, _ = dec.simplified(h)
+            want += [(of, "configurations", dec.configurations(h).count()), (of, "residual", dec.residual_sizes(h).agg(F.coalesce(F.sum("n_eta"), F.lit(0))).first()[0])]
+            want += [(of, f"border {x}", b.count()) for x, b in dec.borders(h).items()] + [(of, f"edge {''.join(e)}", edges[e].count()) for e in edges if set(e) & an.border]
+    monkeypatch.setattr(joins.Decomposition, "simplified", lambda *a: pytest.fail("listed"))
+    monkeypatch.setattr(joins.Decomposition, "borders", lambda *a: pytest.fail("listed"))
+    found = counting.Sizes(joins.Decomposition({one: symmetric(g).toDF(*one)}, 6), p, dict.fromkeys(p.edges, one), symmetric=True).totals()
+    assert sorted(found) == sorted(want) and max(n for *_, n in found) > 0
