@@ -101,3 +101,19 @@ def test_open_wedges_against_brute_force(graph):
     found = catalogue_queries.open_wedges(g)
     assert found.first().induced == want > 0
     assert catalogue_queries.open_wedges(g.limit(0)).first().induced == 0
+
+
+def test_blocks_go_to_tasks_and_not_each_by_itself(spark):
+    """The sizes of 60 times sf0.1: by single blocks, S went to 71 times as many."""
+    sizes, most = (35_000_000, 21_000_000, 1_500_000), (4272, 4272)
+    gx, gy = semijoin.blocks_for(sizes, most, cells.TASK // 2)
+    assert gy * sizes[1] + gx * sizes[2] < 6 * sum(sizes)
+    assert sizes[0] / (gx * gy) + sizes[1] / gx + sizes[2] / gy <= cells.TASK // 2
+    assert semijoin.blocks_for(sizes, most, 10) == most and semijoin.blocks_for((0, 0, 0), (1, 1), 10) == (1, 1)
+    rng = random.Random(3)
+    r, s, t = ([(rng.randrange(-9, 9), rng.randrange(2 ** 40, 2 ** 40 + 9)) for _ in range(60)], [(i, x) for i in range(5) for x in range(-12, 12) if (i + x) % 3], [(i, 2 ** 40 + y) for i in range(5) for y in range(9) if (i * y) % 4])
+    R, S, T = (spark.createDataFrame(sorted(set(v)), c) for v, c in ((r, "x long, y long"), (s, "i long, x long"), (t, "i long, y long")))
+    want = sorted((i, x, y) for x, y in set(r) for i, a in s if a == x for j, b in t if (j, b) == (i, y))
+    for task in (1, 40, 1 << 22):
+        assert sorted(map(tuple, semijoin.blocks(R, S, T, 4, task).collect())) == want and want
+    assert semijoin.blocks(R.limit(0), S, T, 4).count() == 0
