@@ -63,6 +63,8 @@ for _g, _n, _k in (("attributes", "wedge", 2), ("attributes", "star3", 3), ("ske
 
 
 def induced(graph: str, pattern: Pattern):
+    if pattern == CATALOGUE["c4"]:
+        return lambda s, d: joins.count_induced_c4(GRAPHS[graph](s, d))
     return lambda s, d: joins.filter_induced(base.occurrences("binary", graph, pattern)(s, d), GRAPHS[graph](s, d), pattern).agg(F.count("*").alias("induced"))
 
 

@@ -117,3 +117,28 @@ def test_blocks_go_to_tasks_and_not_each_by_itself(spark):
     for task in (1, 40, 1 << 22):
         assert sorted(map(tuple, semijoin.blocks(R, S, T, 4, task).collect())) == want and want
     assert semijoin.blocks(R.limit(0), S, T, 4).count() == 0
+
+
+def test_induced_cycles_are_counted_without_listing(graph, spark, monkeypatch):
+    g, edges = graph
+    near, p = {frozenset(e) for e in edges}, CATALOGUE["c4"]
+    want = sum(not any(frozenset(x) in near for x in itertools.combinations(t, 2) if frozenset(p.vertices[t.index(v)] for v in x) not in {frozenset(e) for e in p.edges}) for t in brute(edges, p))
+    monkeypatch.setattr(joins, "binary_plan_join", lambda *a: pytest.fail("listed"))
+    from motif_engine import method_queries
+
+    monkeypatch.setitem(method_queries.GRAPHS, "odd", lambda s, d: g)
+    assert method_queries.induced("odd", p)(spark, "").first().induced == want > 0
+    pages = normalise_edges(spark.createDataFrame([(a, 100 + b) for a in range(40) for b in range(6) if a % 7 or b], "a long, b long"))
+    assert joins.count_induced_c4(pages).first().induced == 15 * (34 * 33 // 2) + 10 * (6 * 5 // 2) + 10 * 34 * 6
+    assert joins.count_induced_c4(g.limit(0)).first().induced == 0
+
+
+def test_plain_chains_leave_what_only_multiplies_to_the_end():
+    from motif_engine.plans.patterns import Pattern
+
+    edges = list(Pattern.parse("A-B,A-C,A-E,C-B,B-E,E-D,D-F,E-F").edges)
+    size = {"AB": (36e6, 9e5, 6e4), "AC": (36e6, 9e5, 12e5), "AE": (9e5, 9e5, 25), "CB": (36e6, 12e5, 6e4), "BE": (6e4, 6e4, 25), "ED": (25, 25, 5), "DF": (25, 5, 5), "EF": (125, 25, 5)}
+    tuples, values = {e: size["".join(e)][0] for e in edges}, {(e, a): n for e in edges for a, n in zip(e, size["".join(e)][1:])}
+    for bound in (frozenset(), frozenset("E")):
+        order = joins.least_volume(edges, tuples, values, bound)
+        assert sorted(order) == sorted(edges) and {*order[-2:]} == {("D", "F"), ("E", "F")}
