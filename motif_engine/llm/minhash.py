@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 
 from motif_engine.llm.store import components, discard, materialise
 from motif_engine.llm.words import grams, mix, row_of, slices, word_hashes
+from motif_engine.llm.workers import lean
 
 #: Coordinates, and coordinates a band: at similarity 0.85 a pair shares no band with odds of 7e-9.
 BINS, ROWS = 160, 5
@@ -121,7 +122,7 @@ def signatures(docs: DataFrame, width: int = 3, bins: int = BINS, rows: int = RO
                     pa.array(_sums(mix(key + np.uint64(0x14057B7EF767814F)), first).view(np.int64)), bands], schema=schema)
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(
-        run, "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>")
+        lean(run), "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>")
 
 
 def reach(sets: list[np.ndarray], percent: int) -> np.ndarray:
@@ -221,7 +222,7 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, bins: in
 
     # members grow with the table: one plan at every size, texts meet their families in a shuffle
     sets = materialise(docs.join(members.hint("merge"), "doc_id").select("family", "doc_id", "text").mapInArrow(
-        to_sets, "family long, id long, shingles binary, bytes long").where("bytes > 0"), "sets")
+        lean(to_sets), "family long, id long, shingles binary, bytes long").where("bytes > 0"), "sets")
 
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, t in _by_tile(batches, ["family", "lo", "hi"]):
@@ -234,7 +235,7 @@ def near_duplicates(docs: DataFrame, width: int = 3, percent: int = 85, bins: in
 
     found = materialise(
         tiles(sets, "bytes", cap).select("family", "lo", "hi", "id", "split", "shingles").repartition("family", "lo", "hi")
-        .sortWithinPartitions("family", "lo", "hi", "id").mapInArrow(link, "src long, dst long, split boolean"), "links")
+        .sortWithinPartitions("family", "lo", "hi", "id").mapInArrow(lean(link), "src long, dst long, split boolean"), "links")
     # a family in one tile is decided; blocks of one family meet again in their components
     roots = found.where("not split").select(F.col("src").alias("node"), F.col("dst").alias("component")).distinct()
     blocks = found.where("split").select("src", "dst")

@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from motif_engine.llm.store import materialise
 from motif_engine.llm.words import slices
+from motif_engine.llm.workers import kept, lean
 
 WIDTH, OPEN, FAN_IN = 1024, 64, 128
 #: Pieces of text whose ids a worker remembers, at most twice this; bytes of texts encoded at once.
@@ -134,6 +135,9 @@ def tokenizer(path: str) -> Ids:
     return Ids(path)
 
 
+kept("tokenizer", tokenizer.cache_clear)
+
+
 class Packer:
     """Open windows of one task. ``emit`` gets finished windows: lists of (doc, start, tokens, ids)."""
 
@@ -260,6 +264,6 @@ def pack(docs: DataFrame, tokenizer_path: str, end_id: int = 0, width: int = WID
             rows(window)
         return pa.Table.from_batches([rows.batch()])
 
-    done = materialise(docs.select("doc_id", "text").mapInArrow(first, _DDL), "pack")
+    done = materialise(docs.select("doc_id", "text").mapInArrow(lean(first, "tokenizer"), _DDL), "pack")
     merged = done.where("ids is not null").groupBy(F.expr(f"part div {fan_in}")).applyInArrow(merge, _DDL)
     return done.where("ids is null").unionByName(merged).drop("ids", "part")

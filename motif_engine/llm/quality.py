@@ -34,6 +34,7 @@ from pyspark.sql import functions as F
 from motif_engine.llm.linear import chosen, logistic, sigmoid
 from motif_engine.llm.store import materialise
 from motif_engine.llm.words import grams, row_of, slices, word_hashes
+from motif_engine.llm.workers import lean
 
 #: Labelled rows of the fit; co-training rounds, documents handed over a round, and how sure a view must be;
 #: standard errors between good and bad rows from which a feature takes part.
@@ -206,7 +207,7 @@ def _features(docs: DataFrame, few: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 rows = np.hstack([x, meta[at:at + len(x)]])
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(at, len(x)), pa.array([r.tobytes() for r in rows], pa.binary())], names=["doc_id", "x"])
 
-    t = _record(docs).join(F.broadcast(few.select("doc_id")), "doc_id").mapInArrow(run, "doc_id long, x binary").groupBy("doc_id").agg(
+    t = _record(docs).join(F.broadcast(few.select("doc_id")), "doc_id").mapInArrow(lean(run), "doc_id long, x binary").groupBy("doc_id").agg(
         F.min("x").alias("x")).toArrow()
     x, at = np.empty((len(t), CONTENT + METADATA), np.float32), 0
     for chunk in t.column("x").chunks:
@@ -268,7 +269,7 @@ def _scored(docs: DataFrame, model: Model) -> DataFrame:
                 s = model.score(part.column(1), _meta_rows(part, range(2, 6)))
                 yield pa.RecordBatch.from_arrays([part.column(0), *map(pa.array, s)], names=["doc_id", "quality_score", "text_score", "metadata_score"])
 
-    return _record(docs).mapInArrow(run, "doc_id long, quality_score double, text_score double, metadata_score double")
+    return _record(docs).mapInArrow(lean(run), "doc_id long, quality_score double, text_score double, metadata_score double")
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
@@ -287,4 +288,4 @@ def keep(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFra
                 s, _, _ = model.score(part.column(at["text"]), _meta_rows(part, [at[c] for c in ("source", "lang", "url", "n_chars")]))
                 yield part.filter(pa.array(s >= threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

@@ -33,6 +33,7 @@ from pyspark.sql import functions as F
 from motif_engine.llm.fm_index import earliest
 from motif_engine.llm.store import discard, materialise
 from motif_engine.llm.words import SPACE, grams, mix, row_of, slices, spans, word_hashes
+from motif_engine.llm.workers import lean
 
 WINDOW, GRAM = 13, 4
 #: Documents of an anchor, and digests of its runs of windows out of 64, beyond which its windows are dealt out
@@ -108,7 +109,7 @@ def profile(docs: DataFrame, window: int) -> DataFrame:
                      pa.ListArray.from_arrays(edges, pa.array((runs >> np.uint64(58)).astype(np.int8)))], names=names)
 
     return docs.mapInArrow(
-        run, "doc_id long, n_words long, whole_sha256 string, d1 long, d2 long, anchors array<long>, runs array<byte>")
+        lean(run), "doc_id long, n_words long, whole_sha256 string, d1 long, d2 long, anchors array<long>, runs array<byte>")
 
 
 def _segments(window: int, combined: bool = False):
@@ -349,14 +350,14 @@ def removals(docs: DataFrame, window: int, frequent: int, alike: int = ALIKE) ->
 
     keys = (F.xxhash64(F.lit(1), "tokens", "shard").alias("s1"), F.xxhash64(F.lit(2), "shard", "tokens").alias("s2"))
     # a segment that many documents of a slice have is joined once, and unfolded to their places behind the join
-    pieces = affected.mapInArrow(_segments(window), _SEGMENT).select("held", *keys)
+    pieces = affected.mapInArrow(lean(_segments(window)), _SEGMENT).select("held", *keys)
     # combined in each slice, dealt out once by shard, and combined again where they meet
-    distinct = affected.mapInArrow(_segments(window, True), "shard long, windows long, tokens binary, low long, high long").repartition(
+    distinct = affected.mapInArrow(lean(_segments(window, True)), "shard long, windows long, tokens binary, low long, high long").repartition(
         "shard").groupBy("shard", "windows", "tokens").agg(F.min("low").alias("low"), F.max("high").alias("high"))
     found = materialise(
         distinct.select("shard", "windows", "tokens", *keys, "low", "high").sortWithinPartitions("shard")
-        .mapInArrow(_index_shards(window, SHARD), "s1 long, s2 long, first_docs array<long>"), "found")
-    spots = pieces.join(found, ["s1", "s2"]).select("held", "first_docs").mapInArrow(_spots, "doc_id long, d1 long, at array<long>").groupBy("doc_id", "d1").agg(F.flatten(F.collect_set("at")).alias("places")).groupBy("doc_id").agg(
+        .mapInArrow(lean(_index_shards(window, SHARD)), "s1 long, s2 long, first_docs array<long>"), "found")
+    spots = pieces.join(found, ["s1", "s2"]).select("held", "first_docs").mapInArrow(lean(_spots), "doc_id long, d1 long, at array<long>").groupBy("doc_id", "d1").agg(F.flatten(F.collect_set("at")).alias("places")).groupBy("doc_id").agg(
         F.collect_list(F.struct("d1", "places")).alias("at"))
     return own, affected.select("doc_id", "text"), spots
 
@@ -366,7 +367,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, frequent: int = FREQUE
     own, affected, spots = removals(docs, window, frequent)
     # equal texts of one id lose the same words, so each of its texts has one entry
     changed = affected.join(spots, "doc_id").mapInArrow(
-        _digested(window), "doc_id long, d1 long, n_removed long, kept_sha256 string").groupBy("doc_id", "d1").agg(
+        lean(_digested(window)), "doc_id long, d1 long, n_removed long, kept_sha256 string").groupBy("doc_id", "d1").agg(
         F.max("n_removed").alias("n_removed"), F.max("kept_sha256").alias("kept_sha256"))
     return own.join(changed, ["doc_id", "d1"], "left").select(
         "doc_id", "n_words",
@@ -392,7 +393,7 @@ def cleaned(docs: DataFrame, window: int = WINDOW, frequent: int = FREQUENT) ->
                 out = some.slice(row, len(text)).select(columns)
                 yield out.set_column(at, out.schema.field(at), text)
 
-    out = docs.join(state, docs["doc_id"].cast("long") == state["_id"], "left").drop("_id").mapInArrow(run, docs.schema)
+    out = docs.join(state, docs["doc_id"].cast("long") == state["_id"], "left").drop("_id").mapInArrow(lean(run), docs.schema)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType))
     return out.select(*columns)

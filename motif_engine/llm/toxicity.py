@@ -35,6 +35,7 @@ from pyspark.sql import functions as F
 
 from motif_engine.llm.linear import chosen, sigmoid
 from motif_engine.llm.store import materialise
+from motif_engine.llm.workers import lean
 
 LABELLED, SCREEN = 10_000, 4.0
 #: Letters of a word's beginnings.
@@ -175,7 +176,7 @@ def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED) -> Ordinal
 
     # ids are bounded by the parameter, so the broadcast is too
     rows = materialise(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id").select(
-        "doc_id", "y", "text").mapInArrow(count, "doc_id long, y int, words array<string>, counts array<long>").groupBy("doc_id", "y").agg(
+        "doc_id", "y", "text").mapInArrow(lean(count), "doc_id long, y int, words array<string>, counts array<long>").groupBy("doc_id", "y").agg(
         F.min(F.struct("words", "counts")).alias("w")).select(
         "doc_id", "y", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.lit(FOLDS)).cast("int").alias("fold"), "w.words", "w.counts"), "samplewords")
     told_names = [f"{kind}{fold}" for fold in range(FOLDS) for kind in ("good", "bad")]
@@ -191,7 +192,7 @@ def fit(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED) -> Ordinal
                 names=["term", *told_names])
 
     told = materialise(rows.select("fold", "y", "words").mapInArrow(
-        tally, "term string, " + ", ".join(f"{n} long" for n in told_names)).groupBy("term").agg(
+        lean(tally), "term string, " + ", ".join(f"{n} long" for n in told_names)).groupBy("term").agg(
         *(F.sum(c).alias(c) for c in told_names)), "told")
     sizes = np.zeros((FOLDS, 2), np.int64)
     for r in rows.groupBy("fold", "y").agg(F.count("*").alias("n")).collect():
@@ -246,7 +247,7 @@ def _sample(rows: DataFrame, names: list[str]) -> tuple[Sparse, np.ndarray, np.n
                  pa.array([list(c.values()) for c in found], pa.list_(pa.int64()))], names=["doc_id", "fold", "y", "places", "counts"])
 
     t = rows.select("doc_id", "fold", "y", "words", "counts").mapInArrow(
-        run, "doc_id long, fold int, y int, places array<int>, counts array<long>").toArrow().sort_by("doc_id").combine_chunks()
+        lean(run), "doc_id long, fold int, y int, places array<int>, counts array<long>").toArrow().sort_by("doc_id").combine_chunks()
     places, counts = t.column("places").combine_chunks(), t.column("counts").combine_chunks()
     x = Sparse(len(t), len(names), np.repeat(np.arange(len(t)), places.value_lengths().to_numpy()),
                places.flatten().to_numpy(), np.log1p(counts.flatten().to_numpy()))
@@ -275,7 +276,7 @@ def score(docs: DataFrame, model: Ordinal, threshold: float | None = None) -> Da
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(above.sum(1)), pa.array(above[:, 0].copy())], names=["doc_id", "severity", "p_toxic"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
-        run, "doc_id long, severity double, p_toxic double").withColumn("toxic", F.col("p_toxic") >= threshold)
+        lean(run), "doc_id long, severity double, p_toxic double").withColumn("toxic", F.col("p_toxic") >= threshold)
 
 
 def keep(docs: DataFrame, model: Ordinal, threshold: float | None = None) -> DataFrame:
@@ -289,4 +290,4 @@ def keep(docs: DataFrame, model: Ordinal, threshold: float | None = None) -> Dat
                 part = b.slice(i, 256)
                 yield part.filter(pa.array(model.above(part.column(at).to_pylist())[:, 0] < threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

@@ -5,6 +5,7 @@ import random
 import re
 
 from motif_engine import _tokenizer_assets
+import pyarrow as pa
 import pytest
 
 import corpus_pipeline
@@ -124,3 +125,23 @@ def test_stages_of_an_empty_table_and_of_clashing_columns(spark, corpus):
     for name, stage in corpus_pipeline.STAGES[:-1]:
         assert stage(spark, odd, folder).columns == odd.columns, name
     assert stages.packed(spark, odd, folder).count() >= 50
+
+
+def test_stages_begin_without_what_others_left_in_a_worker(spark):
+    """A worker that has packed holds no tokenizer and no remembered pieces once another stage has had it."""
+    from motif_engine.llm import packing, substring, workers
+
+    docs = spark.createDataFrame([(i, f"some words of text number {i} " * 20) for i in range(40)], "doc_id long, text string").repartition(1)
+
+    def held(batches):
+        for _ in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([packing.tokenizer.cache_info().currsize])], names=["n"])
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    packing.tokenizer(path)
+    assert list(workers.lean(iter, "tokenizer")([1])) == [1] and packing.tokenizer.cache_info().currsize == 1
+    assert list(workers.lean(iter)([1])) == [1] and packing.tokenizer.cache_info().currsize == 0
+    packing.pack(docs, path).count()
+    for _ in range(12):  # every idle worker has its turn
+        substring.profile(docs, substring.WINDOW).select("d1").agg({"d1": "max"}).first()
+    assert docs.mapInArrow(held, "n long").agg({"n": "max"}).first()[0] == 0
