@@ -57,8 +57,7 @@ def count_join(q: dict, weights: dict | None = None, sizes: dict | None = None,
     for a, some in weights.items():
         df = _weighed(some[0].withColumnRenamed("w", "_w"), a, {a: some[1:]})
         own[a] = df.groupBy(a).agg(_total(df).alias("w"))
-    return int(cleaned(next(iter(q.values())).sparkSession, lambda: cells.count_cells(q, own, cells.shares_for(sizes, min(task, max(1 << 16, sum(sizes.values()) // 8)))).agg(
-        F.coalesce(F.sum(F.col("n").cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)")).alias("n"))).n)
+    return cells.count_cells(q, own, cells.shares_for(sizes, min(task, max(1 << 16, sum(sizes.values()) // 8))), sizes)
 
 
 class Sizes:

@@ -142,3 +142,34 @@ def test_plain_chains_leave_what_only_multiplies_to_the_end():
     for bound in (frozenset(), frozenset("E")):
         order = joins.least_volume(edges, tuples, values, bound)
         assert sorted(order) == sorted(edges) and {*order[-2:]} == {("D", "F"), ("E", "F")}
+
+
+def test_long_lists_stay_in_blocks_of_vertices(spark):
+    """Where edges would carry many entries, no list goes through a shuffle, and triangles are the same."""
+    g = spark.range(400).selectExpr("id % 20 as a", "(id * 7 + id div 20) % 23 as b")
+    g = normalise_edges(g)
+    few, blocks = joins.triangles_intersect(g), joins.triangles_intersect(g, carried=0)
+    assert sorted(map(tuple, few.collect())) == sorted(map(tuple, blocks.collect())) != []
+    assert "Exchange" in few._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in blocks._jdf.queryExecution().executedPlan().toString()
+
+
+def test_many_copies_are_read_and_not_dealt_out(spark, monkeypatch):
+    """Beyond a number of copies blocks are written once; results are those of dealt cells, and no cell goes through a shuffle."""
+    rng = random.Random(5)
+    pairs = {tuple(sorted(rng.sample(range(60), 2))) for _ in range(600)}
+    g = spark.createDataFrame(sorted(pairs), "u long, v long")
+    q = {e: g.toDF(*e) for e in (("A", "B"), ("A", "C"), ("B", "C"))}
+    four = {e: g.toDF(*e) for e in (("A", "B"), ("B", "C"), ("A", "D"), ("C", "D"))}
+    weights = {"A": g.groupBy(g.u.alias("A")).agg({"v": "count"}).toDF("A", "w")}
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    run = lambda: (cells.triangles_by_colour(g, 40), cells.solve_cells(q, 3), cells.small_domain_join(q, 1600))
+    monkeypatch.setattr(cells, "TASK", 200)
+    counts = lambda: [cells.count_cells(x, w, dict.fromkeys("ABCD", 2), dict.fromkeys(x, 600)) for x, w in ((q, {}), (q, weights), (four, weights))]
+    dealt, numbers = [rows(df) for df in run()], counts()
+    monkeypatch.setattr(cells, "COPIES", 0)
+    for df, expected in zip(run(), dealt):
+        assert rows(df) == expected != []
+        assert "Exchange" not in df._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(cells, "BRANCHES", 3)
+    assert counts() == numbers and all(numbers)
