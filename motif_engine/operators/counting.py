@@ -16,6 +16,9 @@ from motif_engine.operators import cells
 from motif_engine.plans.patterns import Anatomy, parts, subsets
 from motif_engine.sources.tables import at_once, cleaned
 
+#: Tuples of a cyclic count up to which it runs beside others.
+SIDE = 4 * cells.TASK
+
 
 def _total(df: DataFrame) -> F.Column:
     """Sum of the weights of a row, over all rows."""
@@ -104,7 +107,9 @@ class Sizes:
             if ends := set(e) & an.border:
                 out[f"edge {''.join(e)}"] = [(cfg + [edge(e)] + [edge(f) for f in an.crossing if set(f) & ends],
                                               [self._filter(f, x, "ll") for x in sorted(ends) for f in an.light_edges if x in f and f != e])]
-        return {name: [(tuple(sorted(r)), tuple(sorted(set(f))), h) for r, f in some] for name, some in out.items()}
+        # a filter that one of the relations makes already would tell equal tables apart
+        implied = lambda r, f, a: any(x[:2] == f[:2] and (self.symmetric or x[2][f[2]] == a) and a in x[2] for x in r)
+        return {name: [(tuple(sorted(r)), tuple(sorted({x for x in f if not implied(r, *x)})), h) for r, f in some] for name, some in out.items()}
 
     def _key(self, table: tuple) -> tuple:
         """Equal for tables that differ in names only."""
@@ -134,7 +139,7 @@ class Sizes:
                 n *= self.dec.n_heavy.get(self.dec.pattern.vertices[0] if self.symmetric else a, 0)
                 continue
             for (held, tag, at), a in filters:
-                if a in part and not any(r == (held, tag) and (self.symmetric or ends[at] == a) and a in ends for ends, r in q.items()):
+                if a in part:
                     values = self._frame(held, tag).select(F.col(held[at]).alias(a)).distinct()
                     weights.setdefault(a, []).append(values.withColumn("w", F.lit(1).cast("long")))
             light_first = dict(sorted(q.items(), key=lambda r: r[1][1], reverse=True))
@@ -143,15 +148,16 @@ class Sizes:
         return n
 
     def totals(self) -> list[tuple[str, str, int]]:
-        """``(heavy set, quantity, tuples)``; tables equal but for names are counted once, cyclic ones one after another."""
+        """``(heavy set, quantity, tuples)``; tables equal but for names are counted once, large cyclic ones one after another."""
         wanted = {h: self.tables(h) for h in self.subsets()}
         once = {self._key(t): t for of in wanted.values() for some in of.values() for t in some}
         cyclic = {k for k, (relations, _, h) in once.items() if len(relations) > len({a for _, _, ends in relations for a in ends}) - len(
             parts({a for _, _, ends in relations for a in ends}, [ends for _, _, ends in relations]))}
-        trees = [k for k in once if k not in cyclic]
-        spark = self.dec.degree.sparkSession
-        found = dict(zip(trees, at_once(spark, [lambda t=once[k]: self.count(t) for k in trees])))
-        found |= {k: self.count(once[k]) for k in sorted(cyclic, key=str)}
+        tuples = lambda table: sum(self.dec.sizes["".join(held), tag] for held, tag, _ in table[0])
+        spark, large = self.dec.degree.sparkSession, {k for k in cyclic if tuples(once[k]) > SIDE}
+        small = sorted(set(once) - large, key=lambda k: (k in cyclic, -tuples(once[k]), str(k)))
+        found = dict(zip(small, at_once(spark, [lambda t=once[k]: self.count(t) for k in small])))
+        found |= {k: self.count(once[k]) for k in sorted(large, key=str)}
         out = []
         for h, of in wanted.items():
             of = {name: sum(found[self._key(t)] for t in some) for name, some in of.items()}

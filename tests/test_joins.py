@@ -173,3 +173,17 @@ def test_many_copies_are_read_and_not_dealt_out(spark, monkeypatch):
         assert "Exchange" not in df._jdf.queryExecution().executedPlan().toString()
     monkeypatch.setattr(cells, "BRANCHES", 3)
     assert counts() == numbers and all(numbers)
+
+
+def test_filters_that_a_relation_makes_do_not_tell_tables_apart(spark):
+    """In a diamond the two ways of one light triangle below a heavy vertex are one count."""
+    from motif_engine import method_queries
+    from motif_engine.operators import counting
+
+    g = spark.createDataFrame([(i, j) for i in range(3) for j in range(3, 12)] + [(i, i + 1) for i in range(3, 11)], "u long, v long")
+    dec = joins.Decomposition({("A", "B"): method_queries.symmetric(g).toDF("A", "B")}, 6)
+    p = CATALOGUE["diamond"]
+    sizes = counting.Sizes(dec, p, dict.fromkeys(p.edges, ("A", "B")), symmetric=True)
+    found = [t for h in sizes.subsets() for some in sizes.tables(h).values() for t in some]
+    light = {sizes._key(t) for t in found if len(t[0]) == 3 and sorted(tag for _, tag, _ in t[0]) == ["hl", "hl", "ll"] and len({a for *_, e in t[0] for a in e}) == 3}
+    assert len(light) == 1
