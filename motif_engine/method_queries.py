@@ -44,15 +44,17 @@ for _g, _p in (("near", "wedge"), ("near", "triangle"), ("near", "c4"), ("trade"
 
 
 def star_count(graph: str, leaves: int):
-    """Stars without their listing: the leaves of a centre are isolated, so counts multiply."""
+    return lambda spark, d: stars(GRAPHS[graph](spark, d), leaves)
 
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        deg = symmetric(GRAPHS[graph](spark, d)).groupBy("u").agg(F.count("*").cast("decimal(38,0)").alias("d"))
-        ways = reduce(lambda a, i: a * (F.col("d") - i), range(leaves), F.lit(1).cast("decimal(38,0)"))
-        size = {2: 2, 3: 6}[leaves]
-        return deg.agg(F.coalesce(F.sum((ways / size).cast("long")), F.lit(0)).alias("occurrences"))
 
-    return run
+def stars(g: DataFrame, leaves: int) -> DataFrame:
+    """Stars without their listing: the leaves of a centre are isolated, so counts multiply. The sum is exact: a long as in
+    SQL wherever one holds it, and a decimal beyond (one row is written)."""
+    deg = symmetric(g).groupBy("u").agg(F.count("*").cast("decimal(38,0)").alias("d"))
+    ways = reduce(lambda a, i: a * (F.col("d") - i), range(leaves), F.lit(1).cast("decimal(38,0)"))
+    size = {2: 2, 3: 6}[leaves]
+    total = written(deg.agg(F.coalesce(F.sum((ways / size).cast("decimal(28,0)")), F.lit(0)).cast("decimal(38,0)").alias("occurrences")), "stars")
+    return total if total.first().occurrences >= 2 ** 63 else total.select(F.col("occurrences").cast("long"))
 
 
 for _g, _n, _k in (("attributes", "wedge", 2), ("attributes", "star3", 3), ("skew", "star3", 3), ("docterm", "wedge", 2), ("links", "star3", 3)):

@@ -24,3 +24,13 @@ def test_facts_and_functions_run_on_a_given_table(spark, module, name, tables):
     df = module.QUERIES[name](spark, "/root/testdata/sf0.001")
     assert {f.split(".parquet")[0].rsplit("/", 1)[1] for f in df.inputFiles()} == tables
     assert df.count()
+
+
+def test_stars_beyond_a_long_are_counted_exactly(spark):
+    from motif_engine import method_queries as method
+
+    n = 3_900_000  # partners of one centre: more stars of three leaves than a long holds
+    df = method.stars(normalise_edges(spark.range(1, n + 1).selectExpr("0L as a", "id as b")), 3)
+    assert int(df.first().occurrences) == n * (n - 1) * (n - 2) // 6 > 2 ** 63
+    few = method.stars(normalise_edges(spark.range(1, 6).selectExpr("0L as a", "id as b")), 3)
+    assert few.first().occurrences == 10 and few.dtypes == [("occurrences", "bigint")]
