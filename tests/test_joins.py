@@ -187,3 +187,33 @@ def test_filters_that_a_relation_makes_do_not_tell_tables_apart(spark):
     found = [t for h in sizes.subsets() for some in sizes.tables(h).values() for t in some]
     light = {sizes._key(t) for t in found if len(t[0]) == 3 and sorted(tag for _, tag, _ in t[0]) == ["hl", "hl", "ll"] and len({a for *_, e in t[0] for a in e}) == 3}
     assert len(light) == 1
+
+
+def test_cells_that_read_their_blocks_are_tasks_of_their_own(spark, monkeypatch):
+    """A union of single partitions is one partition: all cells would be solved in one task."""
+    g = spark.createDataFrame([(i, j) for i in range(40) for j in range(i + 1, 40)], "u long, v long")
+    monkeypatch.setattr(cells, "COPIES", 0)
+    found = cells.solve_cells({e: g.toDF(*e) for e in (("A", "B"), ("A", "C"), ("B", "C"))}, 3)
+    assert found.count() == 9880 and found.rdd.getNumPartitions() >= 27
+    lists = joins.triangles_intersect(g, 0)
+    assert lists.count() == 9880 and lists.rdd.getNumPartitions() >= 36
+
+
+def test_colours_taken_as_one_spread_over_cells(spark, monkeypatch):
+    """Colours are cut by the number they were drawn from: all cells get edges, not those of the first colours only."""
+    seen = []
+    monkeypatch.setattr(cells, "stored", lambda relations, top, rels: seen.append((relations[0].select("bx").distinct().count(), top)) or (_ for _ in ()).throw(StopIteration))
+    monkeypatch.setattr(cells, "COPIES", 0)
+    g = spark.range(4000).selectExpr("id as u", "id + 1 as v")
+    with pytest.raises(StopIteration):
+        cells.triangles_by_colour(g, 4)  # 32 colours, some taken as one
+    assert seen[0][0] == seen[0][1] < 32
+
+
+def test_only_cells_with_tuples_in_all_blocks_are_solved(spark, monkeypatch):
+    """Four cliques of neighbouring values, dealt by intervals: the tasks are cut from cells that hold something."""
+    g = spark.createDataFrame([(40 * k + i, 40 * k + j) for k in range(4) for i in range(40) for j in range(i + 1, 40)], "u long, v long")
+    monkeypatch.setattr(cells, "PACK", 100)
+    monkeypatch.setattr(cells, "COPIES", 0)
+    found = cells.small_domain_join({e: g.toDF(*e) for e in (("A", "B"), ("A", "C"), ("B", "C"))}, 200)
+    assert found.distinct().count() == found.count() == 4 * 9880 and found.rdd.getNumPartitions() >= 48
